@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
-from . import sharding
+from . import sharding, topk, warc
 from .common import read
 
 QUERIES = {
     "op2_sharding": lambda spark, sf: sharding.query(read(spark, sf, "documents")),
+    "op8_warc": lambda spark, sf: warc.query(read(spark, sf, "pages")),
+    "op10_topk": lambda spark, sf: topk.query(read(spark, sf, "embeddings")),
 }
 ORACLES = {
     "op2_sharding": sharding.ORACLE,
+    "op8_warc": warc.ORACLE,
+    "op10_topk": topk.ORACLE,
 }
