@@ -11,11 +11,14 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
+from ..session import ship
+
 #: ASCII white space of the word pattern [^\x20\x09-\x0D]+ ; bytes.split() splits at exactly these.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
@@ -42,7 +45,8 @@ def staged(df: DataFrame, tag: str) -> DataFrame:
 
 
 def small_batches(spark: SparkSession, rows: int = 512) -> None:
-    """Arrow batches of few rows, as one text may be long."""
+    """Arrow batches of few rows, as one text may be long; the workers get this package."""
+    ship(spark)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
@@ -53,7 +57,7 @@ def filesystem(uri: str) -> tuple[fs.FileSystem, str]:
 def parts_for(df: DataFrame, part_bytes: int = 64 << 20) -> int:
     """Shuffle partitions by the plan's size estimate, at least the session's number."""
     spark = df.sparkSession
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(200_000, size // part_bytes + 1))
 
 

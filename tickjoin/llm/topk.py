@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import small_batches
+
 K = 20
 EVERY = 20
 TILE = 4096
@@ -106,6 +108,7 @@ def _unpack(row) -> list:
 def search(vectors: DataFrame, queries: DataFrame, k: int = K, block_bytes: int = QUERY_BYTES) -> DataFrame:
     """query_id, rank, vec_id, score: both frames have vec_id and embedding."""
     spark = vectors.sparkSession
+    small_batches(spark)
     queries = queries.select(F.col("vec_id").cast("long").alias("vec_id"), F.size("embedding").alias("_n"), "embedding").where("vec_id is not null and embedding is not null")
     width, total = queries.agg(F.max("_n"), F.count(F.lit(1))).first()
     per_block = max(1, block_bytes // (8 * max(width or 1, 1)))
