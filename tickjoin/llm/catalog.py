@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from . import mixing, sharding, tokens, topk, warc
+from . import bpe, fingerprints, language, mixing, sharding, tokens, topk, warc
 from .common import read
 
 QUERIES = {
     "op1_token_files": lambda spark, sf: tokens.query(read(spark, sf, "documents")),
     "op2_sharding": lambda spark, sf: sharding.query(read(spark, sf, "documents")),
+    "op3_language": lambda spark, sf: language.query(read(spark, sf, "documents")),
+    "op4_bpe": lambda spark, sf: bpe.query(read(spark, sf, "documents")),
+    "op5_fingerprints": lambda spark, sf: fingerprints.query(read(spark, sf, "documents")),
     "op6_mixing": lambda spark, sf: mixing.query(read(spark, sf, "documents")),
     "op8_warc": lambda spark, sf: warc.query(read(spark, sf, "pages")),
     "op10_topk": lambda spark, sf: topk.query(read(spark, sf, "embeddings")),
