@@ -20,7 +20,7 @@ import base64
 import hashlib
 import heapq
 import re
-from itertools import islice
+from itertools import chain, islice
 
 import numpy as np
 from tickjoin import _tokenizer_assets
@@ -129,7 +129,7 @@ class Coder:
         return np.array(ids, "<u4").tobytes(), b"".join(self.bytes_of[i] for i in ids)
 
     def learn(self, pieces) -> None:
-        new = [p for p in dict.fromkeys(pieces) if p not in self.pieces]
+        new = set(pieces).difference(self.pieces)
         short: list[tuple[str, bytes]] = []
         for p in new:
             raw = p.encode()
@@ -146,7 +146,7 @@ class Coder:
 
     def _learn_chunks(self, chunks: list[str]) -> None:
         cut = [self.find(" " + c) for c in chunks]
-        self.learn(p for ps in cut for p in ps)
+        self.learn(chain.from_iterable(cut))
         for c, ps in zip(chunks, cut, strict=True):
             self.chunks[c] = b"".join(self.pieces[p][0] for p in ps)
             self.decoded[c] = b"".join(self.pieces[p][1] for p in ps)
@@ -167,10 +167,9 @@ class Coder:
                 whole[k] = self.find(t or "")
                 words = []
             split.append(words)
-        fresh = dict.fromkeys(w for ws in split for w in islice(ws, 1, None))
-        self._learn_chunks([w for w in fresh if w not in self.chunks])
+        self._learn_chunks(list(set().union(*(islice(ws, 1, None) for ws in split)).difference(self.chunks)))
         first = {k: self.find(ws[0]) for k, ws in enumerate(split) if ws}
-        self.learn(p for group in (whole, first) for ps in group.values() for p in ps)
+        self.learn(chain(*whole.values(), *first.values()))
         out = []
         for k, ws in enumerate(split):
             ps = [self.pieces[p] for p in (whole[k] if k in whole else first[k])]
