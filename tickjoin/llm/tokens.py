@@ -14,13 +14,14 @@ under a new name, and only the names that finished tasks report are read.
 
 Encoding: white space of the ASCII kind always ends a token of this vocabulary and the
 normaliser looks at neither side of it, so a text's ids are those of its words in order, and
-each word is encoded by the tokenizers library once per worker. Words are taken in lower case
-for ASCII letters, as the normaliser lowers them anyway.
+each word is encoded by the tokenizers library once per worker: a word of plain letters, with
+or without marks after it, by the library's model alone, any other by the whole tokenizer.
 """
 
 from __future__ import annotations
 
 import hashlib
+import re
 import struct
 import uuid
 import zlib
@@ -42,7 +43,11 @@ DICT_BYTES = 64 << 10
 #: Documents, by smallest seeded draw, and the most bytes of ids of each that train the dictionary.
 DICT_SAMPLE, DICT_SAMPLE_BYTES = 512, 32 << 10
 #: Words that a worker remembers; beyond it the memory starts anew.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 800_000
+#: Letters whose lower case and composed form need no context, and marks that may follow them.
+PLAIN, MARKS = "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ", ".,;:!?"
+_PLAIN = re.compile(r"([a-zß-öø-ÿÀ-ÖØ-Þ]+)([.,;:!?]*)").fullmatch
+_MARKS = re.compile(r"[.,;:!?]+").fullmatch
 ENTRY = np.dtype([("doc_id", "<i8"), ("null", "u1"), ("start", "<u8"), ("n", "<u4"), ("offset", "<u8"), ("length", "<u4")])
 
 _workers: dict = {}
@@ -55,30 +60,47 @@ class Encoder:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.tails = {"": b"", **{c: np.array(self.tokenizer.encode(c, add_special_tokens=False).ids, "<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4").tobytes() for c in MARKS}}
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.end = np.array([END], self.dtype).tobytes()
         self.known: dict[bytes, bytes] = {}
+        # Letters as the byte-level step of the pre-tokenizer writes them, asked of the library.
+        level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+        self.letters = {ord(c): level.pre_tokenize_str(c)[0][0] for c in PLAIN}
 
-    def learn(self, words: list[bytes]) -> None:
+    def _pack(self, ids) -> bytes:
+        return np.array(ids, self.dtype).tobytes()
+
+    def learn(self, words) -> None:
         if len(self.known) + len(words) > CACHE_WORDS:
             self.known.clear()
-        for at in range(0, len(words), 4096):
-            part = words[at:at + 4096]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast([x.decode() for x in part], add_special_tokens=False), strict=True):
-                self.known[w] = np.array(e.ids, self.dtype).tobytes()
+        other, model = [], self.tokenizer.model
+        for w in words:
+            s = w.decode()
+            if (m := _PLAIN(s)) is None or (tail := self.tails.get(m[2])) is None:
+                other.append((w, s))
+            else:
+                # The normaliser lowers these letters, the splitter parts them from the marks after them.
+                self.known[w] = self._pack([t.id for t in model.tokenize(m[1].lower().translate(self.letters))]) + tail
+        for at in range(0, len(other), 4096):
+            part = other[at:at + 4096]
+            for (w, s), e in zip(part, self.tokenizer.encode_batch_fast([s for _, s in part], add_special_tokens=False), strict=True):
+                self.known[w] = ids = self._pack(e.ids)
+                if _MARKS(s) and len(self.tails) < 10_000:
+                    self.tails[s] = ids
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         words = [(t or "").encode().lower().split() for t in texts]
-        self.learn([w for w in dict.fromkeys(w for ws in words for w in ws) if w not in self.known])
+        self.learn(set().union(*words).difference(self.known))
         get, out = self.known.get, []
         for ws in words:
             try:
                 out.append(b"".join(map(get, ws)) + self.end)
             except TypeError:  # the memory started anew after this word was seen
-                self.learn([w for w in dict.fromkeys(ws) if w not in self.known])
+                self.learn(set(ws).difference(self.known))
                 out.append(b"".join(map(get, ws)) + self.end)
         return out
 
