@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, fingerprints, language, mixing, sharding, substrings, tokens, topk, warc
+from . import bpe, fingerprints, jaccard, language, mixing, sharding, substrings, tokens, topk, warc
 from .common import read
 
 QUERIES = {
@@ -14,11 +14,13 @@ QUERIES = {
     "op6_mixing": lambda spark, sf: mixing.query(read(spark, sf, "documents")),
     "op7_substrings": lambda spark, sf: substrings.query(read(spark, sf, "documents")),
     "op8_warc": lambda spark, sf: warc.query(read(spark, sf, "pages")),
+    "op9_jaccard": lambda spark, sf: jaccard.query(read(spark, sf, "documents")),
     "op10_topk": lambda spark, sf: topk.query(read(spark, sf, "embeddings")),
 }
 ORACLES = {
     "op2_sharding": sharding.ORACLE,
     "op7_substrings": substrings.ORACLE,
     "op8_warc": warc.ORACLE,
+    "op9_jaccard": jaccard.ORACLE,
     "op10_topk": topk.ORACLE,
 }
