@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _shipped: set[str] = set()
 
@@ -25,3 +27,35 @@ def ship(spark: SparkSession) -> None:
             z.write(p, p.relative_to(root.parent))
     sc.addPyFile(path)
     _shipped.add(sc.applicationId)
+
+
+def shared_root(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where it is unset."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        root = os.environ.setdefault("TICKJOIN_SHARED", "file://" + tempfile.mkdtemp(prefix="tickjoin-"))
+    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+        spark.sparkContext.setCheckpointDir(root)
+    return root.rstrip("/")
+
+
+def staged(df: DataFrame, tag: str, by: str | None = None) -> DataFrame:
+    """df written to the shared folder and read again: the lineage ends here and lost executors do no harm."""
+    spark = df.sparkSession
+    path = f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def plan_bytes(df: DataFrame) -> int:
+    """Catalyst's size estimate."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
+#: A side is broadcast by hand only below this many rows of a known count.
+BROADCAST_ROWS = 50_000
+
+
+def small(df: DataFrame, rows: int) -> DataFrame:
+    """df with a broadcast hint if its row count, known to the caller, is within the bound."""
+    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
