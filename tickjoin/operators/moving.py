@@ -261,10 +261,10 @@ def _code(s: DualTree, level: int):
 
 def _keyed(s: DualTree, members: DataFrame) -> DataFrame:
     """Each member with the first level on which its cell holds at most `leaf` members (or the last)."""
-    m = members.select("id", "rx", "ry", "vx", "vy", "epoch", *[_code(s, k).alias(f"c{k}") for k in range(s.depth + 1)])
-    level = F.lit(s.depth)
+    base = staged(members.select("id", "rx", "ry", "vx", "vy", "epoch", *[_code(s, k).alias(f"c{k}") for k in range(s.depth + 1)]), "codes")
+    m, level = base, F.lit(s.depth)
     for k in range(s.depth - 1, -1, -1):
-        counts = m.groupBy("epoch", f"c{k}").agg(F.count(F.lit(1)).alias(f"n{k}"))
+        counts = base.groupBy("epoch", f"c{k}").agg(F.count(F.lit(1)).alias(f"n{k}"))
         m = m.join(counts, ["epoch", f"c{k}"])
         level = F.when(F.col(f"n{k}") <= s.leaf, F.lit(k)).otherwise(level)
     key = F.coalesce(*[F.when(level == k, F.col(f"c{k}")) for k in range(s.depth + 1)])
