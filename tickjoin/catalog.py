@@ -222,7 +222,7 @@ register("advance_torus", f"WITH {_ticks_sql(TICKS)} SELECT id, x, y FROM p{TICK
 _UPD = """
 u AS (
   SELECT event_id AS seq, CASE event_type WHEN 'signup' THEN 'insert' WHEN 'error' THEN 'delete' WHEN 'click' THEN 'velocity' ELSE 'position' END AS kind,
-    ((epoch(ts) - 1704067200) // 3600)::BIGINT AS tick, user_id AS id FROM events
+    floor((epoch(ts) - 1704067200) / 3600)::BIGINT AS tick, user_id AS id FROM events
 )
 """
 
@@ -379,13 +379,13 @@ register("part_boxes", _natural_sql("part", "p_partkey", "p_size", "p_retailpric
 
 
 @register("bichromatic_part_orders", """SELECT p.p_partkey AS qid, o.o_orderkey AS pid FROM part p JOIN orders o
-ON date_diff('day', DATE '1995-01-01', o.o_orderdate::DATE) BETWEEN p.p_size * 40 - 2 AND p.p_size * 40 + 2 AND o.o_totalprice BETWEEN p.p_retailprice * 100 - 900 AND p.p_retailprice * 100 + 900""")
+ON date_diff('day', DATE '1995-01-01', o.o_orderdate::DATE) BETWEEN p.p_size * 40 - 20 AND p.p_size * 40 + 20 AND o.o_totalprice BETWEEN p.p_retailprice * 100 - 9000 AND p.p_retailprice * 100 + 9000""")
 def _bichromatic(spark, sf):
     """Queries from one relation, points from another."""
     part, orders = testdata.table(spark, sf, "part"), testdata.table(spark, sf, "orders")
     q = part.select(F.col("p_partkey").alias("id"), (F.col("p_size") * 40).cast("double").alias("x"), (F.col("p_retailprice") * 100).alias("y"))
     o = orders.select(F.col("o_orderkey").alias("id"), _days("o_orderdate").alias("x"), F.col("o_totalprice").alias("y"))
-    return _natural(o, Rect(2.0, 900.0), q)
+    return _natural(o, Rect(20.0, 9000.0), q)
 
 
 # Measures ------------------------------------------------------------------------------------------
@@ -396,7 +396,7 @@ def _pairs(spark, sf) -> DataFrame:
 
 
 register("neighbours_per_querier", _PER % PAIRS0)(lambda spark, sf: metrics.neighbours(_pairs(spark, sf)))
-_CELLS = f"WITH {UNI} SELECT (x // 400)::BIGINT AS cx, (y // 400)::BIGINT AS cy, count(*) AS n FROM p0 GROUP BY ALL"
+_CELLS = f"WITH {UNI} SELECT floor(x / 400)::BIGINT AS cx, floor(y / 400)::BIGINT AS cy, count(*) AS n FROM p0 GROUP BY ALL"
 register("cell_histogram", _CELLS)(lambda spark, sf: metrics.cells(uni(spark, sf).objects, 400))
 register("topk_dense_cells", f"SELECT * FROM ({_CELLS}) ORDER BY n DESC, cx, cy LIMIT 10")(lambda spark, sf: fetch.densest(metrics.cells(uni(spark, sf).objects, 400), 10))
 register("result_digest", f"SELECT count(*) AS n, sum(qid * 31 + pid)::BIGINT AS checksum FROM ({PAIRS0})")(lambda spark, sf: sinks.digest(_pairs(spark, sf)))

@@ -14,7 +14,7 @@ def write(path: str, objects: DataFrame, queries: list[DataFrame], updates: list
     for k, q in enumerate(queries):
         q.write.mode(mode).parquet(f"{path}/queries/tick={k}")
     for k, u in enumerate(updates):
-        u.drop("tick").withColumn("at_tick", u["tick"]).write.mode(mode).parquet(f"{path}/updates/tick={k}")
+        u.withColumnRenamed("tick", "at_tick").write.mode(mode).parquet(f"{path}/updates/tick={k}")
 
 
 class Trace:
