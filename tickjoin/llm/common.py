@@ -91,3 +91,18 @@ def ranked(df: DataFrame, keys: list[str], order: str, ties: list[str], rank: st
         d.join(counts, on, "left").withColumn(rank, F.col("_before") + number - 1)
         .drop("_slice", "_ks", "_before", *[f"_k{i}" for i in range(len(keys))])
     )
+
+
+_leave: dict = {}
+
+
+def on_leave(operator: str, forget) -> None:
+    """What a worker does about an operator's memory when another operator's task begins in it."""
+    _leave[operator] = forget
+
+
+def enter(operator: str) -> None:
+    """Called as a task begins: workers are used again, and what they remember for others must go."""
+    for name, forget in _leave.items():
+        if name != operator:
+            forget()

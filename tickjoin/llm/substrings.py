@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .bpe import grouped
-from .common import parts_for, small_batches
+from .common import enter, parts_for, small_batches
 
 WINDOW, SEED = 20, 5
 #: Documents of one group that meet their requests or cuts in a task, in bytes of input files.
@@ -162,35 +162,56 @@ def _by(order_key: np.ndarray) -> list[tuple[int, np.ndarray]]:
 
 
 SENT = "bucket int, kind int, blob binary"
-BACK = "doc_id long, digest long, starts binary"
+BACK = "part int, blob binary"
 
 
 def _sent(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["bucket", "kind", "blob"])
 
 
-def _back(doc: np.ndarray, digest: np.ndarray, start: np.ndarray):
-    """Rows of BACK: the starts of each document."""
-    if not len(doc):
-        return
-    order = np.lexsort((start, digest, doc))
-    doc, digest, start = doc[order], digest[order], start[order].astype("<u4")
-    cut = np.append(np.flatnonzero((np.diff(doc) != 0) | (np.diff(digest) != 0)) + 1, len(doc))
-    begin = np.concatenate([[0], cut[:-1]])
-    for a in range(0, len(begin), 4096):
-        b, e = begin[a:a + 4096], cut[a:a + 4096]
-        ids = doc[b]
-        yield pa.RecordBatch.from_arrays([pa.array(ids, mask=ids == NONE), pa.array(digest[b]), pa.array([start[i:j].tobytes() for i, j in zip(b, e, strict=True)], pa.binary())], names=["doc_id", "digest", "starts"])
+def part_of(ids: np.ndarray, groups: int) -> np.ndarray:
+    """pmod(xxhash64(id), groups) as Spark has it; null ids (NONE) hash to the seed."""
+    p1, p2, p3, p4, p5 = (_U(v) for v in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+    turn = lambda x, n: (x << _U(n)) | (x >> _U(64 - n))
+    h = np.full(len(ids), _U(42 + 8)) + p5
+    h ^= turn(ids.astype(_U) * p2, 31) * p1
+    h = turn(h, 27) * p1 + p4
+    h = (h ^ (h >> _U(33))) * p2
+    h = (h ^ (h >> _U(29))) * p3
+    h = (h ^ (h >> _U(32))).astype(np.int64)
+    h[ids == NONE] = 42
+    return h % groups
+
+
+def _back(doc: np.ndarray, digest: np.ndarray, start: np.ndarray, groups: int):
+    """Rows of BACK: one packed string for each group of documents."""
+    rows = [(k, pack(doc=doc[p], digest=digest[p], at=start[p].astype(np.uint32))) for k, p in _by(part_of(doc, groups))]
+    for a in range(0, len(rows), 256):
+        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows[a:a + 256]], pa.int32()), pa.array([r[1] for r in rows[a:a + 256]], pa.binary())], names=["part", "blob"])
+
+
+def _returned(blobs) -> dict[tuple[int, int], np.ndarray]:
+    """Starts by (document, digest) from the packed strings of one group."""
+    got = [unpack(b) for b in blobs.to_pylist()]
+    if not got:
+        return {}
+    doc, digest, at = (np.concatenate([g[k] for g in got]) for k in ("doc", "digest", "at"))
+    order = np.lexsort((digest, doc))
+    doc, digest, at = doc[order], digest[order], at[order]
+    cut = np.flatnonzero((np.diff(doc) != 0) | (np.diff(digest) != 0)) + 1
+    begin = np.concatenate([[0], cut])
+    return {(int(doc[i]), int(digest[i])): starts for i, starts in zip(begin, np.split(at, cut), strict=True)}
 
 
 def _digest(text: str | None) -> int:
     return int.from_bytes(hashlib.blake2b((text or "").encode("utf-8", "surrogatepass"), digest_size=8).digest(), "little", signed=True)
 
 
-def minimisers(docs: DataFrame, buckets: int) -> DataFrame:
+def minimisers(docs: DataFrame, groups: int, buckets: int) -> DataFrame:
     """Super-k-mers that may hold repeated windows, as rows of BACK (digest 0)."""
 
     def send(batches):
+        enter("substrings")
         for t in grouped(batches):
             ids = _ids(t["doc_id"])
             b = Block(t["text"].to_pylist())
@@ -216,7 +237,7 @@ def minimisers(docs: DataFrame, buckets: int) -> DataFrame:
             at.append(np.concatenate([g["at"] for g in got[0]])[seen])
         if doc:
             doc, at = np.concatenate(doc), np.concatenate(at)
-            yield from _back(doc, np.zeros(len(doc), np.int64), at)
+            yield from _back(doc, np.zeros(len(doc), np.int64), at, groups)
 
     return docs.mapInArrow(send, SENT).repartition(buckets, "bucket").mapInArrow(meet, BACK)
 
@@ -258,9 +279,7 @@ def repeated(docs: DataFrame, requests: DataFrame, groups: int, buckets: int) ->
     """Starts of windows that also start earlier, as rows of BACK."""
 
     def send(docs: pa.Table, asked: pa.Table) -> pa.Table:
-        want: dict[int, list] = {}
-        for i, s in zip(_ids(asked["doc_id"]), asked["starts"].to_pylist(), strict=True):
-            want.setdefault(int(i), []).append(np.frombuffer(s, "<u4"))
+        want = {i: at for (i, _), at in _returned(asked["blob"]).items()}
         ids = _ids(docs["doc_id"])
         take = [k for k, i in enumerate(ids) if int(i) in want]
         rows = []
@@ -287,7 +306,7 @@ def repeated(docs: DataFrame, requests: DataFrame, groups: int, buckets: int) ->
             digest.append(col["digest"][run][gone])
             at.append(start[gone])
         if doc:
-            yield from _back(np.concatenate(doc), np.concatenate(digest), np.concatenate(at).astype(np.int64))
+            yield from _back(np.concatenate(doc), np.concatenate(digest), np.concatenate(at), groups)
 
     packed = docs.groupBy("part").cogroup(requests.groupBy("part")).applyInArrow(send, SENT)
     return packed.repartition(buckets, "bucket").mapInArrow(meet, BACK)
@@ -308,7 +327,7 @@ def _packed(texts, ids, want, buckets) -> list[tuple[int, int, bytes]]:
     digest = np.array([_digest(t) for t in texts], np.int64)
     asked = np.zeros(len(b.doc), bool)
     for k, p in _by(b.doc):
-        asked[p] = np.isin(b.at[p], np.concatenate(want[int(ids[k])]))
+        asked[p] = np.isin(b.at[p], want[int(ids[k])])
     rows = np.flatnonzero(asked)
     if not len(rows):
         return []
@@ -330,12 +349,12 @@ def _packed(texts, ids, want, buckets) -> list[tuple[int, int, bytes]]:
     return out
 
 
-def kept(text: str | None, starts: list[bytes]) -> tuple[list[bytes], int]:
+def kept(text: str | None, starts: np.ndarray | None) -> tuple[list[bytes], int]:
     """The words that stay, and how many there were."""
     ws = (text or "").encode("utf-8", "surrogatepass").split()
-    if not starts:
+    if starts is None:
         return ws, len(ws)
-    at = np.concatenate([np.frombuffer(s, "<u4") for s in starts]).astype(np.int64)
+    at = starts.astype(np.int64)
     change = np.bincount(at, minlength=len(ws) + 1)[:len(ws) + 1] - np.bincount(at + WINDOW, minlength=len(ws) + 1)[:len(ws) + 1]
     stay = np.cumsum(change)[:len(ws)] == 0
     return [w for w, s in zip(ws, stay, strict=True) if s], len(ws)
@@ -348,25 +367,23 @@ def _applied(docs: DataFrame, finish, schema) -> DataFrame:
     buckets = parts_for(docs, 32 << 20)
     part = F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(groups)).cast("int").alias("part")
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    asked = minimisers(slim, buckets)
-    cuts = repeated(slim.select(part, "doc_id", "text"), asked.select(part, "doc_id", "starts"), groups, buckets)
+    asked = minimisers(slim, groups, buckets)
+    cuts = repeated(slim.select(part, "doc_id", "text"), asked, groups, buckets)
     name = "part_"
     while name in docs.columns:
         name += "_"
 
     def join(docs: pa.Table, cuts: pa.Table) -> pa.Table:
-        of: dict[tuple[int, int], list[bytes]] = {}
-        for i, d, s in zip(_ids(cuts["doc_id"]), cuts["digest"].to_pylist(), cuts["starts"].to_pylist(), strict=True):
-            of.setdefault((int(i), d), []).append(s)
+        of = _returned(cuts["blob"])
         some = {i for i, _ in of}
-        starts = [of.get((int(i), _digest(t.as_py())), []) if int(i) in some else [] for i, t in zip(_ids(docs["doc_id"]), docs["text"], strict=True)]
+        starts = [of.get((int(i), _digest(t.as_py()))) if int(i) in some else None for i, t in zip(_ids(docs["doc_id"]), docs["text"], strict=True)]
         return finish(docs, starts)
 
     full = docs.select(part.alias(name), *docs.columns) if finish is not _digests else slim.select(part, "doc_id", "text").withColumnRenamed("part", name)
-    return full.groupBy(name).cogroup(cuts.select(part.alias("cut_part"), "doc_id", "digest", "starts").groupBy("cut_part")).applyInArrow(join, schema)
+    return full.groupBy(name).cogroup(cuts.withColumnRenamed("part", "cut_part").groupBy("cut_part")).applyInArrow(join, schema)
 
 
-def _digests(docs: pa.Table, starts: list[list[bytes]]) -> pa.Table:
+def _digests(docs: pa.Table, starts: list[np.ndarray | None]) -> pa.Table:
     n, gone, sha = [], [], []
     for t, s in zip(docs["text"].to_pylist(), starts, strict=True):
         stay, all_ = kept(t, s)
@@ -384,10 +401,10 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     """All columns of docs; texts that lose words become their kept words, joined by one space, and n_chars follows."""
     fields = docs.schema.fields
 
-    def finish(t: pa.Table, starts: list[list[bytes]]) -> pa.Table:
+    def finish(t: pa.Table, starts: list[np.ndarray | None]) -> pa.Table:
         texts = t["text"].to_pylist()
         for k, s in enumerate(starts):
-            if s:
+            if s is not None:
                 texts[k] = b" ".join(kept(texts[k], s)[0]).decode("utf-8", "surrogatepass")
         out = {}
         for f in fields:
@@ -395,7 +412,7 @@ def deduplicated(docs: DataFrame) -> DataFrame:
             if f.name == "text":
                 col = pa.array(texts, pa.string())
             elif f.name == "n_chars":
-                col = pa.array([c if not s else len(x) for c, s, x in zip(col.to_pylist(), starts, texts, strict=True)], col.type)
+                col = pa.array([c if s is None else len(x) for c, s, x in zip(col.to_pylist(), starts, texts, strict=True)], col.type)
             out[f.name] = col
         return pa.table(out)
 
