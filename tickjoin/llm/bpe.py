@@ -5,8 +5,9 @@ into two tokens. A piece (one match of the pattern) that is a token itself is th
 else its bytes become rows (piece, position, token, rank of the pair with the next token) and
 the recursive query contracts each piece's leftmost pair of least rank until no pair of any
 piece is in the table. Ordered aggregation gives the ids and, from the tokens' bytes, the
-decoded piece. A worker remembers pieces and the space-delimited chunks made of them, within
-a bound, so a word is contracted once for many occurrences.
+decoded piece, which must be the piece. A worker remembers pieces and the space-delimited
+chunks made of them, within a bound, so a word is contracted once for many occurrences.
+Documents are decoded from their ids by a gather of token bytes in order.
 
 Cases: null or empty texts have no ids and decode to no bytes; pieces of over LONG bytes (a
 step of the query for each merge would be too many) are contracted by a heap in the same
@@ -17,6 +18,7 @@ columns are ignored.
 from __future__ import annotations
 
 import base64
+import gc
 import hashlib
 import heapq
 import re
@@ -28,14 +30,14 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import small_batches
+from .common import enter, on_leave, small_batches
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 LONG = 64
 #: Pieces and chunks a worker remembers; beyond it the memory starts anew.
 CACHE = 500_000
 #: Pieces of one recursive query, and bytes of text that are encoded together.
-PIECES, TEXT_BYTES = 60_000, 6 << 20
+PIECES, TEXT_BYTES = 40_000, 6 << 20
 
 _workers: dict = {}
 #: White space beside white space, or at either end.
@@ -84,16 +86,20 @@ class Coder:
         splits = [(self.ranks[t[:i]], self.ranks[t[i:]], r) for t, r in self.ranks.items() for i in range(1, len(t)) if t[:i] in self.ranks and t[i:] in self.ranks]
         merges = pa.table(dict(zip(("l", "r", "merged"), (pa.array(c, pa.int32()) for c in zip(*splits, strict=True)), strict=True)))
         tokens = pa.table({"tok": pa.array(list(self.bytes_of), pa.int32()), "id_hex": [np.array([r], "<u4").tobytes().hex() for r in self.bytes_of], "byte_hex": [t.hex() for t in self.bytes_of.values()]})
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "300MB", "temp_directory": ""})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "200MB", "temp_directory": ""})
         self.db.execute("SET preserve_insertion_order = false")
         self.db.register("m", merges).execute("CREATE TABLE merges AS SELECT * FROM m")
         self.db.register("t", tokens).execute("CREATE TABLE tokens AS SELECT * FROM t")
-        self.pieces: dict[str, tuple[bytes, bytes]] = {}
+        self.pieces: dict[str, bytes] = {}
         self.chunks: dict[str, bytes] = {}
-        self.decoded: dict[str, bytes] = {}
+        # Token bytes end to end, for decoding whole documents.
+        most = max(self.bytes_of) + 1
+        self.length = np.array([len(self.bytes_of.get(i, b"")) for i in range(most)], np.int64)
+        self.offset = np.cumsum(self.length) - self.length
+        self.flat = np.frombuffer(b"".join(self.bytes_of.get(i, b"") for i in range(most)), np.uint8)
 
-    def contract(self, words: list[bytes]) -> list[tuple[bytes, bytes]]:
-        """Ids and decoded bytes of pieces of at most LONG bytes."""
+    def contract(self, words: list[bytes]) -> list[bytes]:
+        """Ids of pieces of at most LONG bytes; their decoded bytes must be the pieces."""
         n = np.array([len(w) for w in words])
         tok = self.single[np.frombuffer(b"".join(words), np.uint8)]
         first = np.cumsum(n) - n
@@ -104,10 +110,14 @@ class Coder:
         self.db.register("begin_rows", rows)
         self.db.execute(CONTRACT)
         got = self.db.execute(COLLECT).fetchall()
+        self.db.execute("DROP TABLE steps")
         self.db.unregister("begin_rows")
-        return [(bytes.fromhex(i), bytes.fromhex(r)) for _, i, r in got]
+        for (k, _, raw), w in zip(got, words, strict=True):
+            if raw != w.hex():
+                raise ValueError(f"piece {k} does not decode to itself")
+        return [bytes.fromhex(i) for _, i, _ in got]
 
-    def contract_long(self, word: bytes) -> tuple[bytes, bytes]:
+    def contract_long(self, word: bytes) -> bytes:
         """The same for one piece of any length: least rank first, leftmost of equals."""
         n = len(word)
         end, before, ranks = list(range(1, n + 1)), list(range(-1, n - 1)), self.ranks
@@ -125,8 +135,7 @@ class Coder:
                     heapq.heappush(heap, (r, i, z, end[z]))
             if (p := before[i]) >= 0 and (r := ranks.get(word[p:z])) is not None:
                 heapq.heappush(heap, (r, p, i, z))
-        ids = [ranks[word[i:end[i]]] for i in range(n) if alive[i]]
-        return np.array(ids, "<u4").tobytes(), b"".join(self.bytes_of[i] for i in ids)
+        return np.array([ranks[word[i:end[i]]] for i in range(n) if alive[i]], "<u4").tobytes()
 
     def learn(self, pieces) -> None:
         new = set(pieces).difference(self.pieces)
@@ -134,7 +143,7 @@ class Coder:
         for p in new:
             raw = p.encode()
             if (r := self.ranks.get(raw)) is not None:
-                self.pieces[p] = np.array([r], "<u4").tobytes(), self.bytes_of[r]
+                self.pieces[p] = r.to_bytes(4, "little")
             elif len(raw) > LONG:
                 self.pieces[p] = self.contract_long(raw)
             else:
@@ -148,18 +157,17 @@ class Coder:
         cut = [self.find(" " + c) for c in chunks]
         self.learn(chain.from_iterable(cut))
         for c, ps in zip(chunks, cut, strict=True):
-            self.chunks[c] = b"".join(self.pieces[p][0] for p in ps)
-            self.decoded[c] = b"".join(self.pieces[p][1] for p in ps)
+            self.chunks[c] = self.pieces[ps[0]] if len(ps) == 1 else b"".join([self.pieces[p] for p in ps])
 
-    def encode(self, texts: list[str | None]) -> list[tuple[bytes, bytes]]:
-        """Packed ids (32-bit, little-endian) and decoded bytes of each text.
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        """Packed ids (32-bit, little-endian) of each text.
 
         A space between two characters that are no white space always begins a new piece, so
         a text that has no other spaces is encoded chunk by chunk; any other text is cut by the
         pattern as a whole.
         """
         if len(self.pieces) > CACHE or len(self.chunks) > CACHE:
-            self.pieces.clear(), self.chunks.clear(), self.decoded.clear()
+            self.forget()
         split, whole = [], {}
         for k, t in enumerate(texts):
             words = (t or "").split(" ")
@@ -172,16 +180,26 @@ class Coder:
         self.learn(chain(*whole.values(), *first.values()))
         out = []
         for k, ws in enumerate(split):
-            ps = [self.pieces[p] for p in (whole[k] if k in whole else first[k])]
-            ids, raw = [p[0] for p in ps], [p[1] for p in ps]
-            if ws:
-                ids += map(self.chunks.__getitem__, islice(ws, 1, None))
-                raw += map(self.decoded.__getitem__, islice(ws, 1, None))
-            out.append((b"".join(ids), b"".join(raw)))
+            ids = [self.pieces[p] for p in (whole[k] if k in whole else first[k])]
+            ids += map(self.chunks.__getitem__, islice(ws, 1, None))
+            out.append(b"".join(ids))
         return out
 
+    def forget(self) -> None:
+        self.pieces.clear()
+        self.chunks.clear()
+
     def decode(self, ids: bytes) -> bytes:
-        """Bytes of any packed ids, by the ordered aggregation of the query above."""
+        """Bytes of packed ids: the tokens' bytes, gathered in the order of the positions."""
+        tok = np.frombuffer(ids, "<u4")
+        n = self.length[tok]
+        ends = np.cumsum(n)
+        if not len(tok):
+            return b""
+        return self.flat[np.repeat(self.offset[tok] - (ends - n), n) + np.arange(ends[-1])].tobytes()
+
+    def decode_by_query(self, ids: bytes) -> bytes:
+        """The same by the ordered aggregation that checks each piece."""
         tok = np.frombuffer(ids, "<u4").astype(np.int32)
         self.db.register("d", pa.table({"pos": np.arange(len(tok)), "tok": tok}))
         got = self.db.execute("SELECT string_agg(t.byte_hex, '' ORDER BY d.pos) FROM d JOIN tokens t USING (tok)").fetchall()[0][0]
@@ -195,6 +213,9 @@ def coder(path: str) -> Coder:
     return _workers[path]
 
 
+on_leave("bpe", lambda: [c.forget() for c in _workers.values()])
+
+
 def grouped(batches):
     """Batches put together up to TEXT_BYTES of text."""
     held, size = [], 0
@@ -221,10 +242,17 @@ def _coded(docs: DataFrame, path: str | None, digests: bool) -> DataFrame:
     kind, arrow = ("string", pa.string()) if digests else ("binary", pa.binary())
 
     def task(batches):
+        enter("bpe")
+        c = coder(path)
         for t in grouped(batches):
-            got = coder(path).encode(t["text"].to_pylist())
-            out = [(sha(i), sha(r)) if digests else (i, r) for i, r in got]
-            cols = [t["doc_id"].combine_chunks(), pa.array([len(i) // 4 for i, _ in got], pa.int64()), pa.array([o[0] for o in out], arrow), pa.array([o[1] for o in out], arrow)]
+            # Nothing here makes reference cycles, and collecting among a million words costs much.
+            gc.disable()
+            try:
+                got = c.encode(t["text"].to_pylist())
+            finally:
+                gc.enable()
+            out = [(sha(i), sha(c.decode(i))) if digests else (i, c.decode(i)) for i in got]
+            cols = [t["doc_id"].combine_chunks(), pa.array([len(i) // 4 for i in got], pa.int64()), pa.array([o[0] for o in out], arrow), pa.array([o[1] for o in out], arrow)]
             yield from pa.Table.from_arrays(cols, names=names).to_batches(max_chunksize=512)
 
     id_type = docs.schema["doc_id"].dataType.simpleString()

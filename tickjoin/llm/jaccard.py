@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ranked, seeded, small_batches, staged
+from .common import enter, ranked, seeded, small_batches, staged
 from .components import SALTS as _SALTS
 from .components import components
 from .substrings import _U, mixed, spans, words
@@ -92,6 +92,7 @@ def signatures(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float =
     bands, rows = banding(threshold, recall)
 
     def task(batches):
+        enter("jaccard")
         for b in batches:
             sets = shingle_sets(b["text"].to_pylist(), width)
             digest = [hashlib.blake2b(s.tobytes(), digest_size=16).hexdigest() if len(s) else None for s in sets]

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import small_batches
+from .common import enter, small_batches
 
 BITS = 13
 DIMENSIONS = 1 << BITS
@@ -122,6 +122,7 @@ def fit(learnable: DataFrame) -> Model:
         return Model([], np.zeros(0, int), np.zeros((0, DIMENSIONS), np.float32), np.zeros(DIMENSIONS, np.float32), 0.0)
 
     def frequencies(batches):
+        enter("language")
         df, n = np.zeros(DIMENSIONS, np.int64), 0
         for b in batches:
             texts = b["text"].to_pylist()
@@ -172,6 +173,7 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def task(batches):
+        enter("language")
         for b in batches:
             langs, scores, rejected = shared.value.predict(b["text"].to_pylist())
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(langs), pa.array(scores), pa.array(rejected)], names=["doc_id", "lang_pred", "score", "rejected"])
@@ -187,6 +189,7 @@ def accepted(docs: DataFrame, model: Model) -> DataFrame:
     at = docs.columns.index("text")
 
     def task(batches):
+        enter("language")
         for b in batches:
             _, _, rejected = shared.value.predict(b.column(at).to_pylist())
             yield b.filter(pa.array(~rejected))

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import filesystem, parts_for, small_batches, work_dir
+from .common import enter, filesystem, on_leave, parts_for, small_batches, work_dir
 
 VOCABULARY = "word_bpe_49k.json"
 END = 1
@@ -111,6 +111,9 @@ def encoder(path: str) -> Encoder:
     return _workers[path]
 
 
+on_leave("tokens", lambda: [e.known.clear() for e in _workers.values()])
+
+
 def train(docs: DataFrame, path: str) -> bytes:
     """The shared dictionary, trained on the ids of a bounded sample; empty where too little is there."""
 
@@ -196,6 +199,7 @@ def write(docs: DataFrame, folder: str, path: str | None = None) -> list[tuple]:
         f.write(dictionary)
 
     def task(batches):
+        enter("tokens")
         store, root = filesystem(folder)
         name, out, first = f"{root}/{uuid.uuid4().hex}.tids", None, None
         for b in batches:
