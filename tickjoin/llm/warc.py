@@ -124,12 +124,14 @@ def frames(source) -> Iterator[bytes]:
 
 def train(pages: DataFrame, sample: int = DICT_SAMPLE, size: int = DICT_BYTES) -> bytes:
     """A dictionary from a bounded sample (its first bytes each); empty where too little is there."""
-    rows = (
-        pages.where(F.col("html").isNotNull()).select(F.substring("html", 1, DICT_SAMPLE_BYTES // 4).alias("html"), F.xxhash64(F.lit("dict"), "page_id").alias("draw"))
-        .orderBy("draw").limit(sample).collect()
-    )
+    drawn = pages.where(F.col("html").isNotNull()).withColumn("draw", F.xxhash64(F.lit("dict"), "page_id"))
+    # Draws first: tasks then send their few sampled pages, not each as many as the sample has.
+    limit = drawn.select("draw").orderBy("draw").limit(sample).agg(F.max("draw")).first()[0]
+    if limit is None:
+        return b""
+    rows = drawn.where(F.col("draw") <= limit).select("draw", F.substring("html", 1, DICT_SAMPLE_BYTES // 4).alias("html")).limit(2 * sample).collect()
     try:
-        return zstandard.train_dictionary(size, [r.html.encode() for r in rows if r.html]).as_bytes()
+        return zstandard.train_dictionary(size, [r.html.encode() for r in sorted(rows) if r.html]).as_bytes()
     except (zstandard.ZstdError, ValueError):
         return b""
 
