@@ -55,9 +55,14 @@ def filesystem(uri: str) -> tuple[fs.FileSystem, str]:
 
 
 def parts_for(df: DataFrame, part_bytes: int = 64 << 20) -> int:
-    """Shuffle partitions by the plan's size estimate, at least the session's number."""
+    """Shuffle partitions by the size of what the plan reads, at least the session's number.
+
+    Inputs without a size (rows from the driver or an RDD) count as nothing.
+    """
     spark = df.sparkSession
-    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    size = sum(s for s in sizes if s < 1 << 60)
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(200_000, size // part_bytes + 1))
 
 

@@ -26,7 +26,7 @@ def components(edges: DataFrame) -> DataFrame:
     the edges by that; what is left shrinks by a factor a round. Rounds are written to the
     shared folder. Loops and repeated edges are allowed, null ends are left out.
     """
-    left = staged(edges.where("a is not null and b is not null").select("a", "b").distinct(), "edges")
+    left = staged(edges.where("a is not null and b is not null and a <> b").select("a", "b").distinct(), "edges")
     maps = []
     while not left.isEmpty():
         both = left.unionByName(left.select(F.col("b").alias("a"), F.col("a").alias("b")))
