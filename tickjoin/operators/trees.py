@@ -88,8 +88,8 @@ def _meets(a: str, b: str) -> Column:
 
 
 def _root(tree: Tree) -> Column:
-    """The root's number: it is the only node and its number is 0 in packing order."""
-    return F.lit(0).cast("long")
+    """The root's number, 0 in packing order, as a column of each query: so the first level is a keyed join too."""
+    return F.col("qid").bitwiseAND(F.lit(0).cast("long"))
 
 
 def probe(tree: Tree, queries: DataFrame) -> DataFrame:
