@@ -43,11 +43,13 @@ def main() -> None:
     began = time.perf_counter()
     uni_queries(spark, sf_dir), uni_trace(spark, sf_dir), uni(spark, sf_dir)
     prepared = time.perf_counter() - began
+    print("prepared", round(prepared, 3), file=sys.stderr, flush=True)
     took = {}
     for name in HEADLINE:
         began = time.perf_counter()
         QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - began, 3)
+        print(name, took[name], file=sys.stderr, flush=True)
     print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1], "prepared": round(prepared, 3)}))
 
 

@@ -52,6 +52,22 @@ def plan_bytes(df: DataFrame) -> int:
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
+#: Reads of fewer bytes stay as their files give them.
+SPREAD_BYTES = 1 << 20
+
+
+def spread(df: DataFrame) -> DataFrame:
+    """A read, dealt to as many tasks as the session has cores where its files give fewer.
+
+    A file of a few MB is one task, and the box tests behind it are many per byte. Large tables
+    have more splits than cores and are returned as they are.
+    """
+    if plan_bytes(df) < SPREAD_BYTES:
+        return df
+    want = df.sparkSession.sparkContext.defaultParallelism
+    return df if df.rdd.getNumPartitions() >= want else df.repartition(want)
+
+
 #: A side is broadcast by hand only below this many rows of a known count.
 BROADCAST_ROWS = 50_000
 
