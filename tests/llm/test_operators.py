@@ -68,6 +68,17 @@ def test_token_files(spark, docs, none):
     assert tokens.query(none).count() == 0
 
 
+def test_token_files_keep_case_until_the_tokenizer():
+    """Added tokens are found by case and letters composed before they are lowered."""
+    from tokenizers import Tokenizer
+
+    k = Tokenizer.from_file(_tokenizer_assets.path(tokens.VOCABULARY))
+    texts = ["<|ENDOFTEXT|>", "a <|EndOfText|> b", "<|endoftext|> <|startoftext|>x", "H\u0331ello", *(c + m for c, m in ("J\u030c", "T\u0308", "W\u030a", "Y\u030a")), "AbC, ÀÉ! Word's İ ẞ ΑΣ", "A\u0300 e\u0301. I\u0307", "plain Plain PLAIN!"]
+    e = tokens.Encoder(_tokenizer_assets.path(tokens.VOCABULARY))
+    for _ in range(2):
+        assert [np.frombuffer(x, e.dtype).tolist() for x in e.encode(texts)] == [k.encode(t, add_special_tokens=False).ids + [1] for t in texts]
+
+
 def test_token_file_access(spark, docs):
     folder = work_dir(spark, "t")
     files = tokens.write(docs, folder)

@@ -14,8 +14,10 @@ under a new name, and only the names that finished tasks report are read.
 
 Encoding: white space of the ASCII kind always ends a token of this vocabulary and the
 normaliser looks at neither side of it, so a text's ids are those of its words in order, and
-each word is encoded by the tokenizers library once per worker: a word of plain letters, with
-or without marks after it, by the library's model alone, any other by the whole tokenizer.
+each word is encoded by the tokenizers library once per worker, as it is written: a word of
+plain letters, with or without marks after it, by the library's model alone (only these are
+lowered here, as nothing composes with them and no added token is made of letters), any other
+by the whole tokenizer, which finds added tokens by case and composes before it lowers.
 """
 
 from __future__ import annotations
@@ -46,7 +48,7 @@ DICT_SAMPLE, DICT_SAMPLE_BYTES = 512, 32 << 10
 CACHE_WORDS = 800_000
 #: Letters whose lower case and composed form need no context, and marks that may follow them.
 PLAIN, MARKS = "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ", ".,;:!?"
-_PLAIN = re.compile(r"([a-zß-öø-ÿÀ-ÖØ-Þ]+)([.,;:!?]*)").fullmatch
+_PLAIN = re.compile(r"([A-Za-zß-öø-ÿÀ-ÖØ-Þ]+)([.,;:!?]*)").fullmatch
 _MARKS = re.compile(r"[.,;:!?]+").fullmatch
 ENTRY = np.dtype([("doc_id", "<i8"), ("null", "u1"), ("start", "<u8"), ("n", "<u4"), ("offset", "<u8"), ("length", "<u4")])
 
@@ -93,7 +95,7 @@ class Encoder:
                     self.tails[s] = ids
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        words = [(t or "").encode().lower().split() for t in texts]
+        words = [(t or "").encode().split() for t in texts]
         self.learn(set().union(*words).difference(self.known))
         get, out = self.known.get, []
         for ws in words:
