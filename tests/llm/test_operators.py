@@ -289,6 +289,29 @@ def test_jaccard(spark, docs, none):
     assert kept.columns == docs.columns and 0 in ids and not {1, 2, 14} & set(ids) and ids.count(13) == 1 and None in ids
 
 
+def test_jaccard_of_null_and_repeated_ids(spark):
+    """Near and exact copies whose ids are null or stand for several texts: links, classes, one row of a class."""
+    def near(t, *at):
+        w = t.split(" ")
+        for k in at:
+            w[k] = f"near{k}"
+        return " ".join(w)
+
+    a, b, c, e = (prose(120) for _ in range(4))
+    rows = [
+        (None, a), (None, near(a, 5)), (None, near(a, 90)), (None, a), (1, near(a, 40)),  # all but one without an id
+        (None, b), (None, near(b, 3)), (None, b),  # a class without an id
+        (7, c), (7, near(c, 60)), (7, prose(90)), (9, near(c, 20)), (7, c),  # several texts under one id
+        (3, e), (3, near(e, 1)), (None, None), (None, " "), (4, None), (None, prose(40)),
+    ]
+    d = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(rows)], "doc_id long, text string, rep int").repartition(3)
+    assert sorted(((str(r.doc_id), r.class_id, r.n_links) for r in jaccard.query(d).collect()), key=str) == brute_near(rows)
+    kept = sorted(r.rep for r in jaccard.one_of_each(d).collect())
+    classes = [{0, 1, 2, 3, 4}, {5, 6, 7}, {8, 9, 11, 12}, {10}, {13, 14}, {15}, {16}, {17}, {18}]
+    assert len(kept) == len(classes) and all(len(x & set(kept)) == 1 for x in classes)
+    assert 4 in kept and 11 not in kept
+
+
 def test_large_near_copy_group(spark):
     """More near copies than a block holds: every link is counted, none by a list of pairs."""
     w = prose(120).split(" ")

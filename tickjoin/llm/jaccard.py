@@ -1,11 +1,11 @@
 """N-gram Jaccard join: MinHash bands, then exact verification on full n-gram sets.
 
 A text's set holds the hashes of its runs of SHINGLE words (runs without ASCII white space;
-a shorter text is one run). Texts with equal sets are copies; one of them, that with the
-smallest doc_id, stands for all. Signatures are cut into bands whose number and rows are
-chosen for RECALL at the threshold; representatives that share a band hash are joined, in
+a shorter text is one run). Texts with equal sets are copies and one node of the join, numbered
+apart from any doc_id; the smallest doc_id among them is only its label. Signatures are cut into bands whose number and rows are
+chosen for RECALL at the threshold; nodes that share a band hash are joined, in
 the form of stars around the smallest, into candidate clusters. Within a cluster every two
-representatives are compared on their full sets, in blocks of BLOCK against BLOCK, by products
+nodes are compared on their full sets, in blocks of BLOCK against BLOCK, by products
 of incidence matrices. So a cluster of any size is worked on in tasks of bounded memory, no
 list of pairs is written, and no pair of a cluster is missed.
 
@@ -15,8 +15,8 @@ the threshold, copies included).
 
 Cases: texts without words have no links and are their own class; null texts count as such;
 rows with a null doc_id are linked like others but never stand for a class that has an id; a
-class without any id is null; rows that repeat a doc_id are rows like others (a link each); an
-empty table gives no rows; further columns are ignored.
+class without any id is null; rows that repeat a doc_id, with one text or with several, are rows
+like others (a link each, each text with its own node); an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -87,32 +87,39 @@ def band_hashes(s: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return out
 
 
+def digest(s: np.ndarray) -> str | None:
+    return hashlib.blake2b(s.tobytes(), digest_size=16).hexdigest() if len(s) else None
+
+
 def signatures(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
-    """doc_id, digest of the set (null if empty), band hashes as packed longs."""
+    """doc_id, hash of the text, digest of the set (null if empty), band hashes as packed longs, a salt that spreads equal rows."""
     bands, rows = banding(threshold, recall)
 
     def task(batches):
         enter("jaccard")
+        at = 0
         for b in batches:
             sets = shingle_sets(b["text"].to_pylist(), width)
-            digest = [hashlib.blake2b(s.tobytes(), digest_size=16).hexdigest() if len(s) else None for s in sets]
             packed = [band_hashes(s, bands, rows).astype(np.int64).tolist() if len(s) else None for s in sets]
-            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(digest, pa.string()), pa.array(packed, pa.list_(pa.int64()))], names=["doc_id", "digest", "bands"])
+            salt = np.arange(at, at + len(sets), dtype=np.int64) % COPY_SALTS
+            at += len(sets)
+            yield pa.RecordBatch.from_arrays([b["doc_id"], b["h"], pa.array([digest(s) for s in sets], pa.string()), pa.array(packed, pa.list_(pa.int64())), pa.array(salt.astype(np.int32))], names=["doc_id", "h", "digest", "bands", "salt"])
 
     small_batches(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(task, "doc_id long, digest string, bands array<long>")
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text")
+    return d.mapInArrow(task, "doc_id long, h long, digest string, bands array<long>, salt int")
 
 
 def candidates(reps: DataFrame) -> DataFrame:
-    """Edges (a, b) of stars: each representative with the smallest one of every band it shares."""
-    keys = reps.select("rep", F.explode("bands").alias("band"))
+    """Edges (a, b) of stars: each node with the smallest one of every band it shares."""
+    keys = reps.select("node", F.explode("bands").alias("band"))
     stars = (
-        keys.groupBy("band").agg(F.min("rep").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
+        keys.groupBy("band").agg(F.min("node").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1")
         .select(F.col("band").alias("_band"), "least", F.explode(F.sequence(F.lit(0), F.lit(_SALTS - 1))).alias("_t"))
     )
-    salted = keys.withColumn("_s", F.pmod(F.xxhash64("rep"), F.lit(_SALTS)).cast("int"))
+    salted = keys.withColumn("_s", F.pmod(F.xxhash64("node"), F.lit(_SALTS)).cast("int"))
     j = salted.join(stars, (F.col("band") == F.col("_band")) & (F.col("_s") == F.col("_t")))
-    return j.where("rep <> least").select(F.col("rep").alias("a"), F.col("least").alias("b"))
+    return j.where("node <> least").select(F.col("node").alias("a"), F.col("least").alias("b"))
 
 
 def common(sets: list[np.ndarray], split: int) -> np.ndarray:
@@ -152,14 +159,15 @@ def _forest(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
 def verified(members: DataFrame, threshold: Fraction = THRESHOLD) -> DataFrame:
     """a, b, links: for each member (a, b null) links in part, and star edges (a, b) of verified components.
 
-    members: cluster, rep, copies, at (number in its cluster), of (size of the cluster), grams.
+    members: cluster, node, copies, at (number in its cluster), of (size of the cluster), grams; a
+    node's row may be repeated.
     """
     blocks = F.ceil(F.col("of") / BLOCK).cast("int")
     mine = F.floor(F.col("at") / BLOCK).cast("int")
     pairs = members.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1))).select(
-        "cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "rep", "copies", "grams")
+        "cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "node", "copies", "grams")
     parts = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = pairs.repartition(parts, "cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "mine", "rep")
+    dealt = pairs.repartition(parts, "cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "mine", "node")
 
     def work(key, rows):
         i, j = key[1:]
@@ -168,7 +176,7 @@ def verified(members: DataFrame, threshold: Fraction = THRESHOLD) -> DataFrame:
         if split == 0 or (i != j and split == len(sets)):
             return None
         size = np.array([len(s) for s in sets])
-        rep, copies = np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows], np.int64)
+        node, copies = np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows], np.int64)
         both = common(sets, split)
         other = size if i == j else size[split:]
         p, q = threshold.numerator, threshold.denominator
@@ -184,69 +192,103 @@ def verified(members: DataFrame, threshold: Fraction = THRESHOLD) -> DataFrame:
         root = _forest(len(sets), a, b)
         k, e = np.flatnonzero(links), np.flatnonzero(root != np.arange(len(sets)))
         return pa.RecordBatch.from_arrays([
-            pa.array(np.concatenate([rep[k], rep[e]])), pa.array(np.concatenate([np.zeros(len(k), np.int64), rep[root[e]]]), mask=np.arange(len(k) + len(e)) < len(k)),
+            pa.array(np.concatenate([node[k], node[e]])), pa.array(np.concatenate([np.zeros(len(k), np.int64), node[root[e]]]), mask=np.arange(len(k) + len(e)) < len(k)),
             pa.array(np.concatenate([links[k], np.zeros(len(e), np.int64)])),
         ], names=["a", "b", "links"])
 
     def task(batches):
         key, rows = None, []
         for t in batches:
-            for c, i, j, mine, rep, copies, grams in zip(*(x.to_pylist() for x in t.columns), strict=True):
+            for c, i, j, mine, node, copies, grams in zip(*(x.to_pylist() for x in t.columns), strict=True):
                 if (c, i, j) != key:
                     if rows and (out := work(key, rows)) is not None and out.num_rows:
                         yield out
                     key, rows = (c, i, j), []
-                rows.append((mine, rep, copies, grams))
+                if not rows or rows[-1][:2] != (mine, node):
+                    rows.append((mine, node, copies, grams))
         if rows and (out := work(key, rows)) is not None and out.num_rows:
             yield out
 
     return dealt.mapInArrow(task, "a long, b long, links long")
 
 
-def joined(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
-    """doc_id, copy_class, class_id, n_links of every row."""
+def classed(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
+    """doc_id, h, digest, root, copy_class, class_id, n_links of every row; root (null: no links) names its class."""
     signed = staged(signatures(docs, threshold, recall, width), "signatures")
-    reps = staged(signed.where("digest is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("bands").alias("bands")), "reps")
-    cluster = staged(components(candidates(reps.where("rep is not null"))), "clusters")
-    numbered = ranked(cluster.join(reps.select("rep", "copies", "digest"), F.col("node") == F.col("rep")).withColumn("draw", seeded("block", "rep")), ["root"], "draw", ["rep"], "at", "of", 256)
-    chosen = numbered.select(F.col("root").alias("cluster"), "rep", "copies", "at", "of")
+    # A digest's node is its number; the row that gives its text is that of the smallest doc_id (null last) and text hash.
+    pick = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "h")).alias("pick")
+    grouped = signed.where("digest is not null").groupBy("digest").agg(pick, F.count(F.lit(1)).alias("copies"), F.first("bands").alias("bands"))
+    reps = staged(grouped.select(F.monotonically_increasing_id().alias("node"), "digest", F.col("pick.doc_id").alias("rep"), F.col("pick.h").alias("rep_h"), "copies", "bands"), "reps")
+    cluster = staged(components(candidates(reps)).withColumnRenamed("node", "_node"), "clusters")
+    numbered = ranked(cluster.join(reps.drop("bands"), F.col("_node") == F.col("node")).withColumn("draw", seeded("block", "digest")), ["root"], "draw", ["node"], "at", "of", 256)
+    chosen = numbered.select(F.col("root").alias("cluster"), "node", "digest", "rep", "rep_h", "copies", "at", "of")
+    names = ["cluster", "node", "copies", "at", "of"]
 
     def grams(batches):
+        seen = set()  # rows that repeat a doc_id and text come with one node
         for b in batches:
+            new = []
+            for k, v in enumerate(b["node"].to_pylist()):
+                if v not in seen:
+                    new.append(k)
+            b = b.take(pa.array(new, pa.int64()))
             sets = shingle_sets(b["text"].to_pylist(), width)
-            yield pa.RecordBatch.from_arrays([*(b[c] for c in ("cluster", "rep", "copies", "at", "of")), pa.array([s.tobytes() for s in sets], pa.binary())], names=["cluster", "rep", "copies", "at", "of", "grams"])
-
-    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    texts = slim.join(chosen.hint("shuffle_hash"), F.col("doc_id") == F.col("rep")).select("cluster", "rep", "copies", "at", "of", "text")
-    members = texts.mapInArrow(grams, "cluster long, rep long, copies long, at long, of long, grams binary")
+            keep = []
+            for k, (v, d) in enumerate(zip(b["node"].to_pylist(), b["digest"].to_pylist(), strict=True)):
+                if v not in seen and digest(sets[k]) == d:
+                    seen.add(v)
+                    keep.append(k)
+            b = b.take(pa.array(keep, pa.int64()))
+            yield pa.RecordBatch.from_arrays([*(b[c] for c in names), pa.array([sets[k].tobytes() for k in keep], pa.binary())], names=[*names, "grams"])
+
+    slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text").where("text is not null")
+    texts = slim.join(chosen.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("rep")) & (F.col("h") == F.col("rep_h"))).select(*names, "digest", "text")
+    members = texts.mapInArrow(grams, "cluster long, node long, copies long, at long, of long, grams binary")
     found = staged(verified(members, threshold), "verified")
-    root = components(found.where("b is not null").select("a", "b"))
+    root = staged(components(found.where("b is not null").select("a", "b")).withColumnRenamed("node", "_node"), "roots")
     links = found.where("b is null").groupBy("a").agg(F.sum("links").alias("others"))
-    info = (
-        reps.select("digest", "rep", "copies").join(links, F.col("rep") == F.col("a"), "left").join(root, F.col("rep") == F.col("node"), "left")
+    linked = staged(
+        reps.select("digest", "node", "rep", "copies").join(links, F.col("node") == F.col("a"), "left").join(root, F.col("node") == F.col("_node"), "left")
         .where("copies > 1 or others is not null")
-        .select(F.col("digest").alias("_digest"), "rep", "copies", F.coalesce("others", F.lit(0)).alias("others"), F.coalesce("root", "rep").alias("root"),
-                F.explode(F.sequence(F.lit(0), F.lit(COPY_SALTS - 1))).alias("_t"))
-    )
-    salted = signed.select("doc_id", "digest", F.pmod(F.xxhash64("doc_id"), F.lit(COPY_SALTS)).cast("int").alias("_s"))
-    j = salted.join(info, (F.col("digest") == F.col("_digest")) & (F.col("_s") == F.col("_t")), "left")
+        .select("digest", "rep", "copies", F.coalesce("others", F.lit(0)).alias("others"), F.coalesce("root", "node").alias("root")), "linked")
+    labels = linked.groupBy("root").agg(F.min("rep").alias("label")).withColumnRenamed("root", "_root")
+    info = linked.join(labels, F.col("root") == F.col("_root")).select(
+        F.col("digest").alias("_digest"), "rep", "copies", "others", "root", "label", F.explode(F.sequence(F.lit(0), F.lit(COPY_SALTS - 1))).alias("_t"))
+    j = signed.drop("bands").join(info, (F.col("digest") == F.col("_digest")) & (F.col("salt") == F.col("_t")), "left")
     return j.select(
-        "doc_id", F.coalesce("rep", "doc_id").alias("copy_class"), F.coalesce("root", "doc_id").alias("class_id"),
+        "doc_id", "h", "digest", "root", F.coalesce("rep", "doc_id").alias("copy_class"), F.coalesce("label", "doc_id").alias("class_id"),
         F.coalesce(F.col("copies") - 1 + F.col("others"), F.lit(0)).cast("long").alias("n_links"))
 
 
+def joined(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
+    """doc_id, copy_class, class_id, n_links of every row."""
+    return classed(docs, threshold, recall, width).select("doc_id", "copy_class", "class_id", "n_links")
+
+
 def query(docs: DataFrame) -> DataFrame:
     return joined(docs)
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """docs with all columns, without the rows whose class has a smaller doc_id; of equal rows one stays."""
-    found = staged(joined(docs), "joined")
-    stay = found.where("class_id = doc_id").select("doc_id").distinct()
-    out = docs.join(stay, "doc_id", "left_semi").select(*docs.columns)
-    out = out.unionByName(docs.where("doc_id is null"))
-    repeated = not found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1 and doc_id is not null").isEmpty()
-    return out.dropDuplicates(["doc_id", "text"]) if repeated else out
+    """docs with all columns, one row of each class: that of the smallest doc_id (null last) and text hash.
+
+    Texts without words are classes of their own and stay; where they repeat a doc_id, one of equal rows stays.
+    """
+    found = staged(classed(docs).select("doc_id", "h", "digest", "root"), "joined")
+    times = found.where("root is not null").groupBy("root", "doc_id", "h").agg(F.count(F.lit(1)).alias("n"))
+    first = times.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "h", "n")).alias("pick"))
+    alone = found.where("root is null").groupBy("doc_id", "h").agg(F.when(F.col("doc_id").isNull(), 1).otherwise(F.count(F.lit(1))).alias("n"))
+    stay = staged(
+        first.select("pick.doc_id", "pick.h", "pick.n").unionByName(alone).groupBy("doc_id", "h").agg(F.max("n").alias("n"))
+        .select(F.col("doc_id").alias("_id"), F.col("h").alias("_h"), F.col("n").alias("_n")), "stay")
+
+    def rows(kept: DataFrame) -> DataFrame:
+        return docs.join(kept, F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_h")), "left_semi").select(*docs.columns)
+
+    repeated = stay.where("_n > 1")
+    if repeated.isEmpty():
+        return rows(stay)
+    return rows(stay.where("_n = 1")).unionByName(rows(repeated).dropDuplicates(["doc_id", "text"]))
 
 
 ORACLE = r"""
