@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tickjoin.llm import bpe, jaccard, language, mixing, substrings
-from tickjoin.llm.common import read, small_batches, work_dir
+from tickjoin.llm.common import read, small_batches, staged, work_dir
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,11 +33,13 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Mixing to target weights; a document stands as often as the mix takes it.
 
     Texts without words weigh nothing and cannot be taken; they are the only ones, beside
-    those above their source's target, that do not come into the mix.
+    those above their source's target, that do not come into the mix. Decisions are each row's
+    own, found again by a number written beside it, as doc_ids may be null or repeated.
     """
     small_batches(spark)
-    taken = mixing.mix(docs).where("copies > 0").groupBy("doc_id").agg(F.max("copies").cast("int").alias("copies_"))
-    j = docs.join(taken.withColumnRenamed("doc_id", "doc_id_"), F.col("doc_id") == F.col("doc_id_"))
+    rows = staged(docs.withColumn("_row", F.monotonically_increasing_id()), "mix-rows")
+    taken = mixing.mix(rows, row="_row").where("copies > 0").select(F.col("_row").alias("_taken"), F.col("copies").cast("int").alias("copies_"))
+    j = rows.join(taken, F.col("_row") == F.col("_taken"))
     return j.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("copies_"))).alias("copy_")).select(*docs.columns)
 
 

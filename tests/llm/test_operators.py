@@ -369,3 +369,21 @@ def test_pipeline_stages(spark, docs):
             assert out.columns == d.columns
             d = out
     assert out.count() == d.count() and d.count() > 0
+
+
+def test_pipeline_mix_takes_each_row_by_its_own_copies(spark):
+    """Null and repeated ids, also over sources: what stands in the mix has the words that the mix took."""
+    import corpus_pipeline
+
+    rows = [(None if k % 3 == 0 else k // 4, f"w{k} " * (1 + k % 7), f"s{k % 2}") for k in range(60)] + [(5, "twice the same", "s2")] * 5 + [(None, "", "s0"), (None, None, None)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    want = {}
+    for r in mixing.mix(d).collect():
+        want[r.source] = want.get(r.source, 0) + r.size * r.copies
+    got = dict.fromkeys(want, 0)
+    out = corpus_pipeline.mixed(spark, d, "")
+    assert out.columns == d.columns
+    for r in out.collect():
+        assert (r.doc_id, r.text, r.source) in rows
+        got[r.source] += len(r.text.split())
+    assert got == want and any(r.doc_id is None for r in out.collect())

@@ -95,18 +95,19 @@ def fit(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarray:
     return out
 
 
-def sizes_of(docs: DataFrame) -> DataFrame:
-    """doc_id, source, size and draw, written once, as several passes need them."""
+def sizes_of(docs: DataFrame, row: str | None = None) -> DataFrame:
+    """doc_id, source, size, draw and the long column `row` if named, written once, as several passes need them."""
+    more = [row] if row else []
     small_batches(docs.sparkSession)
 
     def count(batches):
         enter("mixing")
         for b in batches:
             n = [0 if t is None else len(t.encode().split()) for t in b["text"].to_pylist()]
-            yield pa.RecordBatch.from_arrays([b["doc_id"], b["source"], b["draw"], pa.array(n, pa.int64())], names=["doc_id", "source", "draw", "size"])
+            yield pa.RecordBatch.from_arrays([b["doc_id"], b["source"], b["draw"], pa.array(n, pa.int64()), *(b[c] for c in more)], names=["doc_id", "source", "draw", "size", *more])
 
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), seeded(SEED, "doc_id").alias("draw"), "text")
-    return staged(d.mapInArrow(count, "doc_id long, source string, draw string, size long"), "mix")
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), seeded(SEED, "doc_id").alias("draw"), "text", *more)
+    return staged(d.mapInArrow(count, ", ".join(["doc_id long, source string, draw string, size long", *(f"{c} long" for c in more)])), "mix")
 
 
 def plan(sized: DataFrame, budget: Fraction = BUDGET, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -> DataFrame:
@@ -119,9 +120,10 @@ def plan(sized: DataFrame, budget: Fraction = BUDGET, weights: tuple[int, ...] =
     return spark.createDataFrame(out, "source string, source_size long, target double, whole long, rest long")
 
 
-def mix(docs: DataFrame, budget: Fraction = BUDGET, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -> DataFrame:
-    """doc_id, source, size, source_size, target, copies of every row (copies 0 to `most`)."""
-    sized = sizes_of(docs)
+def mix(docs: DataFrame, budget: Fraction = BUDGET, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, row: str | None = None) -> DataFrame:
+    """doc_id, source, size, source_size, target, copies of every row (copies 0 to `most`), and its `row` if named."""
+    more = [row] if row else []
+    sized = sizes_of(docs, row)
     by_source = plan(sized, budget, weights, most)
     lengths = sized.groupBy("source", "size").agg(F.count(F.lit(1)).alias("n"))
 
@@ -137,10 +139,10 @@ def mix(docs: DataFrame, budget: Fraction = BUDGET, weights: tuple[int, ...] = W
         lengths.join(F.broadcast(by_source.withColumnRenamed("source", "_s")), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
         .groupBy("source").applyInArrow(solve, "s string, z long, extra long, whole long, source_size long, target double")
     )
-    numbered = ranked(sized, ["source", "size"], "draw", ["doc_id"], "at", "of", 256)
+    numbered = ranked(sized, ["source", "size"], "draw", ["doc_id", *more], "at", "of", 256)
     j = numbered.join(chosen, F.col("source").eqNullSafe(F.col("s")) & (F.col("size") == F.col("z")), "left")
     copies = F.when(F.col("size") == 0, 0).otherwise(F.col("whole") + (F.col("at") < F.col("extra")).cast("long"))
-    return j.select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"))
+    return j.select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"), *more)
 
 
 def query(docs: DataFrame) -> DataFrame:
