@@ -387,3 +387,60 @@ def test_pipeline_mix_takes_each_row_by_its_own_copies(spark):
         assert (r.doc_id, r.text, r.source) in rows
         got[r.source] += len(r.text.split())
     assert got == want and any(r.doc_id is None for r in out.collect())
+
+
+def test_mixing_comes_near_its_targets_from_below(docs):
+    rows = [r for r in mixing.mix(docs).collect() if r.size]
+    assert any(r.copies for r in rows)
+    for source in {r.source for r in rows}:
+        own = [r for r in rows if r.source == source]
+        assert own[0].target - max(r.size for r in own) - 1 <= sum(r.size * r.copies for r in own) <= own[0].target + 1
+
+
+def test_pipeline_keeps_what_each_stage_should(spark, docs):
+    """Every stage against brute force on null and repeated ids, and run() on the same table as a file."""
+    from collections import Counter
+
+    import corpus_pipeline
+    import tiktoken
+
+    d, stages = docs.select("doc_id", "text", "lang", "source", "n_chars"), dict(corpus_pipeline.STAGES)
+    folder = work_dir(spark, "run")
+    d.write.parquet(f"{folder}/documents.parquet")
+
+    def after(name):
+        path = work_dir(spark, name)
+        stages[name](spark, d, "").write.parquet(path)
+        return spark.read.parquet(path)
+
+    def rows(df):
+        return Counter((r.doc_id, r.text, r.source) for r in df.collect())
+
+    gone = Counter((r.doc_id, r.rejected) for r in language.query(d).collect())
+    out = after("language")
+    assert rows(out) <= rows(d) and Counter(r.doc_id for r in out.collect()) == Counter({i: n for (i, no), n in gone.items() if not no})
+    d = out
+    before = [(r.doc_id, r.text) for r in d.collect()]
+    out = after("near_copies")
+    assert rows(out) <= rows(d)
+    classes = {c for _, c, _ in brute_near(list(enumerate(t for _, t in before if (t or "").split())))}
+    worded = [r for r in out.collect() if (r.text or "").split()]
+    assert len(worded) == len(classes)
+    assert not any(n for *_, n in brute_near([(r.doc_id, r.text) for r in worded]))
+    d = out
+    want = sorted((i, h) for i, _, _, h in brute_cuts([(r.doc_id, r.text) for r in d.collect()]))
+    out = after("repeats")
+    assert sorted((str(r.doc_id), hashlib.sha256(b" ".join((r.text or "").encode().split())).hexdigest()) for r in out.collect()) == want
+    d = out
+    words = {}
+    for r in mixing.mix(d).collect():
+        words[r.source] = words.get(r.source, 0) + r.size * r.copies
+    out = after("mix")
+    assert set(rows(out)) <= set(rows(d)) and out.count() > 0
+    assert {s: sum(len((r.text or "").encode().split()) for r in out.collect() if r.source == s) for s in words} == words
+    d = out
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(_tokenizer_assets.path(bpe.RANKS), "rb"))}
+    enc = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    coded = sorted((str(r.doc_id), len(enc.encode_ordinary(r.text or ""))) for r in d.collect())
+    assert sorted((str(r.doc_id), r.n_tokens) for r in after("encode").collect()) == coded
+    assert sorted((str(r.doc_id), r.n_tokens) for r in corpus_pipeline.run(spark, folder).collect()) == coded
