@@ -150,11 +150,26 @@ def test_bpe(docs, none):
     want = sorted((str(t[0]), len(ids := enc.encode_ordinary(t[1] or "")), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256((t[1] or "").encode()).hexdigest()) for t in ROWS)
     assert sorted((str(r.doc_id), r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in bpe.query(docs).collect()) == want
     assert bpe.query(none).count() == 0
-    c = bpe.Coder(_tokenizer_assets.path(bpe.RANKS))
-    for _ in range(200):
-        s = "".join(RND.choice("ab cé'\n1.  　") for _ in range(50))
-        ids = c.encode([s])[0]
-        assert np.frombuffer(ids, "<u4").tolist() == enc.encode_ordinary(s) and c.decode(ids) == c.decode_by_query(ids) == s.encode()
+
+
+def test_bpe_forms_agree_with_the_library():
+    """Both forms of the recursive query, spaces of all kinds, bytes of no letter, texts over a decoding stretch."""
+    import tiktoken
+
+    path = _tokenizer_assets.path(bpe.RANKS)
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(path, "rb"))}
+    enc = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    c = bpe.Coder(path)
+    texts = ["".join(RND.choice("ab cé'\n1.  　\t\0\x85") for _ in range(RND.randint(0, 50))) for _ in range(500)]
+    texts += ["".join(RND.choice("abcdefgh") for _ in range(RND.randint(200, 600))) for _ in range(5)] + ["a" * 3000, "=-" * 400, "日本語" * 150, "\n" * 900, "x" + " " * 300 + "y", None, ""]
+    for _ in range(2):
+        got = c.encode(texts)
+        assert [np.frombuffer(i, "<u4").tolist() for i in got] == [enc.encode_ordinary(t or "") for t in texts]
+    assert c.decode(got) == [(t or "").encode() for t in texts]
+    words = [t.encode() for t in texts[-12:-7] if len(t) < 250] + [bytes([RND.randrange(256) for _ in range(40)]) for _ in range(50)] + [b"abab" * 10, b"aaaaaaa"]
+    assert c.contract(words) == c.contract(words, many=True)
+    long = "word " * (bpe.DECODE_ROWS // 2 + 99)
+    assert c.decode([b"", *c.encode([long, "z"])]) == [b"", long.encode(), b"z"]
 
 
 def test_fingerprints(docs, none):

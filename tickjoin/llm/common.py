@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -99,15 +102,35 @@ def ranked(df: DataFrame, keys: list[str], order: str, ties: list[str], rank: st
 
 
 _leave: dict = {}
+_last: list[str] = []
 
 
-def on_leave(operator: str, forget) -> None:
-    """What a worker does about an operator's memory when another operator's task begins in it."""
-    _leave[operator] = forget
+def on_leave(operator: str):
+    """Decorator: what a worker does about an operator's memory when another operator's task begins in it."""
+
+    def keep(forget):
+        _leave[operator] = forget
+        return forget
+
+    return keep
 
 
 def enter(operator: str) -> None:
-    """Called as a task begins: workers are used again, and what they remember for others must go."""
+    """Called as a task begins: workers are used again, and what they remember for others must go, back to the system."""
+    if _last and _last[-1] == operator:
+        return
+    _last[:] = [operator]
     for name, forget in _leave.items():
         if name != operator:
             forget()
+    release()
+
+
+def release() -> None:
+    """Give freed memory back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library: it keeps what it keeps
+        pass

@@ -113,7 +113,9 @@ def encoder(path: str) -> Encoder:
     return _workers[path]
 
 
-on_leave("tokens", lambda: [e.known.clear() for e in _workers.values()])
+@on_leave("tokens")
+def forget() -> None:
+    _workers.clear()
 
 
 def train(docs: DataFrame, path: str) -> bytes:
