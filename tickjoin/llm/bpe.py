@@ -34,13 +34,13 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import enter, on_leave, small_batches
+from .common import enter, grouped, on_leave, small_batches
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 #: Positions of the first form fit one byte.
 LONG = 250
 #: Chunks a worker remembers; beyond it the memory starts anew.
-CACHE = 600_000
+CACHE = 1_000_000
 #: Pieces of one recursive query, bytes of text that are encoded together, token rows that are decoded together.
 PIECES, TEXT_BYTES, DECODE_ROWS = 40_000, 6 << 20, 400_000
 
@@ -208,19 +208,6 @@ def forget() -> None:
     _workers.clear()
 
 
-def grouped(batches):
-    """Batches put together up to TEXT_BYTES of text."""
-    held, size = [], 0
-    for b in batches:
-        held.append(b)
-        size += b.nbytes
-        if size >= TEXT_BYTES:
-            yield pa.Table.from_batches(held)
-            held, size = [], 0
-    if held:
-        yield pa.Table.from_batches(held)
-
-
 def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, n_tokens, ids (packed 32-bit little-endian) and the decoded bytes of every row."""
     return _coded(docs, path, False)
@@ -236,7 +223,7 @@ def _coded(docs: DataFrame, path: str | None, digests: bool) -> DataFrame:
     def task(batches):
         enter("bpe")
         c = coder(path)
-        for t in grouped(batches):
+        for t in grouped(batches, TEXT_BYTES):
             # Nothing here makes reference cycles, and collecting among a million words costs much.
             gc.disable()
             try:

@@ -34,8 +34,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .bpe import grouped
-from .common import enter, parts_for, small_batches
+
+from .common import enter, grouped, parts_for, small_batches
 
 WINDOW, SEED = 20, 5
 #: Documents of one group that meet their requests or cuts in a task, in bytes of input files.

@@ -13,8 +13,8 @@ table gives no file and no rows; further columns are ignored. A task that is run
 under a new name, and only the names that finished tasks report are read.
 
 Encoding: white space of the ASCII kind always ends a token of this vocabulary and the
-normaliser looks at neither side of it, so a text's ids are those of its words in order, and
-each word is encoded by the tokenizers library once per worker, as it is written: a word of
+normaliser looks at neither side of it, so a text's ids are those of its words in order. A
+worker encodes each different word once by the tokenizers library, as it is written: a word of
 plain letters, with or without marks after it, by the library's model alone (only these are
 lowered here, as nothing composes with them and no added token is made of letters), any other
 by the whole tokenizer, which finds added tokens by case and composes before it lowers.
@@ -25,18 +25,21 @@ from __future__ import annotations
 import hashlib
 import re
 import struct
+import sys
 import uuid
 import zlib
+from array import array
 
 import numpy as np
 from tickjoin import _tokenizer_assets
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import enter, filesystem, on_leave, parts_for, small_batches, work_dir
+from .common import enter, filesystem, grouped, on_leave, parts_for, small_batches, work_dir
 
 VOCABULARY = "word_bpe_49k.json"
 END = 1
@@ -45,11 +48,14 @@ DICT_BYTES = 64 << 10
 #: Documents, by smallest seeded draw, and the most bytes of ids of each that train the dictionary.
 DICT_SAMPLE, DICT_SAMPLE_BYTES = 512, 32 << 10
 #: Words that a worker remembers; beyond it the memory starts anew.
-CACHE_WORDS = 800_000
+CACHE_WORDS = 1_000_000
+#: Bytes of text whose words are numbered together.
+AT_ONCE = 4 << 20
 #: Letters whose lower case and composed form need no context, and marks that may follow them.
-PLAIN, MARKS = "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ", ".,;:!?"
-_PLAIN = re.compile(r"([A-Za-zß-öø-ÿÀ-ÖØ-Þ]+)([.,;:!?]*)").fullmatch
-_MARKS = re.compile(r"[.,;:!?]+").fullmatch
+PLAIN = "abcdefghijklmnopqrstuvwxyzßàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿ"
+_PLAIN = r"^(?P<letters>[A-Za-zß-öø-ÿÀ-ÖØ-Þ]+)(?P<marks>[.,;:!?]*)$"
+MOST_TAILS = 10_000
+_SPACE = re.compile(r"[\x20\x09-\x0D]").search
 ENTRY = np.dtype([("doc_id", "<i8"), ("null", "u1"), ("start", "<u8"), ("n", "<u4"), ("offset", "<u8"), ("length", "<u4")])
 
 _workers: dict = {}
@@ -65,48 +71,93 @@ class Encoder:
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tails = {"": b"", **{c: np.array(self.tokenizer.encode(c, add_special_tokens=False).ids, "<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4").tobytes() for c in MARKS}}
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+        # The file's integers are packed by the machine's own, so its order of bytes must be the file's.
+        if sys.byteorder != "little":
+            raise RuntimeError("token-id files are written on little-endian machines")
+        self.code = next(c for c in "HIL" if array(c).itemsize == self.dtype.itemsize)
+        self.tails = {"": b""}
         self.end = np.array([END], self.dtype).tobytes()
-        self.known: dict[bytes, bytes] = {}
+        self.known: dict[str, bytes] = {}
         # Letters as the byte-level step of the pre-tokenizer writes them, asked of the library.
         level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
         self.letters = {ord(c): level.pre_tokenize_str(c)[0][0] for c in PLAIN}
 
-    def _pack(self, ids) -> bytes:
-        return np.array(ids, self.dtype).tobytes()
-
-    def learn(self, words) -> None:
-        if len(self.known) + len(words) > CACHE_WORDS:
-            self.known.clear()
-        other, model = [], self.tokenizer.model
-        for w in words:
-            s = w.decode()
-            if (m := _PLAIN(s)) is None or (tail := self.tails.get(m[2])) is None:
-                other.append((w, s))
-            else:
-                # The normaliser lowers these letters, the splitter parts them from the marks after them.
-                self.known[w] = self._pack([t.id for t in model.tokenize(m[1].lower().translate(self.letters))]) + tail
+    def learn(self, plain: list[str], other: list[str]) -> None:
+        """Ids of lowered runs of letters, by the model, and of whole words, by the tokenizer."""
+        known, tokenize, code = self.known, self.tokenizer.model.tokenize, self.code
+        for w, s in zip(plain, "\n".join(plain).translate(self.letters).split("\n") if plain else (), strict=True):
+            known[w] = array(code, [t.id for t in tokenize(s)]).tobytes()
         for at in range(0, len(other), 4096):
             part = other[at:at + 4096]
-            for (w, s), e in zip(part, self.tokenizer.encode_batch_fast([s for _, s in part], add_special_tokens=False), strict=True):
-                self.known[w] = ids = self._pack(e.ids)
-                if _MARKS(s) and len(self.tails) < 10_000:
-                    self.tails[s] = ids
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        words = [(t or "").encode().split() for t in texts]
-        self.learn(set().union(*words).difference(self.known))
-        get, out = self.known.get, []
-        for ws in words:
-            try:
-                out.append(b"".join(map(get, ws)) + self.end)
-            except TypeError:  # the memory started anew after this word was seen
-                self.learn(set(ws).difference(self.known))
-                out.append(b"".join(map(get, ws)) + self.end)
+            for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
+                known[w] = array(code, e.ids).tobytes()
+
+    def _items(self, words: pa.Array) -> tuple[list[bytes], np.ndarray]:
+        """Packed ids, and two numbers of them for each word: of its letters in lower case and of the marks after them (or of the word, and of nothing)."""
+        cut = pc.extract_regex(words, _PLAIN)
+        marks = pc.if_else(cut.is_valid(), cut.field(1), "").dictionary_encode()
+        names = marks.dictionary.to_pylist()
+        for m in names:
+            if m not in self.tails and len(self.tails) < MOST_TAILS:
+                self.tails[m] = array(self.code, self.tokenizer.encode(m, add_special_tokens=False).ids).tobytes()
+        plain = pc.and_(cut.is_valid(), pa.array(np.array([m in self.tails for m in names], bool)[marks.indices.to_numpy()]))
+        keys = pc.if_else(plain, pc.utf8_lower(cut.field(0)), words).dictionary_encode()
+        at, good = keys.indices.to_numpy(), plain.to_numpy(zero_copy_only=False)
+        letters = np.zeros(len(keys.dictionary), bool)
+        letters[at[good]] = True
+        known, wanted = self.known, keys.dictionary.to_pylist()
+        new = [i for i, w in enumerate(wanted) if w not in known]
+        self.learn([wanted[i] for i in new if letters[i]], [wanted[i] for i in new if not letters[i]])
+        ids = [known[w] for w in wanted] + [self.tails.get(m, b"") for m in names] + [b""]
+        after = np.where(good, len(wanted) + marks.indices.to_numpy(), len(ids) - 1)
+        return ids, np.stack([at, after], 1)
+
+    def _gathered(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts end to end, without end ids, and where each text's begin (and the last ends).
+
+        Arrow numbers the different words; Python sees each different run of letters once.
+        """
+        if len(self.known) > CACHE_WORDS:
+            self.known.clear()
+        lists = pc.ascii_split_whitespace(texts)
+        words = lists.flatten().dictionary_encode()
+        ids, items = self._items(words.dictionary)
+        n = np.fromiter(map(len, ids), np.int64, len(ids)) // self.dtype.itemsize
+        at, flat, item = np.cumsum(n) - n, np.frombuffer(b"".join(ids), self.dtype), items[words.indices.to_numpy()].reshape(-1)
+        n = n[item]
+        ends = np.append(0, np.cumsum(n))
+        out = flat[np.repeat(at[item] - ends[:-1], n) + np.arange(ends[-1])]
+        return out, ends[2 * (np.asarray(lists.offsets) - lists.offsets[0].as_py())]
+
+    def encode(self, texts: pa.Array | list[str | None]) -> list[bytes]:
+        """Packed ids of each text with the end id."""
+        texts = pa.array(texts, pa.large_string()) if isinstance(texts, list) else texts
+        out, size = [], np.asarray(pc.binary_length(texts.fill_null("")))
+        at = 0
+        while at < len(texts):
+            if size[at] > AT_ONCE:  # a long text goes by stretches that end at white space
+                parts = self._gathered(pa.array(_stretches(texts[at].as_py()), pa.large_string()))[0]
+                out.append(parts.tobytes() + self.end)
+                at += 1
+                continue
+            z = at + max(1, int(np.searchsorted(np.cumsum(size[at:]), AT_ONCE, "right")))
+            ids, begin = self._gathered(texts[at:z].fill_null(""))
+            out += [ids[a:b].tobytes() + self.end for a, b in zip(begin, begin[1:], strict=False)]
+            at = z
         return out
 
 
+def _stretches(text: str) -> list[str]:
+    """A text cut at ASCII white space into parts of about AT_ONCE / 4 characters."""
+    out, at = [], 0
+    while at < len(text):
+        m = _SPACE(text, at + AT_ONCE // 4)
+        out.append(text[at:m.start() if m else len(text)])
+        at = m.end() if m else len(text)
+    return out
+
+
 def encoder(path: str) -> Encoder:
     if path not in _workers:
         _workers[path] = Encoder(path)
@@ -123,7 +174,7 @@ def train(docs: DataFrame, path: str) -> bytes:
 
     def ids(batches):
         for b in batches:
-            yield pa.RecordBatch.from_arrays([pa.array([x[:DICT_SAMPLE_BYTES] for x in encoder(path).encode(b["text"].to_pylist())], pa.binary())], names=["ids"])
+            yield pa.RecordBatch.from_arrays([pa.array([x[:DICT_SAMPLE_BYTES] for x in encoder(path).encode(b["text"])], pa.binary())], names=["ids"])
 
     picked = docs.select("doc_id", F.xxhash64(F.lit("dict"), "doc_id").alias("draw")).orderBy("draw", "doc_id").limit(DICT_SAMPLE)
     limit = picked.agg(F.max("draw")).first()[0]
@@ -206,9 +257,9 @@ def write(docs: DataFrame, folder: str, path: str | None = None) -> list[tuple]:
         enter("tokens")
         store, root = filesystem(folder)
         name, out, first = f"{root}/{uuid.uuid4().hex}.tids", None, None
-        for b in batches:
-            e = encoder(path)
-            for doc_id, ids in zip(b["doc_id"].to_pylist(), e.encode(b["text"].to_pylist()), strict=True):
+        e = encoder(path)
+        for b in grouped(batches, AT_ONCE):
+            for doc_id, ids in zip(b["doc_id"].to_pylist(), e.encode(b["text"].combine_chunks()), strict=True):
                 if out is None:
                     out, first = Writer(store, name, dictionary, e.dtype), doc_id
                 out.add(doc_id, ids)
