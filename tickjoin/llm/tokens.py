@@ -7,8 +7,8 @@ of its frame), then the index's offset, the number of documents and the magic ag
 holds the ids in 2 bytes each where the vocabulary allows, else 4. The dictionary stands once
 in the folder under its hash. One document is read by its index entry and one ranged read.
 
-Documents lie in ascending doc_id order over the files (null first); rows repeated with one
-doc_id in the order of their texts. Cases: null or empty texts have the end id only; an empty
+Documents lie in ascending doc_id order over the files (null first); rows with one doc_id, or
+none, in the order of a hash of their texts, over as many files as they need. Cases: null or empty texts have the end id only; an empty
 table gives no file and no rows; further columns are ignored. A task that is run again writes
 under a new name, and only the names that finished tasks report are read.
 
@@ -256,21 +256,21 @@ def write(docs: DataFrame, folder: str, path: str | None = None) -> list[tuple]:
     def task(batches):
         enter("tokens")
         store, root = filesystem(folder)
-        name, out, first = f"{root}/{uuid.uuid4().hex}.tids", None, None
+        name, out, first, h = f"{root}/{uuid.uuid4().hex}.tids", None, None, None
         e = encoder(path)
         for b in grouped(batches, AT_ONCE):
             for doc_id, ids in zip(b["doc_id"].to_pylist(), e.encode(b["text"].combine_chunks()), strict=True):
                 if out is None:
-                    out, first = Writer(store, name, dictionary, e.dtype), doc_id
+                    out, first, h = Writer(store, name, dictionary, e.dtype), doc_id, b["h"][0].as_py()
                 out.add(doc_id, ids)
         if out is not None:
             out.close()
-            yield pa.RecordBatch.from_pydict({"file": pa.array([name]), "first": pa.array([first], pa.int64()), "ids": pa.array([out.ids], pa.int64()), "docs": pa.array([len(out.entries)], pa.int64())})
+            yield pa.RecordBatch.from_pydict({"file": pa.array([name]), "first": pa.array([first], pa.int64()), "h": pa.array([h], pa.int64()), "ids": pa.array([out.ids], pa.int64()), "docs": pa.array([len(out.entries)], pa.int64())})
 
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    ordered = d.repartitionByRange(parts_for(d), "doc_id").sortWithinPartitions("doc_id", "text")
-    files = ordered.mapInArrow(task, "file string, first long, ids long, docs long").collect()
-    return sorted(((r.file, r.first, r.ids, r.docs) for r in files), key=lambda r: (r[1] is not None, r[1] or 0))
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text")
+    ordered = d.repartitionByRange(parts_for(d), "doc_id", "h").sortWithinPartitions("doc_id", "h")
+    files = ordered.mapInArrow(task, "file string, first long, h long, ids long, docs long").collect()
+    return [(r.file, r.first, r.ids, r.docs) for r in sorted(files, key=lambda r: (r.first is not None, r.first or 0, r.h))]
 
 
 def load(spark, folder: str, files: list[tuple]) -> DataFrame:
