@@ -340,6 +340,49 @@ def test_large_near_copy_group(spark):
     assert {r.doc_id: (r.class_id, r.n_links) for r in got} == want
 
 
+def chain(n, length, step, name="c"):
+    """Texts that each share a stretch with the next: similarity (length - 4 - step) / (length - 4 + step)."""
+    return [" ".join(f"{name}{k}" for k in range(i * step, i * step + length)) for i in range(n)]
+
+
+def test_chained_clusters_go_by_buckets(spark, monkeypatch):
+    """Texts below the threshold that chain by bands, with families of copies among them, as by brute force."""
+    monkeypatch.setattr(jaccard, "BLOCK", 8)
+    texts = chain(120, 60, 9) + chain(60, 64, 4, "d")  # neighbours of 0.72, and of 0.87 (next but one 0.76)
+    family = texts[20].split(" ")
+    for k in range(30):
+        family[k] = f"f{k}"
+        texts.append(" ".join(family[:60 - k % 3]))
+    rows = list(enumerate(texts + texts[5:9]))
+    got = jaccard.query(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    assert sorted(((str(r.doc_id), r.class_id, r.n_links) for r in got), key=str) == brute_near(rows)
+
+
+def test_long_chain_of_unlike_texts_compares_few(spark):
+    """10 000 texts whose neighbours share bands but are not alike: clusters of hundreds, hardly a set is sent."""
+    docs = spark.createDataFrame(list(enumerate(chain(10_000, 44, 8))), "doc_id long, text string")  # neighbours of 0.67, next but one 0.43
+    reps = jaccard.staged(
+        jaccard.signatures(docs).selectExpr("doc_id AS node", "digest", "doc_id AS rep", "h AS rep_h", "1L AS copies", "bands", "sketch", "size"), "chain")
+    edges = jaccard.candidates(reps)
+    cluster = components.components(edges)
+    member = jaccard.staged(cluster.withColumnRenamed("node", "_node").join(reps, jaccard.F.col("_node") == jaccard.F.col("node")), "chain-m")
+    info = member.groupBy("root").agg(jaccard.F.count("*").alias("m"), jaccard.F.sum("size").alias("g"))
+    assert info.agg(jaccard.F.max("m")).first()[0] > jaccard.BLOCK
+    roots, keys = jaccard.chained(member, reps, info)
+    held = info.join(roots, "root").agg(jaccard.F.sum("m"), jaccard.F.sum(jaccard.F.col("m") * jaccard.F.col("m"))).first()
+    sent = jaccard.needed(keys, 4).count()
+    assert sent <= 4 * held[0] < held[1] / 20
+    assert all(r.n_links == 0 and r.class_id == r.doc_id for r in jaccard.query(docs).collect())
+
+
+def test_sketches_miss_less_than_allowed():
+    from math import comb
+
+    t = jaccard.least_equal(88)
+    miss = [sum(comb(88, k) * 0.8**k * 0.2 ** (88 - k) for k in range(n)) for n in (t, t + 1)]
+    assert miss[0] <= jaccard.MISS < miss[1] and jaccard.least_equal(4) == 0
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(0, 20)] + [(100, 100), (200, 150), (150, 170), (None, 3)] + [(500, 501 + i) for i in range(40)]
     got = {r.node: r.root for r in components.components(spark.createDataFrame(edges, "a long, b long")).collect()}
@@ -349,6 +392,9 @@ def test_components(spark):
 def test_banding_reaches_the_recall():
     b, r = jaccard.banding()
     assert 1 - (1 - 0.8**r) ** b >= jaccard.RECALL and b <= jaccard.MOST_BANDS
+    for p in (Fraction(1, 10), Fraction(3, 10), Fraction(1, 2), Fraction(19, 20)):
+        b, r = jaccard.banding(p)
+        assert 1 - (1 - float(p) ** r) ** b >= jaccard.RECALL
 
 
 def test_topk(spark):

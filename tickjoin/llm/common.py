@@ -114,6 +114,25 @@ def ranked(df: DataFrame, keys: list[str], order: str, ties: list[str], rank: st
     )
 
 
+def salted_join(df: DataFrame, table: DataFrame, on: str, how: str = "left", salts: int = 8) -> DataFrame:
+    """df joined with a table of one row for each `on`; rows of df with a frequent key are spread over `salts` keys."""
+    other = table.withColumnRenamed(on, "_on").withColumn("_t", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    spread = df.withColumn("_s", F.pmod(F.xxhash64(*df.columns), F.lit(salts)).cast("int"))
+    return spread.join(other, (F.col(on) == F.col("_on")) & (F.col("_s") == F.col("_t")), how).drop("_s", "_t", "_on")
+
+
+def runs(sizes: list[int], most: int):
+    """Ranges (a, z) of neighbours whose sizes sum up to at most `most`, or of a single larger one."""
+    at, held = 0, 0
+    for i, s in enumerate(sizes):
+        if i > at and held + s > most:
+            yield at, i
+            at, held = i, 0
+        held += s
+    if at < len(sizes):
+        yield at, len(sizes)
+
+
 _leave: dict = {}
 _last: list[str] = []
 

@@ -2,12 +2,20 @@
 
 A text's set holds the hashes of its runs of SHINGLE words (runs without ASCII white space;
 a shorter text is one run). Texts with equal sets are copies and one node of the join, numbered
-apart from any doc_id; the smallest doc_id among them is only its label. Signatures are cut into bands whose number and rows are
-chosen for RECALL at the threshold; nodes that share a band hash are joined, in
-the form of stars around the smallest, into candidate clusters. Within a cluster every two
-nodes are compared on their full sets, in blocks of BLOCK against BLOCK, by products
-of incidence matrices. So a cluster of any size is worked on in tasks of bounded memory, no
-list of pairs is written, and no pair of a cluster is missed.
+apart from any doc_id; the smallest doc_id among them is only its label. Signatures are cut into
+bands whose number and rows are chosen for RECALL at the threshold, and nodes are shuffled on
+their band hashes. Nodes that share one are joined, in the form of stars around the smallest,
+into candidate clusters, and each cluster is verified the way that compares fewer pairs:
+
+* as a whole, where that is no more than its buckets hold (families of near copies, all clusters
+  of up to BLOCK nodes), so that each set is sent once for each block of the cluster; or
+* bucket by bucket, where texts that are not alike chain into a large cluster. Buckets of equal
+  members count once, and a pair belongs to the first band it shares. Sketches (a byte of each
+  MinHash value) are compared first, and only nodes with a partner whose sketch is not below
+  what the threshold lets expect (missed less than once in 10^9) send their sets.
+
+Either way sets are compared in blocks of about BLOCK nodes and GRAMS n-grams against such
+blocks, by products of incidence matrices: tasks of bounded memory, no list of pairs.
 
 Result: for each row its copy class (the representative), its class (smallest doc_id of the
 component of verified links) and its number of links (other rows of similarity at or over
@@ -27,10 +35,11 @@ from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import enter, ranked, seeded, small_batches, staged
+from .common import enter, parts_for, runs, salted_join, small_batches, staged
 from .components import SALTS as _SALTS
 from .components import components
 from .substrings import _U, mixed, spans, words
@@ -38,22 +47,40 @@ from .substrings import _U, mixed, spans, words
 SHINGLE = 5
 THRESHOLD = Fraction(4, 5)
 RECALL, MOST_BANDS = 0.99999, 24
-BLOCK = 256
+#: Nodes, and n-grams in all, of a block as expected; nodes are dealt to blocks by a hash.
+BLOCK, GRAMS = 256, 1 << 20
+#: Chance that a pair at the threshold is taken for less by its sketch.
+MISS = 1e-9
 #: Rows of one copy class are spread over this many keys where they meet its row.
 COPY_SALTS = 32
+#: Bytes of text whose words are hashed together.
+AT_ONCE = 1 << 20
 
 
 def banding(threshold: Fraction = THRESHOLD, recall: float = RECALL, most: int = MOST_BANDS) -> tuple[int, int]:
-    """(bands, rows): the most rows a band whose number of bands for the recall is within the bound."""
-    best = (1, 1)
+    """(bands, rows): the most rows a band whose number of bands for the recall is within `most`.
+
+    Where not even one row a band is within it, one row and as many bands as the recall needs.
+    """
+    best = None
     for rows in range(1, 17):
         p = float(threshold) ** rows
         bands = 1 if p >= 1 else math.ceil(math.log(1 - recall) / math.log(1 - p))
-        if bands <= most:
+        if best is None or bands <= most:
             best = (bands, rows)
     return best
 
 
+def least_equal(hashes: int, threshold: Fraction = THRESHOLD, miss: float = MISS) -> int:
+    """Equal MinHash values that a pair at the threshold has, but for a chance of `miss`."""
+    p, below = float(threshold), 0.0
+    for k in range(hashes + 1):
+        below += math.comb(hashes, k) * p**k * (1 - p) ** (hashes - k)
+        if below > miss:
+            return k
+    return hashes
+
+
 def shingle_sets(texts: list[str | None], width: int = SHINGLE) -> list[np.ndarray]:
     """Sorted different n-gram hashes of each text."""
     w, n = words(texts)
@@ -75,12 +102,17 @@ def _multipliers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return x[:n] | _U(1), x[n:]
 
 
-def band_hashes(s: np.ndarray, bands: int, rows: int) -> np.ndarray:
-    """One hash for each band of the set's MinHash signature."""
-    a, c = _multipliers(bands * rows)
-    low = np.full(bands * rows, ~_U(0))
+def minima(s: np.ndarray, hashes: int) -> np.ndarray:
+    """The set's MinHash signature."""
+    a, c = _multipliers(hashes)
+    low = np.full(hashes, ~_U(0))
     for at in range(0, len(s), 2048):
         low = np.minimum(low, (s[at:at + 2048, None] * a + c).min(0))
+    return low
+
+
+def band_hashes(low: np.ndarray, bands: int, rows: int) -> np.ndarray:
+    """One hash for each band of a signature."""
     out = np.arange(bands, dtype=_U)
     for r in range(rows):
         out = mixed(out * _U(0x9E3779B97F4A7C15) + low[r::rows])
@@ -91,23 +123,39 @@ def digest(s: np.ndarray) -> str | None:
     return hashlib.blake2b(s.tobytes(), digest_size=16).hexdigest() if len(s) else None
 
 
+def _text_runs(b: pa.RecordBatch):
+    """Ranges of a batch's rows of about AT_ONCE bytes of text, with their texts."""
+    size = pc.binary_length(b["text"]).fill_null(0).to_pylist()
+    for a, z in runs(size, AT_ONCE):
+        yield a, z, b["text"].slice(a, z - a).to_pylist()
+
+
+SIGNED = "doc_id long, h long, digest string, bands array<long>, sketch binary, size int, salt int"
+
+
 def signatures(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
-    """doc_id, hash of the text, digest of the set (null if empty), band hashes as packed longs, a salt that spreads equal rows."""
+    """Of every row: hash of the text, digest of the set (null if empty), band hashes, low bytes of the signature, size of the set, a salt that spreads equal rows."""
     bands, rows = banding(threshold, recall)
 
     def task(batches):
         enter("jaccard")
         at = 0
         for b in batches:
-            sets = shingle_sets(b["text"].to_pylist(), width)
-            packed = [band_hashes(s, bands, rows).astype(np.int64).tolist() if len(s) else None for s in sets]
-            salt = np.arange(at, at + len(sets), dtype=np.int64) % COPY_SALTS
-            at += len(sets)
-            yield pa.RecordBatch.from_arrays([b["doc_id"], b["h"], pa.array([digest(s) for s in sets], pa.string()), pa.array(packed, pa.list_(pa.int64())), pa.array(salt.astype(np.int32))], names=["doc_id", "h", "digest", "bands", "salt"])
+            for a, z, texts in _text_runs(b):
+                sets = shingle_sets(texts, width)
+                low = [minima(s, bands * rows) if len(s) else None for s in sets]
+                salt = np.arange(at, at + len(sets), dtype=np.int64) % COPY_SALTS
+                at += len(sets)
+                yield pa.RecordBatch.from_arrays([
+                    b["doc_id"].slice(a, z - a), b["h"].slice(a, z - a), pa.array([digest(s) for s in sets], pa.string()),
+                    pa.array([None if v is None else band_hashes(v, bands, rows).astype(np.int64) for v in low], pa.list_(pa.int64())),
+                    pa.array([None if v is None else v.astype(np.uint8).tobytes() for v in low], pa.binary()),
+                    pa.array([len(s) for s in sets], pa.int32()), pa.array(salt.astype(np.int32)),
+                ], names=[f.split()[0] for f in SIGNED.split(", ")])
 
     small_batches(docs.sparkSession)
     d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text")
-    return d.mapInArrow(task, "doc_id long, h long, digest string, bands array<long>, salt int")
+    return d.mapInArrow(task, SIGNED)
 
 
 def candidates(reps: DataFrame) -> DataFrame:
@@ -125,7 +173,7 @@ def candidates(reps: DataFrame) -> DataFrame:
 def common(sets: list[np.ndarray], split: int) -> np.ndarray:
     """Sizes of the intersections of sets[:split] with sets[split:] (with themselves if split is their number)."""
     size = np.array([len(s) for s in sets])
-    owner = np.repeat(np.arange(len(sets)), size)
+    owner = np.repeat(np.arange(len(sets), dtype=np.int32), size)
     _, col, times = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     number = np.cumsum(times > 1) - 1
     shared = times[col] > 1
@@ -156,40 +204,107 @@ def _forest(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         root = new
 
 
-def verified(members: DataFrame, threshold: Fraction = THRESHOLD) -> DataFrame:
+def _equal(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Number of equal columns of every row of x with every row of y."""
+    out = np.zeros((len(x), len(y)), np.int16)
+    for c in range(x.shape[1]):
+        out += x[:, c, None] == y[None, :, c]
+    return out
+
+
+def _groups(batches, width: int, work):
+    """work(key, rows) for the rows of each key, the first `width` columns, of sorted batches; its results that are not empty."""
+    key, rows = None, []
+    for t in batches:
+        for row in zip(*(x.to_pylist() for x in t.columns), strict=True):
+            if row[:width] != key:
+                if rows and (out := work(key, rows)) is not None and out.num_rows:
+                    yield out
+                key, rows = row[:width], []
+            if not rows or rows[-1][:2] != row[width:width + 2]:  # a node's row may be repeated
+                rows.append(row[width:])
+    if rows and (out := work(key, rows)) is not None and out.num_rows:
+        yield out
+
+
+def _split(key, rows) -> int | None:
+    """How many rows come first, those of block i, or None where block i or j has none; block i against itself if that is all."""
+    i, j = key[2:]
+    first = len(rows) if i == j else sum(r[0] == i for r in rows)
+    return None if first == 0 or (i != j and first == len(rows)) else first
+
+
+def placed(members: DataFrame) -> DataFrame:
+    """Rows of members (unit, band, blocks, node and more) once for each pair (i, j) of blocks that has the block `mine` of the node's."""
+    d = members.withColumn("mine", F.pmod(F.xxhash64("node", F.lit("block")), F.col("blocks")).cast("int")).withColumn("_other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return d.withColumn("i", F.least("mine", "_other")).withColumn("j", F.greatest("mine", "_other")).drop("_other", "blocks")
+
+
+def _dealt(pairs: DataFrame, parts: int, *more: str) -> DataFrame:
+    """Rows sorted by unit and block pair in the tasks that work on them."""
+    key = ["unit", "band", "i", "j"]
+    return pairs.select(*key, "mine", "node", *more).repartition(parts, *key).sortWithinPartitions(*key, "mine", "node")
+
+
+def needed(members: DataFrame, parts: int, threshold: Fraction = THRESHOLD) -> DataFrame:
+    """unit, band, i, j, mine, node for the nodes that have a partner to be verified in the unit's band, by bands and sketches."""
+
+    def work(key, rows):
+        unit, band, i, j = key
+        split = _split(key, rows)
+        if split is None:
+            return None
+        hashes = np.array([r[2] for r in rows], np.int64)
+        sketch = np.frombuffer(b"".join(r[3] for r in rows), np.uint8).reshape(len(rows), -1)
+        other, least = 0 if i == j else split, least_equal(sketch.shape[1], threshold)
+        open_ = (_equal(hashes[:split, :band], hashes[other:, :band]) == 0) & (_equal(sketch[:split], sketch[other:]) >= least)
+        if i == j:
+            np.fill_diagonal(open_, False)
+        want = np.zeros(len(rows), bool)
+        want[:split] |= open_.any(1)
+        want[other:] |= open_.any(0)
+        k = np.flatnonzero(want)
+        fixed = [np.full(len(k), v) for v in key]
+        return pa.RecordBatch.from_arrays([
+            pa.array(fixed[0], pa.int64()), *(pa.array(v.astype(np.int32)) for v in fixed[1:]), pa.array([rows[x][0] for x in k], pa.int32()), pa.array([rows[x][1] for x in k], pa.int64()),
+        ], names=["unit", "band", "i", "j", "mine", "node"])
+
+    def task(batches):
+        enter("jaccard")
+        yield from _groups(batches, 4, work)
+
+    return _dealt(placed(members), parts, "bands", "sketch").mapInArrow(task, "unit long, band int, i int, j int, mine int, node long")
+
+
+def verified(pairs: DataFrame, parts: int, threshold: Fraction = THRESHOLD) -> DataFrame:
     """a, b, links: for each member (a, b null) links in part, and star edges (a, b) of verified components.
 
-    members: cluster, node, copies, at (number in its cluster), of (size of the cluster), grams; a
-    node's row may be repeated.
+    pairs: unit, band, i, j, mine, node, copies, bands (null in a cluster that is compared as a
+    whole, where band is -1), grams; only pairs that share no band before `band` count.
     """
-    blocks = F.ceil(F.col("of") / BLOCK).cast("int")
-    mine = F.floor(F.col("at") / BLOCK).cast("int")
-    pairs = members.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1))).select(
-        "cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "node", "copies", "grams")
-    parts = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = pairs.repartition(parts, "cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "mine", "node")
+    p, q = threshold.numerator, threshold.denominator
 
     def work(key, rows):
-        i, j = key[1:]
-        sets = [np.frombuffer(r[3], _U) for r in rows]
-        split = len(sets) if i == j else sum(r[0] == i for r in rows)
-        if split == 0 or (i != j and split == len(sets)):
+        unit, band, i, j = key
+        split = _split(key, rows)
+        if split is None:
             return None
+        sets = [np.frombuffer(r[4], _U) for r in rows]
         size = np.array([len(s) for s in sets])
         node, copies = np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows], np.int64)
-        both = common(sets, split)
-        other = size if i == j else size[split:]
-        p, q = threshold.numerator, threshold.denominator
-        near = both * q >= p * (size[:split, None] + other[None, :] - both)
+        both, other = common(sets, split), 0 if i == j else split
+        near = both * q >= p * (size[:split, None] + size[None, other:] - both)
+        if band > 0:
+            hashes = np.array([r[3] for r in rows], np.int64)
+            near &= _equal(hashes[:split, :band], hashes[other:, :band]) == 0
         if i == j:
             np.fill_diagonal(near, False)
         links = np.zeros(len(sets), np.int64)
-        links[:split] += near @ copies[len(sets) - len(other):]
+        links[:split] += near @ copies[other:]
         if i != j:
             links[split:] += copies[:split] @ near
         a, b = np.nonzero(near)
-        b = b + (len(sets) - len(other))
-        root = _forest(len(sets), a, b)
+        root = _forest(len(sets), a, b + other)
         k, e = np.flatnonzero(links), np.flatnonzero(root != np.arange(len(sets)))
         return pa.RecordBatch.from_arrays([
             pa.array(np.concatenate([node[k], node[e]])), pa.array(np.concatenate([np.zeros(len(k), np.int64), node[root[e]]]), mask=np.arange(len(k) + len(e)) < len(k)),
@@ -197,64 +312,110 @@ def verified(members: DataFrame, threshold: Fraction = THRESHOLD) -> DataFrame:
         ], names=["a", "b", "links"])
 
     def task(batches):
-        key, rows = None, []
-        for t in batches:
-            for c, i, j, mine, node, copies, grams in zip(*(x.to_pylist() for x in t.columns), strict=True):
-                if (c, i, j) != key:
-                    if rows and (out := work(key, rows)) is not None and out.num_rows:
-                        yield out
-                    key, rows = (c, i, j), []
-                if not rows or rows[-1][:2] != (mine, node):
-                    rows.append((mine, node, copies, grams))
-        if rows and (out := work(key, rows)) is not None and out.num_rows:
-            yield out
+        enter("jaccard")
+        yield from _groups(batches, 4, work)
 
-    return dealt.mapInArrow(task, "a long, b long, links long")
+    return _dealt(pairs, parts, "copies", "bands", "grams").mapInArrow(task, "a long, b long, links long")
 
 
-def classed(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
-    """doc_id, h, digest, root, copy_class, class_id, n_links of every row; root (null: no links) names its class."""
-    signed = staged(signatures(docs, threshold, recall, width), "signatures")
-    # A digest's node is its number; the row that gives its text is that of the smallest doc_id (null last) and text hash.
-    pick = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "h")).alias("pick")
-    grouped = signed.where("digest is not null").groupBy("digest").agg(pick, F.count(F.lit(1)).alias("copies"), F.first("bands").alias("bands"))
-    reps = staged(grouped.select(F.monotonically_increasing_id().alias("node"), "digest", F.col("pick.doc_id").alias("rep"), F.col("pick.h").alias("rep_h"), "copies", "bands"), "reps")
-    cluster = staged(components(candidates(reps)).withColumnRenamed("node", "_node"), "clusters")
-    numbered = ranked(cluster.join(reps.drop("bands"), F.col("_node") == F.col("node")).withColumn("draw", seeded("block", "digest")), ["root"], "draw", ["node"], "at", "of", 256)
-    chosen = numbered.select(F.col("root").alias("cluster"), "node", "digest", "rep", "rep_h", "copies", "at", "of")
-    names = ["cluster", "node", "copies", "at", "of"]
+def _blocks(nodes: str, grams: str):
+    """Blocks for so many nodes and n-grams."""
+    return F.greatest(F.ceil(F.col(nodes) / BLOCK), F.ceil(F.col(grams) / GRAMS), F.lit(1)).cast("int")
+
+
+def buckets(members: DataFrame) -> DataFrame:
+    """unit (band hash), band, n, g, root of the buckets of members (root, node, size, bands), one of those with the same members."""
+    keys = members.select("root", "node", "size", F.posexplode("bands").alias("band", "unit"))
+    same = [F.count(F.lit(1)).alias("n"), F.sum(F.col("size").cast("long")).alias("g"), F.bit_xor(F.xxhash64("node")).alias("x1"), F.bit_xor(F.xxhash64("node", F.lit("second"))).alias("x2")]
+    all_ = keys.groupBy("unit").agg(F.min("band").alias("band"), F.min("root").alias("root"), *same).where("n > 1")
+    one = all_.groupBy("root", "n", "x1", "x2").agg(F.min(F.struct("band", "unit", "g")).alias("pick"))
+    return one.select("pick.unit", "pick.band", "n", "pick.g", "root")
+
+
+def chained(member: DataFrame, reps: DataFrame, info: DataFrame) -> tuple[DataFrame, DataFrame] | None:
+    """Roots of the clusters that are cheaper by buckets, and the members (unit, band, blocks, node, bands, sketch) of these buckets; None where no cluster is."""
+    large = info.where(F.col("m") > BLOCK)
+    if large.isEmpty():
+        return None
+    inside = salted_join(member.select("root", "node", "size"), large.select("root", "m"), "root", "inner")
+    signed = staged(inside.join(reps.select(F.col("node").alias("_node"), "bands", "sketch"), F.col("node") == F.col("_node")).drop("_node"), "large")
+    found = staged(buckets(signed), "buckets")
+    load = found.groupBy("root").agg(F.sum(F.col("n").cast("double") * F.col("n")).alias("load"))
+    m = F.col("m").cast("double")
+    roots = staged(large.select("root", "m").join(load.withColumnRenamed("root", "_root"), F.col("root") == F.col("_root")).where(m * m > F.col("load")).select("root"), "chained")
+    if roots.isEmpty():
+        return None
+    chosen = salted_join(found.select("unit", "band", "root", _blocks("n", "g").alias("blocks")), roots, "root", "inner").drop("root")
+    keys = signed.select("node", "bands", "sketch", F.explode("bands").alias("unit"))
+    return roots, salted_join(keys, chosen, "unit", "inner")
+
+
+def _gram_task(names: list[str], width: int):
+    """Sets of the chosen texts, one row of each node."""
 
     def grams(batches):
+        enter("jaccard")
         seen = set()  # rows that repeat a doc_id and text come with one node
         for b in batches:
-            new = []
-            for k, v in enumerate(b["node"].to_pylist()):
-                if v not in seen:
-                    new.append(k)
-            b = b.take(pa.array(new, pa.int64()))
-            sets = shingle_sets(b["text"].to_pylist(), width)
-            keep = []
-            for k, (v, d) in enumerate(zip(b["node"].to_pylist(), b["digest"].to_pylist(), strict=True)):
-                if v not in seen and digest(sets[k]) == d:
-                    seen.add(v)
-                    keep.append(k)
-            b = b.take(pa.array(keep, pa.int64()))
-            yield pa.RecordBatch.from_arrays([*(b[c] for c in names), pa.array([sets[k].tobytes() for k in keep], pa.binary())], names=[*names, "grams"])
-
+            b = b.take(pa.array([k for k, v in enumerate(b["node"].to_pylist()) if v not in seen], pa.int64()))
+            for a, z, texts in _text_runs(b):
+                part, sets, keep = b.slice(a, z - a), shingle_sets(texts, width), []
+                for k, (v, d) in enumerate(zip(part["node"].to_pylist(), part["digest"].to_pylist(), strict=True)):
+                    if v not in seen and digest(sets[k]) == d:  # not another text of the same hash
+                        seen.add(v)
+                        keep.append(k)
+                part = part.take(pa.array(keep, pa.int64()))
+                yield pa.RecordBatch.from_arrays([*(part[c] for c in names), pa.array([sets[k].tobytes() for k in keep], pa.binary())], names=[*names, "grams"])
+
+    return grams
+
+
+def links(docs: DataFrame, reps: DataFrame, threshold: Fraction = THRESHOLD, width: int = SHINGLE) -> DataFrame:
+    """a, b, links as of `verified` for the nodes (node, digest, rep, rep_h, copies, bands, sketch, size) of docs."""
+    parts = parts_for(docs)
+    cluster = staged(components(candidates(reps)).select(F.col("node").alias("_node"), "root"), "clusters")
+    member = staged(cluster.join(reps, F.col("_node") == F.col("node")).select("root", "node", "digest", "rep", "rep_h", "copies", "size"), "members")
+    info = staged(member.groupBy("root").agg(F.count(F.lit(1)).alias("m"), F.sum(F.col("size").cast("long")).alias("g")), "sizes")
+    by_bucket = chained(member, reps, info)
+    whole = info.select("root", _blocks("m", "g").alias("blocks"))
+    if by_bucket is not None:
+        whole = whole.join(by_bucket[0], "root", "left_anti")
+    placed_whole = salted_join(member, whole, "root", "inner").select(F.col("root").alias("unit"), F.lit(-1).alias("band"), "blocks", "node", "digest", "rep", "rep_h", "copies")
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text").where("text is not null")
-    texts = slim.join(chosen.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("rep")) & (F.col("h") == F.col("rep_h"))).select(*names, "digest", "text")
-    members = texts.mapInArrow(grams, "cluster long, node long, copies long, at long, of long, grams binary")
-    found = staged(verified(members, threshold), "verified")
+
+    def sets(chosen: DataFrame, names: list[str], schema: str) -> DataFrame:
+        texts = slim.join(chosen.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("rep")) & (F.col("h") == F.col("rep_h"))).select(*names, "digest", "text")
+        return texts.mapInArrow(_gram_task(names, width), schema + ", grams binary")
+
+    order = ["unit", "band", "i", "j", "mine", "node", "copies", "bands", "grams"]
+    pairs = placed(sets(placed_whole, ["unit", "band", "blocks", "node", "copies"], "unit long, band int, blocks int, node long, copies long")).withColumn("bands", F.lit(None).cast("array<long>")).select(*order)
+    if by_bucket is not None:
+        wanted = staged(needed(by_bucket[1], parts, threshold), "needed")
+        chosen = wanted.select(F.col("node").alias("_node")).distinct().join(member, F.col("_node") == F.col("node")).drop("_node")
+        own = sets(chosen, ["node", "copies"], "node long, copies long").join(reps.select(F.col("node").alias("_node"), "bands"), F.col("node") == F.col("_node")).drop("_node")
+        pairs = pairs.unionByName(wanted.join(staged(own, "grams"), "node").select(*order))
+    return staged(verified(pairs, parts, threshold), "verified")
+
+
+def classed(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float = RECALL, width: int = SHINGLE) -> DataFrame:
+    """doc_id, h, digest, root, copy_class, class_id, n_links of every row; root (null: no links) names its class."""
+    signed = staged(signatures(docs, threshold, recall, width), "signatures")
+    # A digest's node is its number; the row that gives its text is that of the smallest doc_id (null last) and text hash.
+    pick = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "h")).alias("pick")
+    grouped = signed.where("digest is not null").groupBy("digest").agg(pick, F.count(F.lit(1)).alias("copies"), *[F.first(c).alias(c) for c in ("bands", "sketch", "size")])
+    reps = staged(
+        grouped.select(F.monotonically_increasing_id().alias("node"), "digest", F.col("pick.doc_id").alias("rep"), F.col("pick.h").alias("rep_h"), "copies", "bands", "sketch", "size"), "reps")
+    found = links(docs, reps, threshold, width)
     root = staged(components(found.where("b is not null").select("a", "b")).withColumnRenamed("node", "_node"), "roots")
-    links = found.where("b is null").groupBy("a").agg(F.sum("links").alias("others"))
+    others = found.where("b is null").groupBy("a").agg(F.sum("links").alias("others"))
     linked = staged(
-        reps.select("digest", "node", "rep", "copies").join(links, F.col("node") == F.col("a"), "left").join(root, F.col("node") == F.col("_node"), "left")
+        reps.select("digest", "node", "rep", "copies").join(others, F.col("node") == F.col("a"), "left").join(root, F.col("node") == F.col("_node"), "left")
         .where("copies > 1 or others is not null")
         .select("digest", "rep", "copies", F.coalesce("others", F.lit(0)).alias("others"), F.coalesce("root", "node").alias("root")), "linked")
-    labels = linked.groupBy("root").agg(F.min("rep").alias("label")).withColumnRenamed("root", "_root")
-    info = linked.join(labels, F.col("root") == F.col("_root")).select(
+    labels = linked.groupBy("root").agg(F.min("rep").alias("label"))
+    info = salted_join(linked, labels, "root", "inner").select(
         F.col("digest").alias("_digest"), "rep", "copies", "others", "root", "label", F.explode(F.sequence(F.lit(0), F.lit(COPY_SALTS - 1))).alias("_t"))
-    j = signed.drop("bands").join(info, (F.col("digest") == F.col("_digest")) & (F.col("salt") == F.col("_t")), "left")
+    j = signed.select("doc_id", "h", "digest", "salt").join(info, (F.col("digest") == F.col("_digest")) & (F.col("salt") == F.col("_t")), "left")
     return j.select(
         "doc_id", "h", "digest", "root", F.coalesce("rep", "doc_id").alias("copy_class"), F.coalesce("label", "doc_id").alias("class_id"),
         F.coalesce(F.col("copies") - 1 + F.col("others"), F.lit(0)).cast("long").alias("n_links"))
