@@ -380,20 +380,25 @@ def links(docs: DataFrame, reps: DataFrame, threshold: Fraction = THRESHOLD, wid
     whole = info.select("root", _blocks("m", "g").alias("blocks"))
     if by_bucket is not None:
         whole = whole.join(by_bucket[0], "root", "left_anti")
-    placed_whole = salted_join(member, whole, "root", "inner").select(F.col("root").alias("unit"), F.lit(-1).alias("band"), "blocks", "node", "digest", "rep", "rep_h", "copies")
+        wanted = staged(needed(by_bucket[1], parts, threshold), "needed")
+    # The chosen nodes with their cluster's blocks, none for nodes that go by buckets; texts are dealt once for all.
+    names = ["root", "blocks", "node", "copies", "digest"]
+    chosen = salted_join(member, whole, "root", "inner").select(*names, "rep", "rep_h")
+    if by_bucket is not None:
+        some = wanted.select(F.col("node").alias("_node")).distinct().join(member, F.col("_node") == F.col("node"))
+        chosen = chosen.unionByName(some.select("root", F.lit(None).cast("int").alias("blocks"), "node", "copies", "digest", "rep", "rep_h"))
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text").where("text is not null")
-
-    def sets(chosen: DataFrame, names: list[str], schema: str) -> DataFrame:
-        texts = slim.join(chosen.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("rep")) & (F.col("h") == F.col("rep_h"))).select(*names, "digest", "text")
-        return texts.mapInArrow(_gram_task(names, width), schema + ", grams binary")
-
-    order = ["unit", "band", "i", "j", "mine", "node", "copies", "bands", "grams"]
-    pairs = placed(sets(placed_whole, ["unit", "band", "blocks", "node", "copies"], "unit long, band int, blocks int, node long, copies long")).withColumn("bands", F.lit(None).cast("array<long>")).select(*order)
+    texts = slim.join(chosen.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("rep")) & (F.col("h") == F.col("rep_h"))).select(*names, "text")
+    sets = texts.mapInArrow(_gram_task(names[:-1], width), "root long, blocks int, node long, copies long, grams binary")
     if by_bucket is not None:
-        wanted = staged(needed(by_bucket[1], parts, threshold), "needed")
-        chosen = wanted.select(F.col("node").alias("_node")).distinct().join(member, F.col("_node") == F.col("node")).drop("_node")
-        own = sets(chosen, ["node", "copies"], "node long, copies long").join(reps.select(F.col("node").alias("_node"), "bands"), F.col("node") == F.col("_node")).drop("_node")
-        pairs = pairs.unionByName(wanted.join(staged(own, "grams"), "node").select(*order))
+        sets = staged(sets, "sets")
+    none = F.lit(None).cast("array<long>").alias("bands")
+    pairs = placed(sets.where("blocks is not null").select(F.col("root").alias("unit"), F.lit(-1).alias("band"), "blocks", "node", "copies", none, "grams"))
+    if by_bucket is not None:
+        own = sets.where("blocks is null").select(F.col("node").alias("_node"), "copies", "grams")
+        bands = by_bucket[1].select(F.col("node").alias("_key"), "bands").dropDuplicates(["_key"])
+        signed = wanted.join(bands, F.col("node") == F.col("_key")).drop("_key")
+        pairs = pairs.unionByName(signed.join(own, F.col("node") == F.col("_node")).select(*pairs.columns))
     return staged(verified(pairs, parts, threshold), "verified")
 
 
