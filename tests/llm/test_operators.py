@@ -142,6 +142,25 @@ def test_language_vectors_by_hand():
     assert far.shape == (4, language.DIMENSIONS) and far[2].sum() == 0
 
 
+def test_every_language_has_a_sample():
+    """Draw limits keep their grain at any number of rows, and never ask for fewer than wanted."""
+    for n in (1, 600, 10**6, 10**9, 10**12):
+        limit = language.draw_limit(600, n)
+        chance = (limit + (1 << 63)) / (1 << 64)
+        assert chance >= 1 - 1e-9 if n <= 1200 else abs(chance * n / 1200 - 1) < 1e-3
+
+
+def test_short_clean_texts_stay_and_foreign_ones_go(spark, sf):
+    real = spark.read.parquet(f"{sf}/documents.parquet")
+    model = language.fit(language.learnable(real))
+    clean = [r.text for r in real.where("lang is not null and length(text) > 200").select("text").collect()]
+    short = [" ".join(t.split()[k:k + n]) for t in clean[:60] for k, n in ((0, 1), (3, 2), (5, 4), (9, 12))]
+    assert not any(model.predict([s for s in short if any(c.isalpha() for c in s)])[2])
+    assert list(model.bounds) == sorted(model.bounds)
+    foreign = ["Съешь же ещё этих мягких французских булок да выпей чаю " * 8, "日本語の文章はここにあります。これは長い文章です。" * 10, "zxqj vkwq jjxz qqqw xzvk wwqj kkqx zzvj " * 20]
+    assert all(model.predict(foreign)[2])
+
+
 def test_bpe(docs, none):
     import tiktoken
 
@@ -172,28 +191,78 @@ def test_bpe_forms_agree_with_the_library():
     assert c.decode([b"", *c.encode([long, "z"])]) == [b"", long.encode(), b"z"]
 
 
+def naive_spans(text):
+    return {text[i:i + 12] for i in range(max(1, len(text) - 11))} if text else set()
+
+
+def naive_likeness(a, b):
+    x, y = naive_spans(a), naive_spans(b)
+    return 1.0 if a == b else 2 * len(x & y) / (len(x) + len(y)) if x and y else 0.0
+
+
+def agree(a, b):
+    return next((i for i, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b)))
+
+
 def test_fingerprints(docs, none):
-    texts = by_id((x[0], x[1]) for x in ROWS)
     got = fingerprints.query(docs).collect()
-    assert len(got) == len(texts) and fingerprints.query(none).count() == 0
+    assert len(got) == len(ROWS) and fingerprints.query(none).count() == 0
+    # Each row's text and the next one's, by brute force; rows of one id may stand either way.
+    texts = by_id((x[0], x[1]) for x in ROWS)
+    seen = {}
     for r in got:
-        k = [k for k, (i, _) in enumerate(texts) if i == r.doc_id]
-        if len(k) > 1 or r.doc_id in (7, None):
-            continue  # neighbours of repeated ids depend on the order of texts
-        a, b = texts[k[0]][1] or "", texts[(k[0] + 1) % len(texts)][1] or ""
-        n = len(a)
-        edited = a[:n - n // 2] + b[:n // 2]
-        assert (r.n_chars, r.edited_sha256) == (n, hashlib.sha256(edited.encode()).hexdigest())
-        assert (r.fingerprint, r.edited_fingerprint) == (fingerprints.fingerprint(a), fingerprints.fingerprint(edited))
-        assert abs(r.near_edited - fingerprints.likeness(r.fingerprint, r.edited_fingerprint)) < 1e-9
+        own = [t or "" for i, t in texts if i == r.doc_id]
+        later = sorted({-1 if i is None else i for i, _ in texts if (-1 if i is None else i) > (-1 if r.doc_id is None else r.doc_id)})
+        after = later[0] if later else -1
+        nexts = [t or "" for i, t in texts if (-1 if i is None else i) == after] + (own if len(own) > 1 else [])
+        fits = []
+        for a in own:
+            for b in nexts:
+                n = len(a)
+                edited = a[:n - n // 2] + b[:n // 2]
+                want = (n, hashlib.sha256(edited.encode()).hexdigest(), fingerprints.fingerprint(a), fingerprints.fingerprint(edited), agree(a, edited), agree(a, b))
+                if want == (r.n_chars, r.edited_sha256, r.fingerprint, r.edited_fingerprint, r.prefix_edited, r.prefix_next):
+                    fits.append(abs(r.near_edited - naive_likeness(a, edited)) < 1e-9 and abs(r.near_next - naive_likeness(a, b)) < 1e-9)
+        assert any(fits), r
+        seen.setdefault(r.doc_id, []).append(r.fingerprint)
+    assert len({x for i in (0, 2) for x in seen[i]}) == 1
+
+
+def test_fingerprints_of_one_row_and_of_many_without_id(spark):
+    one = fingerprints.query(spark.createDataFrame([(7, "abc" * 30)], "doc_id long, text string")).collect()
+    assert len(one) == 1 and one[0].near_next == 1.0 and one[0].prefix_next == 90
+    rows = [(None, f"text number {i} " * (1 + i % 5)) for i in range(300)] + [(5, "with an id")]
+    got = fingerprints.query(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).collect()
+    assert sorted(r.fingerprint for r in got) == sorted(fingerprints.fingerprint(t) for _, t in rows)
 
 
 def test_prefix_hashes():
     a, b = "abcdefgh" * 50, "xx" + "abcdefgh" * 30 + "Z"
-    p, q = ([fingerprints.Prefix(t, k) for k in (0, 1)] for t in (a, b))
+    p, q = (fingerprints.prefixes(fingerprints.points(t)) for t in (a, b))
     assert fingerprints.extension(p, 0, q, 2) == 240 and fingerprints.extension(p, 1, q, 2) == 0
     assert fingerprints.equal(p, 8, q, 2, 100) and not fingerprints.equal(p, 9, q, 2, 100)
     assert fingerprints.likeness(fingerprints.fingerprint(""), fingerprints.fingerprint("a")) == 0
+    for _ in range(300):
+        a, b = ("".join(RND.choice("ab") for _ in range(RND.randint(0, 40))) for _ in range(2))
+        i, j = RND.randint(0, len(a)), RND.randint(0, len(b))
+        assert fingerprints.common_extension(fingerprints.points(a), i, fingerprints.points(b), j) == agree(a[i:], b[j:])
+
+
+def test_long_texts_agree_over_blocks(monkeypatch):
+    monkeypatch.setattr(fingerprints, "BLOCK", 64)
+    a = "".join(RND.choice("abc") for _ in range(1000))
+    b = a[:500] + "z" + a[501:]
+    x, y = fingerprints._Doc(1, a), fingerprints._Doc(2, b)
+    assert x.extension(0, y) == 500 and fingerprints._row(x, y)[6] == naive_likeness(a, b)
+    assert x.print == fingerprints.fingerprint(a) and len(x.set) == len(naive_spans(a))
+
+
+def test_likeness_of_written_fingerprints_estimates_the_whole():
+    for share in (0.2, 0.5, 0.8):
+        cut = int(6000 * share)
+        base = "".join(RND.choice("abcdefgh") for _ in range(6000))
+        other = base[:cut] + "".join(RND.choice("abcdefgh") for _ in range(6000 - cut))
+        assert abs(fingerprints.likeness(fingerprints.fingerprint(base), fingerprints.fingerprint(other)) - naive_likeness(base, other)) < 0.25
 
 
 def test_mixing(docs, none):
@@ -209,7 +278,7 @@ def test_mixing(docs, none):
 def test_targets_and_fit():
     t = mixing.targets([100, 100, 10], [5, 2, 1])
     assert sum(t) == Fraction(315) and t[2] <= 20 and t[0] <= 200
-    for seed in range(40):
+    for seed in range(400):
         r = np.random.default_rng(seed)
         lengths = np.unique(r.integers(1, 30, 6))
         counts = r.integers(1, 5, len(lengths))
@@ -219,8 +288,25 @@ def test_targets_and_fit():
         sums = {0}
         for n, c in zip(lengths, counts, strict=True):
             sums = {s + int(n) * k for s in sums for k in range(c + 1)}
-        best = max(s for s in sums if s <= budget)
-        assert best - (take * lengths).sum() <= lengths.max()
+        assert (take * lengths).sum() == max(s for s in sums if s <= budget)
+
+
+def test_fit_of_large_budgets_is_exact():
+    r = np.random.default_rng(1)
+    lengths = np.unique(r.integers(1, 30_000, 500))
+    counts = r.integers(1, 200, len(lengths))
+    for part in (0.1, 0.37, 0.9):
+        budget = int((lengths * counts).sum() * part)
+        take = mixing.fit(lengths, counts, budget)
+        assert (take <= counts).all() and (take * lengths).sum() == budget
+
+
+def test_minimisers_of_texts_too_long_to_pack(monkeypatch):
+    text = [prose(300), prose(60)]
+    b = substrings.Block(text)
+    monkeypatch.setattr(substrings, "PACKED", 100)
+    c = substrings.Block(text)
+    assert all((getattr(b, k) == getattr(c, k)).all() for k in ("doc", "at", "count", "key"))
 
 
 def brute_cuts(texts):
@@ -397,7 +483,7 @@ def test_banding_reaches_the_recall():
         assert 1 - (1 - float(p) ** r) ** b >= jaccard.RECALL
 
 
-def test_topk(spark):
+def test_topk(spark, monkeypatch):
     r = np.random.default_rng(3)
     vecs = [(i, [float(x) for x in r.normal(size=6)]) for i in range(90)] + [(200, None), (220, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (240, [float("nan")] * 6), (260, [1.0, 2.0]), (280, [3.0, 4.0]), (300, []), (120, [0.0] * 6), (121, [0.0] * 6)]
     df = spark.createDataFrame([(i, v, "x") for i, v in vecs], "vec_id long, embedding array<double>, score string")
@@ -406,8 +492,9 @@ def test_topk(spark):
     for q in (i for i in good if i % 20 == 0):
         best = sorted((-sum(a * b for a, b in zip(good[q], good[c], strict=True)), c) for c in good if c != q and len(good[c]) == len(good[q]))[:20]
         want += [(q, k + 1, c, -s) for k, (s, c) in enumerate(best)]
-    for block in (topk.QUERY_BYTES, 100):
-        assert sorted(map(tuple, topk.search(df, df.where("vec_id % 20 = 0"), 20, block).collect())) == sorted(want)
+    for group, tile in ((topk.QUERY_BYTES, 512), (100, 2)):
+        monkeypatch.setattr(topk, "QUERY_TILE", tile)
+        assert sorted(map(tuple, topk.search(df, df.where("vec_id % 20 = 0"), 20, group).collect())) == sorted(want)
     assert topk.query(df.where("false")).count() == 0
 
 

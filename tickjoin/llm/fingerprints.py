@@ -5,23 +5,26 @@ modulo a prime; the hash of the span [i, i + w) is (P[i + w] - P[i]) * B^-i, the
 the span stands. So any two spans are compared in constant time, and the longest common
 extension of two positions is found by binary search.
 
-A fingerprint is written `length.whole.sketch`: the number of code points, the hash of the
-whole text under two primes, and the SKETCH smallest mixed hashes of its spans of SPAN code
-points (all of them if there are fewer; one span for a shorter text, none for the empty one).
-The likeness of two fingerprints is 1 if they are equal, else 2J / (1 + J), J being the
-share of common spans that the sketches estimate: the fraction of spans that two texts of
-like size have in common.
+A fingerprint is the hashes of a text's spans of SPAN code points (one span for a shorter text,
+none for the empty one) with the hash of the whole text. It is written `length.whole.sketch`:
+the number of code points, the hash of the whole text under two primes, and the SKETCH
+smallest mixed span hashes. The likeness of two fingerprints is 1 if they are equal, else
+2 |A and B| / (|A| + |B|) over their different spans. `neighbours` has both texts at hand and
+counts all spans; `likeness` estimates the same from two written fingerprints (standard error
+about 0.05 near a half). `neighbours` also gives how far the texts agree from their beginnings:
+the longest common extension of the edited text is sought from its seam on.
 
 Cases: null is the empty text; the empty text has likeness 1 to the empty text and 0 to
 others; equal texts have equal fingerprints; a text of any length is worked on in blocks of
-BLOCK code points; with one document the next document is itself; rows repeated with one
-doc_id follow each other in the order of their texts; null doc_ids come first; an empty table
-gives no rows; further columns are ignored.
+BLOCK code points; with one document the next document is itself; rows with one doc_id, or
+none, follow each other in the order of a hash of their texts, in as many tasks as they need;
+null doc_ids come first; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
+from bisect import bisect_right
 
 import numpy as np
 import pyarrow as pa
@@ -61,10 +64,10 @@ def powers(which: int, n: int, inverse: bool = False) -> np.ndarray:
 
 
 class Prefix:
-    """Prefix array of one text: equality of spans and longest common extensions."""
+    """Prefix array of code points: equality of spans and longest common extensions."""
 
-    def __init__(self, text: str | None, which: int = 0):
-        c, p = points(text), np.uint64(PRIMES[which])
+    def __init__(self, c: np.ndarray, which: int = 0):
+        p = np.uint64(PRIMES[which])
         self.which, self.n, self.p = which, len(c), p
         terms = (c.astype(np.uint64) + np.uint64(1)) * powers(which, len(c)) % p
         self.sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(terms) % p])
@@ -72,7 +75,11 @@ class Prefix:
     def span(self, at: int, width: int) -> int:
         p = int(self.p)
         raw = (int(self.sums[at + width]) - int(self.sums[at])) % p
-        return raw * pow(BASES[self.which], -at, p) % p
+        return raw * int(powers(self.which, at + 1, True)[at]) % p
+
+
+def prefixes(c: np.ndarray) -> list[Prefix]:
+    return [Prefix(c, k) for k in range(len(PRIMES))]
 
 
 def equal(a: list[Prefix], i: int, b: list[Prefix], j: int, width: int) -> bool:
@@ -81,14 +88,28 @@ def equal(a: list[Prefix], i: int, b: list[Prefix], j: int, width: int) -> bool:
 
 
 def extension(a: list[Prefix], i: int, b: list[Prefix], j: int) -> int:
-    """Length of the longest common extension of position i of a and position j of b."""
-    low, high = 0, min(a[0].n - i, b[0].n - j)
-    while low < high:
-        mid = (low + high + 1) // 2
-        low, high = (mid, high) if equal(a, i, b, j, mid) else (low, mid - 1)
+    """Length of the longest common extension of position i of a and position j of b: by doubling, then halving."""
+    most, low, step = min(a[0].n - i, b[0].n - j), 0, 1
+    while low + step <= most and equal(a, i + low, b, j + low, step):
+        low, step = low + step, 2 * step
+    while step:
+        if low + step <= most and equal(a, i + low, b, j + low, step):
+            low += step
+        step //= 2
     return low
 
 
+def common_extension(x: np.ndarray, i: int, y: np.ndarray, j: int) -> int:
+    """The same for code points of any length, block by block."""
+    at = 0
+    while True:
+        p, q = x[i + at:i + at + BLOCK], y[j + at:j + at + BLOCK]
+        got = extension(prefixes(p), 0, prefixes(q), 0)
+        at += got
+        if got < BLOCK:
+            return at
+
+
 def spans(c: np.ndarray) -> np.ndarray:
     """Mixed hashes of the spans of SPAN code points, in order (one of the whole text if it is shorter)."""
     if not len(c):
@@ -116,13 +137,14 @@ def whole(c: np.ndarray) -> tuple[int, int]:
 
 def smallest(h: np.ndarray) -> np.ndarray:
     """The SKETCH smallest different values, ascending."""
-    if len(h) > 4 * SKETCH:
-        few = np.unique(np.partition(h, 3 * SKETCH)[: 3 * SKETCH])
-        if len(few) > SKETCH:
-            return few[:SKETCH]
     return np.unique(h)[:SKETCH]
 
 
+def shared(a: np.ndarray, b: np.ndarray) -> float:
+    """Likeness of two sets of span hashes, each ascending and different."""
+    return 2 * np.intersect1d(a, b, assume_unique=True).size / (len(a) + len(b)) if len(a) and len(b) else 0.0
+
+
 def written(n: int, hashes: tuple[int, int], sketch: np.ndarray) -> str:
     return f"{n}.{hashes[0]:08x}{hashes[1]:08x}.{sketch.astype('>u8').tobytes().hex()}"
 
@@ -159,8 +181,15 @@ class _Doc:
         self.doc_id, self.text = doc_id, text or ""
         self.c = points(self.text)
         self.spans = spans(self.c)
-        self.sketch = smallest(self.spans)
-        self.print = written(len(self.c), whole(self.c), self.sketch)
+        self.set = np.unique(self.spans)
+        self.print = written(len(self.c), whole(self.c), self.set[:SKETCH])
+        self.prefixes = prefixes(self.c) if len(self.c) <= BLOCK else None
+
+    def extension(self, i: int, other: _Doc) -> int:
+        """How far the text from position i agrees with the beginning of the other."""
+        if self.prefixes and other.prefixes:
+            return extension(self.prefixes, i, other.prefixes, 0)
+        return common_extension(self.c, i, other.c, 0)
 
 
 def _row(a: _Doc, b: _Doc) -> tuple:
@@ -175,13 +204,14 @@ def _row(a: _Doc, b: _Doc) -> tuple:
         h = np.concatenate([a.spans[:cut - SPAN + 1], seam, b.spans[:took - SPAN + 1]])
     else:
         h = spans(c)
-    sketch = smallest(h)
-    mark = written(len(c), whole(c), sketch)
+    h = np.unique(h)
+    mark = written(len(c), whole(c), h[:SKETCH])
     return (a.doc_id, n, hashlib.sha256(edited.encode("utf-8", "surrogatepass")).hexdigest(), a.print, mark,
-            1.0 if mark == a.print else _overlap(a.sketch, sketch), 1.0 if a.print == b.print else _overlap(a.sketch, b.sketch))
+            1.0 if mark == a.print else shared(a.set, h), 1.0 if a.print == b.print else shared(a.set, b.set),
+            cut + min(a.extension(cut, b), len(c) - cut), a.extension(0, b))
 
 
-FIELDS = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
+FIELDS = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, prefix_edited long, prefix_next long"
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
@@ -191,35 +221,36 @@ def _batch(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def with_next(docs: DataFrame) -> DataFrame:
-    """Documents in stretches of ascending doc_id; a stretch also gets the first document of the one after it.
+    """Documents in stretches of ascending (doc_id, h), h a hash of the text; a stretch also gets the first document of the one after it.
 
-    Columns: stretch, ahead (1 for that further document), doc_id, text. Stretches start at
-    ids that occur in the table, so their first documents are known without a look at them.
+    Columns: stretch, ahead (1 for that further document), doc_id, h, text. Stretches start at
+    pairs of a sample that occur in the table, so their first documents are known without a
+    look at them.
     """
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    count = 4 * parts_for(d, 16 << 20)
-    low, high, nulls, marks = d.agg(
-        F.min("doc_id"), F.max("doc_id"), F.count_if(F.col("doc_id").isNull()),
-        F.percentile_approx("doc_id", [i / count for i in range(1, count)], max(10_000, 20 * count)),
-    ).first()
-    starts = np.array(sorted({low, *(marks or [])}) if low is not None else [], np.int64)
-    first_stretch = 1 if nulls and len(starts) else 0  # null ids have a stretch of their own, before the others
-    total = max(1, len(starts) + first_stretch)
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("h"), "text")
+    parts = parts_for(d, 16 << 20)
+    rows, least = d.agg(F.count(F.lit(1)), F.min(F.struct(F.col("doc_id").isNotNull().alias("some"), F.coalesce("doc_id", F.lit(0)).alias("doc_id"), "h"))).first()
+    # About ten pairs a partition; the first document of all is a start in any case.
+    rate = min(1 << 62, int(2.0**63 * min(1.0, 20 * parts / max(rows, 1))))
+    drawn = F.xxhash64(F.lit("stretch"), "doc_id", "h")
+    few = d.where((drawn >= 0) & (drawn < rate) | F.lit(rate >= 1 << 62)).select("doc_id", "h").distinct()
+    pairs = sorted(((r.doc_id is not None, r.doc_id or 0, r.h) for r in few.collect()))
+    starts = sorted({*([tuple(least)] if rows else []), *pairs[::max(1, len(pairs) // (4 * parts))]})
+    total = max(1, len(starts))
 
     def where(batches):
         for b in batches:
-            ids = b["doc_id"].to_pylist()
             out = []
-            for i in ids:
-                s = 0 if i is None else int(np.searchsorted(starts, i, "right")) - 1 + first_stretch
-                begins = (i is None) or (i == starts[s - first_stretch])
-                out.append([s, (s - 1) % total] if begins else [s])
+            for i, h in zip(b["doc_id"].to_pylist(), b["h"].to_pylist(), strict=True):
+                key = (i is not None, i or 0, h)
+                s = bisect_right(starts, key) - 1
+                out.append([s, (s - 1) % total] if key == starts[s] else [s])
             flat = [(x, int(k > 0)) for o in out for k, x in enumerate(o)]
             take = pa.array([k for k, o in enumerate(out) for _ in o], pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in flat], pa.int64()), pa.array([f[1] for f in flat], pa.int32()), b["doc_id"].take(take), b["text"].take(take)], names=["stretch", "ahead", "doc_id", "text"])
+            yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in flat], pa.int64()), pa.array([f[1] for f in flat], pa.int32()), *(b[c].take(take) for c in ("doc_id", "h", "text"))], names=["stretch", "ahead", "doc_id", "h", "text"])
 
-    spread = d.mapInArrow(where, "stretch long, ahead int, doc_id long, text string")
-    return spread.repartition(max(1, count // 4), "stretch").sortWithinPartitions("stretch", "ahead", "doc_id", "text")
+    spread = d.mapInArrow(where, "stretch long, ahead int, doc_id long, h long, text string")
+    return spread.repartition(parts, "stretch").sortWithinPartitions("stretch", "ahead", "doc_id", "h")
 
 
 def neighbours(docs: DataFrame) -> DataFrame:

@@ -4,11 +4,14 @@ A text's vector holds log(1 + count) * idf of its byte 2-grams and 3-grams (lowe
 outside letters as spaces), hashed to DIMENSIONS, at length one. Each language is described by
 several centroids (spherical k-means over a bounded sample of labelled texts). A text gets the
 language of the centroid of greatest cosine, `score` being that cosine between 0 and 1; it is
-rejected where that cosine is below a bound that the sample's own cosines set.
+rejected where that cosine is below a bound for texts of so many n-grams. The bounds are set by
+the sample's own cosines, of whole texts and of texts thinned to 1, 2, 4, ... n-grams, since a
+few words cannot come near a centroid.
 
 Fitting uses text and non-null lang of learnable rows only: document frequencies over all of
-them, centroids from at most SAMPLE of them a language by seeded draw (SAMPLE_ALL in all).
-Languages are taken to be few (their counts are gathered).
+them, centroids from the SAMPLE rows of least seeded draw of each language (SAMPLE_ALL in all,
+20 at least of each; rows of equal id and text count once). A language of any size has its
+sample. Languages are taken to be few (their counts are gathered).
 
 Cases: null texts and texts without a letter are `und` with score 0 and rejected; any text
 with a letter gets a learned language, short or long, rejected or not; equal cosines go to
@@ -26,6 +29,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window as W
 
 from .common import enter, small_batches
 
@@ -34,6 +38,8 @@ DIMENSIONS = 1 << BITS
 SAMPLE, SAMPLE_ALL, CLUSTERS, ROUNDS = 600, 6000, 4, 12
 #: A text is rejected below this part of the sample's FLOOR quantile of cosines.
 REJECT_PART, FLOOR = 0.5, 0.001
+#: Sizes of thinned texts: 1 to 2^(THINNED - 1) n-grams.
+THINNED = 11
 #: Bytes of text that are counted at once.
 AT_ONCE = 1 << 19
 UND = "und"
@@ -81,20 +87,22 @@ class Model:
     owner: np.ndarray  # language number of each centroid
     centroids: np.ndarray
     idf: np.ndarray
-    bound: float
+    bounds: np.ndarray  # least cosine of a text of at least 2^k n-grams
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray]:
         """Language, score and rejection of each text."""
-        langs, scores = [UND] * len(texts), np.zeros(len(texts))
+        langs, scores, bound = [UND] * len(texts), np.zeros(len(texts)), np.zeros(len(texts))
         if self.languages:
             for a, z in pieces(texts):
-                cos = weighted(counts(texts[a:z]), self.idf) @ self.centroids.T
+                c = counts(texts[a:z])
+                cos = weighted(c, self.idf) @ self.centroids.T
+                bound[a:z] = self.bounds[np.minimum(np.log2(np.maximum(c.sum(1), 1)).astype(int), len(self.bounds) - 1)]
                 best = cos.argmax(1)
                 for i, k in enumerate(best):
                     if texts[a + i] and _LETTER.search(texts[a + i]):
                         langs[a + i], scores[a + i] = self.languages[self.owner[k]], min(1.0, max(0.0, float(cos[i, k])))
         und = np.array([x == UND for x in langs], bool)
-        return langs, scores, und | (scores < self.bound)
+        return langs, scores, und | (scores < bound)
 
 
 def cluster(x: np.ndarray, k: int = CLUSTERS, rounds: int = ROUNDS) -> np.ndarray:
@@ -112,14 +120,38 @@ def cluster(x: np.ndarray, k: int = CLUSTERS, rounds: int = ROUNDS) -> np.ndarra
     return c.astype(np.float32)
 
 
+def least_cosines(samples: list[np.ndarray], idf: np.ndarray, centroids: list[np.ndarray]) -> np.ndarray:
+    """For k = 0, 1, ...: REJECT_PART of the FLOOR quantile of the cosines of sampled texts thinned to about 2^k n-grams; whole texts last."""
+    rng = np.random.default_rng(0)
+    out = []
+    for size in [1 << k for k in range(THINNED)] + [None]:
+        cos = []
+        for c, own in zip(samples, centroids, strict=True):
+            if size is not None:
+                at = np.nonzero(c)
+                thin = np.zeros_like(c)
+                thin[at] = rng.binomial(c[at].astype(np.int64), np.minimum(1.0, size / np.maximum(c.sum(1), 1))[at[0]])
+                c = thin[thin.any(1)]
+            cos.append((weighted(c, idf) @ own.T).max(1, initial=0))
+        out.append(float(np.quantile(np.concatenate(cos), FLOOR)) if sum(map(len, cos)) else 0.0)
+    # A shorter text is never asked for more than a longer one.
+    return REJECT_PART * np.minimum.accumulate(np.array(out)[::-1])[::-1]
+
+
+def draw_limit(most: int, rows: int) -> int:
+    """A signed 64-bit draw is at most this with a chance of 2 most / rows: about twice the rows asked for, so hardly ever fewer."""
+    return min((1 << 63) - 1, (1 << 64) * 2 * most // max(rows, 1) - (1 << 63))
+
+
 def fit(learnable: DataFrame) -> Model:
     """A model of the rows' text and lang; rows without either are left out."""
     spark = learnable.sparkSession
     small_batches(spark)
     rows = learnable.where("text is not null and lang is not null").select("doc_id", "text", F.col("lang").cast("string").alias("lang"))
-    n_of = {r.lang: r.n for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    drawn = rows.withColumn("draw", F.xxhash64(F.lit("fit"), "doc_id", "text"))
+    n_of = {r.lang: r.n for r in drawn.groupBy("lang").agg(F.approx_count_distinct("draw", 0.02).alias("n")).collect()}
     if not n_of:
-        return Model([], np.zeros(0, int), np.zeros((0, DIMENSIONS), np.float32), np.zeros(DIMENSIONS, np.float32), 0.0)
+        return Model([], np.zeros(0, int), np.zeros((0, DIMENSIONS), np.float32), np.zeros(DIMENSIONS, np.float32), np.zeros(1))
 
     def frequencies(batches):
         enter("language")
@@ -137,8 +169,9 @@ def fit(learnable: DataFrame) -> Model:
     idf = (np.log((1 + seen[-1]) / (1 + df)) + 1).astype(np.float32)
 
     most = min(SAMPLE, max(20, SAMPLE_ALL // len(n_of)))
-    rate = spark.createDataFrame([(k, int(min(1.0, most / n) * (1 << 20))) for k, n in n_of.items()], "_lang string, _rate long")
-    picked = rows.join(F.broadcast(rate), F.col("lang") == F.col("_lang")).where(F.pmod(F.xxhash64(F.lit("fit"), "doc_id"), F.lit(1 << 20)) < F.col("_rate")).select("doc_id", "lang", "text")
+    limit = spark.createDataFrame([(k, draw_limit(most, n)) for k, n in n_of.items()], "_lang string, _limit long")
+    low = drawn.join(F.broadcast(limit), F.col("lang") == F.col("_lang")).where(F.col("draw") <= F.col("_limit")).dropDuplicates(["lang", "draw"])
+    picked = low.withColumn("_k", F.row_number().over(W.partitionBy("lang").orderBy("draw"))).where(F.col("_k") <= most).select("doc_id", "lang", "text")
 
     def sparse(batches):
         for b in batches:
@@ -152,19 +185,17 @@ def fit(learnable: DataFrame) -> Model:
 
     id_type = rows.schema["doc_id"].dataType.simpleString()
     sample = sorted(picked.mapInArrow(sparse, f"doc_id {id_type}, lang string, at binary, n binary").collect(), key=lambda r: (r.lang, str(r.doc_id), r["at"]))
-    languages, owner, centroids, cosines = sorted({r.lang for r in sample}), [], [], []
+    languages, owner, centroids, samples = sorted({r.lang for r in sample}), [], [], []
     for k, lang in enumerate(languages):
         own = [r for r in sample if r.lang == lang]
         c = np.zeros((len(own), DIMENSIONS), np.float32)
         for i, r in enumerate(own):
             c[i, np.frombuffer(r["at"], "<u2")] = np.frombuffer(r.n, "<u4")
-        x = weighted(c, idf)
-        got = cluster(x)
+        got = cluster(weighted(c, idf))
         owner += [k] * len(got)
         centroids.append(got)
-        cosines.append((x @ got.T).max(1))
-    bound = REJECT_PART * float(np.quantile(np.concatenate(cosines), FLOOR)) if cosines else 0.0
-    return Model(languages, np.array(owner), np.concatenate(centroids), idf, bound)
+        samples.append(c)
+    return Model(languages, np.array(owner), np.concatenate(centroids), idf, least_cosines(samples, idf, centroids))
 
 
 def identify(docs: DataFrame, model: Model) -> DataFrame:

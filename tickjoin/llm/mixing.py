@@ -5,13 +5,13 @@ its own words; what is above is shared out again by weight. A target of at least
 words takes every document once; the rest of the target is a budget that documents are chosen
 for: they are counted by exact length, lengths are first filled in proportion to their counts,
 then largest first while they fit, and bounded-knapsack dynamic programming over the counts
-that are left fits what remains. Of each length the documents with the smallest seeded draws
-are taken.
+that are left fits what remains; where a gap is left, the programme chooses anew with more
+words of its own. Of each length the documents with the smallest seeded draws are taken.
 
 Cases: null or word-less texts have size 0 and are never counted; null sources form one
 source, last; targets of empty sources are 0; rows repeated with one doc_id are separate
-rows, told apart by their text, and equal rows are interchangeable (how many are taken is
-fixed, which of them is not visible); an empty table gives an empty mix; further columns are
+rows, and which of those with one doc_id and size are taken is left open unless a row number
+is given (how many are taken is fixed); an empty table gives an empty mix; further columns are
 ignored. Reruns agree, as draws are seeded hashes of doc_id.
 """
 
@@ -31,7 +31,7 @@ WEIGHTS = (5, 2, 1)
 BUDGET = Fraction(3, 2)
 MOST = 2
 SEED = "mix"
-#: The dynamic programme covers budgets up to this many words; the greedy fill leaves less unless lengths are huge.
+#: Words of a budget that the dynamic programme covers in the end: the whole of smaller budgets, which it meets as nearly as any choice could.
 DP_WORDS = 1 << 18
 
 
@@ -54,22 +54,40 @@ def targets(sizes: list[int], weights: list[int], budget: Fraction = BUDGET, mos
 
 
 def fit(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarray:
-    """How many documents of each length to take so that their words come as near below the budget as they can."""
+    """How many documents of each length to take so that their words come as near below the budget as they can.
+
+    Lengths are taken in proportion to their counts first and what is left is fitted by the
+    dynamic programme. Where that leaves a gap, the programme chooses anew: all documents if
+    the budget is at most DP_WORDS, so that no choice is nearer, else the last DP_WORDS words.
+    """
     order = np.argsort(-lengths, kind="stable")
     size, have = [int(v) for v in lengths[order]], [int(v) for v in counts[order]]
     total = sum(s * c for s, c in zip(size, have, strict=True))
     budget = min(budget, total)
+    out = np.zeros(len(lengths), np.int64)
     if total == 0 or budget <= 0:
-        return np.zeros(len(lengths), np.int64)
-    take = [c * budget // total for c in have]
-    left = budget - sum(s * t for s, t in zip(size, take, strict=True))
-    # Largest first, but the last few documents' worth of words is kept for the exact fit.
-    spare = min(DP_WORDS, 4 * max(size))
-    for i, s in enumerate(size):
-        if s and left > spare:
-            n = min(have[i] - take[i], (left - spare) // s)
-            take[i] += n
-            left -= n * s
+        return out
+    best, gap = None, budget + 1
+    # Words filled in proportion, and words that are left to the programme at least.
+    for kept, free in ((budget, min(DP_WORDS, 4 * max(size))), (max(0, budget - DP_WORDS), DP_WORDS)):
+        take = [c * kept // total for c in have]
+        left = budget - sum(s * t for s, t in zip(size, take, strict=True))
+        for i, s in enumerate(size):
+            if s and left > free:
+                n = min(have[i] - take[i], (left - free) // s)
+                take[i] += n
+                left -= n * s
+        left = _filled(size, have, take, left)
+        if left < gap:
+            best, gap = take, left
+        if gap == 0:
+            break
+    out[order] = best
+    return out
+
+
+def _filled(size: list[int], have: list[int], take: list[int], left: int) -> int:
+    """Bounded-knapsack dynamic programming over the documents not taken yet: `take` grows by the best sum; returns the gap."""
     reach, mask = 1, (1 << (left + 1)) - 1
     first = np.full(left + 1, -1, np.int64)  # the item by which a sum was first reached
     items: list[tuple[int, int]] = []
@@ -85,14 +103,12 @@ def fit(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarray:
             items.append((i, chunk))
             n -= chunk
             chunk *= 2
-    at = reach.bit_length() - 1
+    at = top = reach.bit_length() - 1
     while at > 0:
         i, n = items[first[at]]
         take[i] += n
         at -= n * size[i]
-    out = np.zeros(len(lengths), np.int64)
-    out[order] = take
-    return out
+    return left - top
 
 
 def sizes_of(docs: DataFrame, row: str | None = None) -> DataFrame:

@@ -100,6 +100,28 @@ def words(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return (np.concatenate(out) if out else np.zeros(0, _U)), (np.concatenate(n) if n else np.zeros(0, np.int64))
 
 
+#: Values whose places fit beside them in one integer.
+PACKED = 1 << 24
+
+
+def _leftmost_least(h: np.ndarray, w: int) -> np.ndarray:
+    """Place of the leftmost least of each w neighbouring values; their low 24 bits are 0."""
+    step, at = 1, np.arange(len(h), dtype=np.int64)
+    if len(h) <= PACKED:
+        least = h | at.astype(_U)
+        while step < w:
+            hop = min(step, w - step)
+            least = np.minimum(least[:-hop], least[hop:])
+            step += hop
+        return (least & _LOW24).astype(np.int64)
+    while step < w:  # a longer text: values and places apart
+        hop = min(step, w - step)
+        right = h[hop:] < h[:-hop]
+        h, at = np.where(right, h[hop:], h[:-hop]), np.where(right, at[hop:], at[:-hop])
+        step += hop
+    return at
+
+
 class Block:
     """Super-k-mers of some documents: per super-k-mer its document, first window, windows and minimiser."""
 
@@ -111,16 +133,8 @@ class Block:
         self.first, self.doc, self.at, self.count, self.key = first, empty, empty, empty, np.zeros(0, _U)
         if len(self.words) < WINDOW:
             return
-        if len(self.words) > int(_LOW24):
-            raise ValueError("a block holds too many words")
         g = spans(self.words, SEED)
-        least = (g & ~_LOW24) | np.arange(len(g), dtype=_U)  # leftmost of equals
-        step = 1
-        while step < w:
-            hop = min(step, w - step)
-            least = np.minimum(least[:-hop], least[hop:])
-            step += hop
-        place = (least & _LOW24).astype(np.int64)
+        place = _leftmost_least(g & ~_LOW24, w)
         doc = np.repeat(np.arange(len(self.n)), self.n)
         window = np.flatnonzero(doc[:len(place)] == doc[WINDOW - 1:])  # first words of windows
         if not len(window):

@@ -1,9 +1,12 @@
 """Exact top-k search by inner product: tiled matrix products and tree-merged top lists.
 
-Components become floor(64 * x) as integers. Queries are taken in blocks whose packed size is
-bounded (QUERY_BYTES); a block goes to all tasks, each task multiplies its rows, tile by tile,
-with the block, keeps the k best of each tile and merges them into one list per query. Lists
-of tasks are merged in groups of at most FAN until one list per query is left.
+Components become floor(64 * x) as integers. Vectors are packed into tiles, rows of one matrix
+each: QUERY_TILE queries, TILE candidates. Query tiles are dealt into groups of bounded size
+(QUERY_BYTES), candidate tiles into shards, and each group meets each shard in a task: it holds
+the group's tiles, takes the shard's tiles one by one, multiplies, keeps the k best of each
+product and merges them into one list per query. There are as many shards as keep all tasks
+busy; their lists are merged in groups of at most FAN until one list per query is left. No
+query goes through the driver.
 
 Cases: vectors that are null, or hold a null, NaN or infinite component, take no part; vectors
 meet only vectors of their own length (length 0 scores 0); equal scores go to the smaller
@@ -21,13 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small_batches
+from .common import enter, parts_for, small_batches, staged
 
 K = 20
 EVERY = 20
 TILE = 4096
 QUERY_TILE = 512
-#: Most bytes of one block of queries that is sent to all tasks.
+#: Bytes of a group of packed queries, which a task holds.
 QUERY_BYTES = 32 << 20
 FAN = 64
 
@@ -105,56 +108,88 @@ def _unpack(row) -> list:
     return [(s[e - c:e], i[e - c:e]) for e, c in zip(ends, n, strict=True)]
 
 
-def search(vectors: DataFrame, queries: DataFrame, k: int = K, block_bytes: int = QUERY_BYTES) -> DataFrame:
+PACKED = "block long, width int, kind string, ids binary, data binary"
+
+
+def tiles(vectors: DataFrame, rows: int) -> DataFrame:
+    """Matrices of at most `rows` vectors of one length, in the narrowest numbers that hold them."""
+
+    def row(me: int, k: int, width: int, ids: list, parts: list) -> pa.RecordBatch:
+        order = np.argsort(np.concatenate(ids), kind="stable")
+        i, m = np.concatenate(ids)[order], np.concatenate(parts)[order]
+        most = np.abs(m).max(initial=0)
+        kind = "<i2" if most < 1 << 15 else "<i4" if most < 1 << 31 else "<f8"
+        values = ((me << 32) + k, width, kind, i.astype("<i8").tobytes(), m.astype(kind).tobytes())
+        types = (pa.int64(), pa.int32(), pa.string(), pa.binary(), pa.binary())
+        return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, types, strict=True)], names=[f.split()[0] for f in PACKED.split(", ")])
+
+    def pack(batches):
+        from pyspark import TaskContext
+
+        enter("topk")
+        me, k, held = TaskContext.get().partitionId(), 0, {}
+        for b in batches:
+            vid = b["vec_id"].to_numpy()
+            for width, (at, m) in quantised(b["embedding"])[1].items():
+                ids, parts = held.setdefault(width, ([], []))
+                ids.append(vid[at])
+                parts.append(m)
+                while (n := sum(map(len, ids))) >= rows:
+                    i, m = np.concatenate(ids), np.concatenate(parts)
+                    yield row(me, k, width, [i[:rows]], [m[:rows]])
+                    k += 1
+                    ids[:], parts[:] = ([i[rows:]], [m[rows:]]) if n > rows else ([], [])
+        for width, (ids, parts) in held.items():
+            if ids:
+                yield row(me, k, width, ids, parts)
+                k += 1
+
+    some = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").where("vec_id is not null and embedding is not null")
+    return some.mapInArrow(pack, PACKED)
+
+
+def search(vectors: DataFrame, queries: DataFrame, k: int = K, group_bytes: int = QUERY_BYTES) -> DataFrame:
     """query_id, rank, vec_id, score: both frames have vec_id and embedding."""
     spark = vectors.sparkSession
     small_batches(spark)
-    queries = queries.select(F.col("vec_id").cast("long").alias("vec_id"), F.size("embedding").alias("_n"), "embedding").where("vec_id is not null and embedding is not null")
-    width, total = queries.agg(F.max("_n"), F.count(F.lit(1))).first()
-    per_block = max(1, block_bytes // (8 * max(width or 1, 1)))
-    blocks = -(-total // per_block) if total else 0
-    if blocks > 1:
-        queries = queries.withColumn("_b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
-    out = None
-    for b in range(blocks):
-        part = queries.where(F.col("_b") == b) if blocks > 1 else queries
-        done = _block(vectors, part.select("vec_id", "embedding").toArrow(), k, b)
-        out = done if out is None else out.unionByName(done)
-    if out is None:
+    asked = staged(tiles(queries, QUERY_TILE), "queries")
+    size = asked.agg(F.sum(F.length("data") + F.length("ids"))).first()[0]
+    if size is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
-    return out
-
-
-def _block(vectors: DataFrame, block: pa.Table, k: int, number: int) -> DataFrame:
-    spark = vectors.sparkSession
-    ids = block["vec_id"].to_numpy()
-    _, by_length = quantised(block["embedding"])
-    tiles = []  # (tile id, vector length, query ids, matrix)
-    for n, (rows, m) in by_length.items():
-        for at in range(0, len(rows), QUERY_TILE):
-            tiles.append((number * 1_000_000 + len(tiles), n, ids[rows[at:at + QUERY_TILE]], m[at:at + QUERY_TILE]))
-    shared = spark.sparkContext.broadcast(tiles)
-    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").where("vec_id is not null and embedding is not null")
-    tasks = rows.rdd.getNumPartitions()
+    groups = -(-size // group_bytes)
+    shards = max(1, -(-parts_for(vectors) // groups))
+    deal = lambda of: F.pmod(F.xxhash64("block"), F.lit(of)).cast("int")
+    every = lambda of: F.explode(F.sequence(F.lit(0), F.lit(of - 1)))
+    left = asked.withColumn("g", deal(groups)).withColumn("h", every(shards)).withColumn("what", F.lit(0))
+    right = tiles(vectors, TILE).withColumn("h", deal(shards)).withColumn("g", every(groups)).withColumn("what", F.lit(1))
+    key = ["g", "h", "what", "block"]
+    names = [*key, "width", "kind", "ids", "data"]
+    met = left.select(*names).unionByName(right.select(*names)).repartition(groups * shards, "g", "h").sortWithinPartitions(*key)
 
     def multiply(batches):
-        from pyspark import TaskContext
+        enter("topk")
+        now, held, tops = None, [], {}
+
+        def lists():
+            for tile, _, qids, _ in held:
+                yield _lists(tile, now[1], qids, tops[tile])
 
-        me = TaskContext.get().partitionId()
-        tops = {t[0]: [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(t[2]) for t in shared.value}
         for b in batches:
-            vid = b["vec_id"].to_numpy()
-            for n, (at, m) in quantised(b["embedding"])[1].items():
-                order = np.argsort(vid[at], kind="stable")
-                at, m = vid[at][order], m[order]
-                for start in range(0, len(at), TILE):
-                    own, x = at[start:start + TILE], m[start:start + TILE]
-                    for tile, width, qids, q in shared.value:
-                        if width == n:
-                            s = products(q, x)
-                            tops[tile] = [merge(old, best(s[i], own, qids[i], k), k) for i, old in enumerate(tops[tile])]
-        for tile, _, qids, _ in shared.value:
-            yield _lists(tile, me, qids, tops[tile])
+            for g, h, what, block, width, kind, ids, data in zip(*(b[c].to_pylist() for c in names), strict=True):
+                if (g, h) != now:
+                    yield from lists()
+                    now, held, tops = (g, h), [], {}
+                i = np.frombuffer(ids, "<i8")
+                m = np.frombuffer(data, kind).astype(np.float64).reshape(len(i), width)
+                if what == 0:
+                    held.append((block, width, i, m))
+                    tops[block] = [(np.zeros(0, np.int64), np.zeros(0, np.int64))] * len(i)
+                    continue
+                for tile, n, qids, q in held:
+                    if n == width:
+                        s = products(q, m)
+                        tops[tile] = [merge(old, best(s[x], i, qids[x], k), k) for x, old in enumerate(tops[tile])]
+        yield from lists()
 
     def reduce(group: pa.Table) -> pa.Table:
         rows = group.to_pylist()
@@ -163,12 +198,10 @@ def _block(vectors: DataFrame, block: pa.Table, k: int, number: int) -> DataFram
             tops = [merge(a, b, k) for a, b in zip(tops, _unpack(r), strict=True)]
         return pa.Table.from_batches([_lists(rows[0]["tile"], rows[0]["part"] // FAN, rows[0]["query_id"], tops)])
 
-    lists = rows.mapInArrow(multiply, LISTS)
-    while True:
+    lists, parts = met.mapInArrow(multiply, LISTS), shards
+    while parts > 1:
         lists = lists.withColumn("_to", F.floor(F.col("part") / FAN)).groupBy("tile", "_to").applyInArrow(lambda t: reduce(t.drop_columns(["_to"])), LISTS)
-        tasks = -(-tasks // FAN)
-        if tasks <= 1:
-            break
+        parts = -(-parts // FAN)
 
     def flat(batches):
         for b in batches:
