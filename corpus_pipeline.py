@@ -12,19 +12,35 @@ from tickjoin.llm.common import read, small_batches, staged, work_dir
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Language identification; documents that it rejects go. Fitted on the learnable rows of its input."""
+    """Language identification; documents that it rejects go. Fitted on the learnable rows of its input.
+
+    Null texts and texts without a letter are rejected; short texts are held to the bound of
+    short ones; rows with null or repeated ids are judged one by one; further columns stay;
+    without a learnable row all go; an empty table stays empty.
+    """
     small_batches(spark)
     return language.accepted(docs, language.fit(language.learnable(docs)))
 
 
 def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """N-gram Jaccard join; of each class of near copies the document with the smallest doc_id stays."""
+    """N-gram Jaccard join; of each class of near copies the document with the smallest doc_id stays.
+
+    An id comes before none, then the smaller text hash decides, so one row of a class stays also
+    where ids are null or repeated; texts without words, null ones too, are classes of their own;
+    of equal rows one stays; further columns stay; an empty table stays empty.
+    """
     small_batches(spark)
     return jaccard.one_of_each(docs)
 
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Substring deduplication; words of windows that also start earlier go, all documents stay."""
+    """Substring deduplication; words of windows that also start earlier go, all documents stay.
+
+    Null, empty and short texts stay as they are; a text that loses words becomes the others
+    joined by one space, and n_chars follows; null ids come first, rows with one id and
+    different texts count as one document, equal rows get equal results; further columns stay;
+    an empty table stays empty.
+    """
     small_batches(spark)
     return substrings.deduplicated(docs)
 
@@ -32,19 +48,35 @@ def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Mixing to target weights; a document stands as often as the mix takes it.
 
-    Texts without words weigh nothing and cannot be taken; they are the only ones, beside
-    those above their source's target, that do not come into the mix. Decisions are each row's
-    own, found again by a number written beside it, as doc_ids may be null or repeated.
+    Texts without words, null ones too, weigh nothing and cannot be taken; they are the only
+    ones, beside those above their source's target, that do not come into the mix. Decisions
+    are each row's own, found again by a number written beside it, as doc_ids may be null or
+    repeated; null sources are one source; further columns stay, whatever their names; an empty
+    table stays empty.
     """
     small_batches(spark)
-    rows = staged(docs.withColumn("_row", F.monotonically_increasing_id()), "mix-rows")
-    taken = mixing.mix(rows, row="_row").where("copies > 0").select(F.col("_row").alias("_taken"), F.col("copies").cast("int").alias("copies_"))
-    j = rows.join(taken, F.col("_row") == F.col("_taken"))
-    return j.select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("copies_"))).alias("copy_")).select(*docs.columns)
+    row, taken_row, times, copy = (_unused(docs, c) for c in ("mix_row", "taken_row", "taken_times", "taken_copy"))
+    rows = staged(docs.withColumn(row, F.monotonically_increasing_id()), "mix-rows")
+    slim = rows.select("doc_id", "source", "text", row)
+    taken = mixing.mix(slim, row=row).where("copies > 0").select(F.col(row).alias(taken_row), F.col("copies").cast("int").alias(times))
+    j = rows.join(taken, F.col(row) == F.col(taken_row))
+    return j.select(*[rows[c] for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col(times))).alias(copy)).select(*docs.columns)
+
+
+def _unused(docs: DataFrame, name: str) -> str:
+    """A column name that docs has not, in any case of letters."""
+    have = {c.lower() for c in docs.columns}
+    while name in have:
+        name += "_"
+    return name
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Byte-level BPE of every document, with digests of its ids and of the decoded bytes."""
+    """Byte-level BPE of every document, with digests of its ids and of the decoded bytes.
+
+    Every row of the mix has its row, copies too; null and empty texts have no tokens; an empty
+    table gives no rows; further columns go, as this is the last stage.
+    """
     small_batches(spark)
     return bpe.query(docs)
 
