@@ -34,15 +34,16 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import enter, grouped, on_leave, small_batches
+from .common import grouped, on_leave, small_batches, worker
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 #: Positions of the first form fit one byte.
 LONG = 250
-#: Chunks a worker remembers; beyond it the memory starts anew.
-CACHE = 1_000_000
-#: Pieces of one recursive query, bytes of text that are encoded together, token rows that are decoded together.
-PIECES, TEXT_BYTES, DECODE_ROWS = 40_000, 6 << 20, 400_000
+#: Chunks a worker remembers (beyond it the memory starts anew) and bytes of text that are encoded together:
+#: some 400 MB a worker, or 250 MB at a tenth more time where a pipeline's earlier stages have filled the executor.
+AMPLE, LEAN = (800_000, 6 << 20), (200_000, 3 << 19)
+#: Pieces of one recursive query, token rows that are decoded together.
+PIECES, DECODE_ROWS = 20_000, 200_000
 
 _workers: dict = {}
 _TWO_SPACES = re.compile(r"\s\s").search
@@ -113,6 +114,7 @@ class Coder:
         self.db.execute("CREATE TABLE singly AS SELECT tok FROM (SELECT l AS tok, merged FROM merges UNION ALL SELECT r, merged FROM merges) GROUP BY tok HAVING min(merged) < tok")
         self.db.unregister("m").unregister("t")
         self.chunks: dict[str, bytes] = {}
+        self.most = AMPLE[0]
 
     def contract(self, words: list[bytes], many: bool = False) -> list[bytes]:
         """Ids of pieces, all by the first form of the query or all by the second."""
@@ -163,7 +165,7 @@ class Coder:
         a text without other white space is encoded chunk by chunk, each with the space before
         it; any other text is cut by the pattern as a whole.
         """
-        if len(self.chunks) > CACHE:
+        if len(self.chunks) > self.most:
             self.chunks.clear()
         split, whole = [], set()
         for t in texts:
@@ -208,22 +210,23 @@ def forget() -> None:
     _workers.clear()
 
 
-def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
+def encode(docs: DataFrame, path: str | None = None, memory: tuple[int, int] = AMPLE) -> DataFrame:
     """doc_id, n_tokens, ids (packed 32-bit little-endian) and the decoded bytes of every row."""
-    return _coded(docs, path, False)
+    return _coded(docs, path, False, memory)
 
 
-def _coded(docs: DataFrame, path: str | None, digests: bool) -> DataFrame:
+def _coded(docs: DataFrame, path: str | None, digests: bool, memory: tuple[int, int]) -> DataFrame:
     small_batches(docs.sparkSession)
     path = path or _tokenizer_assets.path(RANKS)
     sha = lambda raw: hashlib.sha256(raw).hexdigest()
     names = ["doc_id", "n_tokens", *(("ids_sha256", "decoded_sha256") if digests else ("ids", "decoded"))]
     kind, arrow = ("string", pa.string()) if digests else ("binary", pa.binary())
 
+    @worker("bpe")
     def task(batches):
-        enter("bpe")
         c = coder(path)
-        for t in grouped(batches, TEXT_BYTES):
+        c.most, size = memory
+        for t in grouped(batches, size):
             # Nothing here makes reference cycles, and collecting among a million words costs much.
             gc.disable()
             try:
@@ -239,5 +242,6 @@ def _coded(docs: DataFrame, path: str | None, digests: bool) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(task, f"{names[0]} {id_type}, n_tokens long, {names[2]} {kind}, {names[3]} {kind}")
 
 
-def query(docs: DataFrame) -> DataFrame:
-    return _coded(docs, None, True)
+def query(docs: DataFrame, memory: tuple[int, int] = AMPLE) -> DataFrame:
+    """doc_id, n_tokens and the digests of ids and of decoded bytes of every row."""
+    return _coded(docs, None, True, memory)

@@ -16,6 +16,8 @@ from pyspark.sql.window import Window as W
 
 from ..session import ship
 
+#: Bytes of an Arrow batch between Spark and its workers.
+BATCH_BYTES = 4 << 20
 #: ASCII white space of the word pattern [^\x20\x09-\x0D]+ ; bytes.split() splits at exactly these.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -50,9 +52,10 @@ def staged(df: DataFrame, tag: str) -> DataFrame:
 
 
 def small_batches(spark: SparkSession, rows: int = 512) -> None:
-    """Arrow batches of few rows, as one text may be long; the workers get this package."""
+    """Arrow batches of few rows and bytes, as texts may be long; the workers get this package."""
     ship(spark)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
 def grouped(batches, size: int = 6 << 20):
@@ -160,6 +163,31 @@ def enter(operator: str) -> None:
     release()
 
 
+def worker(operator: str):
+    """Decorator of a task over Arrow batches: others' memory goes as it begins, and what it has freed as it ends."""
+
+    def wrap(task):
+        def run(batches):
+            enter(operator)
+            try:
+                yield from task(batches)
+            finally:
+                release()
+
+        return run
+
+    return wrap
+
+
+def one_group(operator: str, work, *tables):
+    """work(*tables) for one group, between the same."""
+    enter(operator)
+    try:
+        return work(*tables)
+    finally:
+        release()
+
+
 def release() -> None:
     """Give freed memory back to the system."""
     gc.collect()

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import parts_for, small_batches
+from .common import parts_for, small_batches, worker
 
 #: Two primes and a base for each; products of a code point and a power stay in 64 bits.
 PRIMES = (2147483647, 2147483629)
@@ -238,6 +238,7 @@ def with_next(docs: DataFrame) -> DataFrame:
     starts = sorted({*([tuple(least)] if rows else []), *pairs[::max(1, len(pairs) // (4 * parts))]})
     total = max(1, len(starts))
 
+    @worker("fingerprints")
     def where(batches):
         for b in batches:
             out = []
@@ -257,6 +258,7 @@ def neighbours(docs: DataFrame) -> DataFrame:
     """The rows of FIELDS: each document with its edited text and the next document."""
     small_batches(docs.sparkSession)
 
+    @worker("fingerprints")
     def walk(batches):
         rows, last, stretch, done = [], None, None, False
         for b in batches:

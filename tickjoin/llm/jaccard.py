@@ -39,7 +39,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import enter, parts_for, runs, salted_join, small_batches, staged
+from .common import parts_for, runs, salted_join, small_batches, staged, worker
 from .components import SALTS as _SALTS
 from .components import components
 from .substrings import _U, mixed, spans, words
@@ -137,8 +137,8 @@ def signatures(docs: DataFrame, threshold: Fraction = THRESHOLD, recall: float =
     """Of every row: hash of the text, digest of the set (null if empty), band hashes, low bytes of the signature, size of the set, a salt that spreads equal rows."""
     bands, rows = banding(threshold, recall)
 
+    @worker("jaccard")
     def task(batches):
-        enter("jaccard")
         at = 0
         for b in batches:
             for a, z, texts in _text_runs(b):
@@ -269,8 +269,8 @@ def needed(members: DataFrame, parts: int, threshold: Fraction = THRESHOLD) -> D
             pa.array(fixed[0], pa.int64()), *(pa.array(v.astype(np.int32)) for v in fixed[1:]), pa.array([rows[x][0] for x in k], pa.int32()), pa.array([rows[x][1] for x in k], pa.int64()),
         ], names=["unit", "band", "i", "j", "mine", "node"])
 
+    @worker("jaccard")
     def task(batches):
-        enter("jaccard")
         yield from _groups(batches, 4, work)
 
     return _dealt(placed(members), parts, "bands", "sketch").mapInArrow(task, "unit long, band int, i int, j int, mine int, node long")
@@ -311,8 +311,8 @@ def verified(pairs: DataFrame, parts: int, threshold: Fraction = THRESHOLD) -> D
             pa.array(np.concatenate([links[k], np.zeros(len(e), np.int64)])),
         ], names=["a", "b", "links"])
 
+    @worker("jaccard")
     def task(batches):
-        enter("jaccard")
         yield from _groups(batches, 4, work)
 
     return _dealt(pairs, parts, "copies", "bands", "grams").mapInArrow(task, "a long, b long, links long")
@@ -353,8 +353,8 @@ def chained(member: DataFrame, reps: DataFrame, info: DataFrame) -> tuple[DataFr
 def _gram_task(names: list[str], width: int):
     """Sets of the chosen texts, one row of each node."""
 
+    @worker("jaccard")
     def grams(batches):
-        enter("jaccard")
         seen = set()  # rows that repeat a doc_id and text come with one node
         for b in batches:
             b = b.take(pa.array([k for k, v in enumerate(b["node"].to_pylist()) if v not in seen], pa.int64()))

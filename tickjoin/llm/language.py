@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window as W
 
-from .common import enter, small_batches
+from .common import small_batches, worker
 
 BITS = 13
 DIMENSIONS = 1 << BITS
@@ -153,8 +153,8 @@ def fit(learnable: DataFrame) -> Model:
     if not n_of:
         return Model([], np.zeros(0, int), np.zeros((0, DIMENSIONS), np.float32), np.zeros(DIMENSIONS, np.float32), np.zeros(1))
 
+    @worker("language")
     def frequencies(batches):
-        enter("language")
         df, n = np.zeros(DIMENSIONS, np.int64), 0
         for b in batches:
             texts = b["text"].to_pylist()
@@ -173,6 +173,7 @@ def fit(learnable: DataFrame) -> Model:
     low = drawn.join(F.broadcast(limit), F.col("lang") == F.col("_lang")).where(F.col("draw") <= F.col("_limit")).dropDuplicates(["lang", "draw"])
     picked = low.withColumn("_k", F.row_number().over(W.partitionBy("lang").orderBy("draw"))).where(F.col("_k") <= most).select("doc_id", "lang", "text")
 
+    @worker("language")
     def sparse(batches):
         for b in batches:
             texts, at, n = b["text"].to_pylist(), [], []
@@ -203,8 +204,8 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
     small_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
+    @worker("language")
     def task(batches):
-        enter("language")
         for b in batches:
             langs, scores, rejected = shared.value.predict(b["text"].to_pylist())
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(langs), pa.array(scores), pa.array(rejected)], names=["doc_id", "lang_pred", "score", "rejected"])
@@ -219,8 +220,8 @@ def accepted(docs: DataFrame, model: Model) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index("text")
 
+    @worker("language")
     def task(batches):
-        enter("language")
         for b in batches:
             _, _, rejected = shared.value.predict(b.column(at).to_pylist())
             yield b.filter(pa.array(~rejected))

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import enter, ranked, seeded, small_batches, staged
+from .common import ranked, seeded, small_batches, staged, worker
 
 #: Weights repeat over the sources in code point order, null last.
 WEIGHTS = (5, 2, 1)
@@ -116,8 +116,8 @@ def sizes_of(docs: DataFrame, row: str | None = None) -> DataFrame:
     more = [row] if row else []
     small_batches(docs.sparkSession)
 
+    @worker("mixing")
     def count(batches):
-        enter("mixing")
         for b in batches:
             n = [0 if t is None else len(t.encode().split()) for t in b["text"].to_pylist()]
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["source"], b["draw"], pa.array(n, pa.int64()), *(b[c] for c in more)], names=["doc_id", "source", "draw", "size", *more])

@@ -35,11 +35,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
-from .common import enter, grouped, parts_for, small_batches
+from .common import grouped, one_group, parts_for, small_batches, worker
 
 WINDOW, SEED = 20, 5
 #: Documents of one group that meet their requests or cuts in a task, in bytes of input files.
-GROUP_BYTES = 12 << 20
+GROUP_BYTES = 6 << 20
+#: Bytes of input files of a bucket, and of text of a block of documents.
+BUCKET_BYTES, BLOCK_BYTES = 16 << 20, 3 << 20
 _U = np.uint64
 _BYTE, _WORD, _LOW24 = _U(0x9E3779B97F4A7C15), _U(0xD6E8FEB86659FD93), _U((1 << 24) - 1)
 _IS_SPACE = np.zeros(256, bool)
@@ -224,9 +226,9 @@ def _digest(text: str | None) -> int:
 def minimisers(docs: DataFrame, groups: int, buckets: int) -> DataFrame:
     """Super-k-mers that may hold repeated windows, as rows of BACK (digest 0)."""
 
+    @worker("substrings")
     def send(batches):
-        enter("substrings")
-        for t in grouped(batches):
+        for t in grouped(batches, BLOCK_BYTES):
             ids = _ids(t["doc_id"])
             b = Block(t["text"].to_pylist())
             _, first, back, times = np.unique(b.key, return_index=True, return_inverse=True, return_counts=True)
@@ -236,6 +238,7 @@ def minimisers(docs: DataFrame, groups: int, buckets: int) -> DataFrame:
             if rows:
                 yield _sent(rows)
 
+    @worker("substrings")
     def meet(batches):
         got: dict[int, list] = {0: [], 1: []}
         for b in batches:
@@ -302,6 +305,7 @@ def repeated(docs: DataFrame, requests: DataFrame, groups: int, buckets: int) ->
             rows += _packed(texts[a:z], ids[take[a:z]], want, buckets)
         return pa.Table.from_batches([_sent(rows)]) if rows else pa.Table.from_batches([], pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("blob", pa.binary())]))
 
+    @worker("substrings")
     def meet(batches):
         settled, sent = [], []
         for b in batches:
@@ -322,7 +326,7 @@ def repeated(docs: DataFrame, requests: DataFrame, groups: int, buckets: int) ->
         if doc:
             yield from _back(np.concatenate(doc), np.concatenate(digest), np.concatenate(at), groups)
 
-    packed = docs.groupBy("part").cogroup(requests.groupBy("part")).applyInArrow(send, SENT)
+    packed = docs.groupBy("part").cogroup(requests.groupBy("part")).applyInArrow(lambda d, r: one_group("substrings", send, d, r), SENT)
     return packed.repartition(buckets, "bucket").mapInArrow(meet, BACK)
 
 
@@ -330,7 +334,7 @@ def _stretches(texts):
     at, size = 0, 0
     for i, t in enumerate(texts):
         size += len(t or "")
-        if size >= 4 << 20 or i == len(texts) - 1:
+        if size >= BLOCK_BYTES or i == len(texts) - 1:
             yield at, i + 1
             at, size = i + 1, 0
 
@@ -378,7 +382,7 @@ def _applied(docs: DataFrame, finish, schema) -> DataFrame:
     """docs with their cuts, group by group: finish(table, starts of each row) makes the result."""
     small_batches(docs.sparkSession)
     groups = parts_for(docs, GROUP_BYTES)
-    buckets = parts_for(docs, 32 << 20)
+    buckets = parts_for(docs, BUCKET_BYTES)
     part = F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(groups)).cast("int").alias("part")
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     asked = minimisers(slim, groups, buckets)
@@ -394,7 +398,7 @@ def _applied(docs: DataFrame, finish, schema) -> DataFrame:
         return finish(docs, starts)
 
     full = docs.select(part.alias(name), *docs.columns) if finish is not _digests else slim.select(part, "doc_id", "text").withColumnRenamed("part", name)
-    return full.groupBy(name).cogroup(cuts.withColumnRenamed("part", "cut_part").groupBy("cut_part")).applyInArrow(join, schema)
+    return full.groupBy(name).cogroup(cuts.withColumnRenamed("part", "cut_part").groupBy("cut_part")).applyInArrow(lambda d, c: one_group("substrings", join, d, c), schema)
 
 
 def _digests(docs: pa.Table, starts: list[np.ndarray | None]) -> pa.Table:

@@ -39,7 +39,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import enter, filesystem, grouped, on_leave, parts_for, small_batches, work_dir
+from .common import filesystem, grouped, on_leave, parts_for, small_batches, work_dir, worker
 
 VOCABULARY = "word_bpe_49k.json"
 END = 1
@@ -172,6 +172,7 @@ def forget() -> None:
 def train(docs: DataFrame, path: str) -> bytes:
     """The shared dictionary, trained on the ids of a bounded sample; empty where too little is there."""
 
+    @worker("tokens")
     def ids(batches):
         for b in batches:
             yield pa.RecordBatch.from_arrays([pa.array([x[:DICT_SAMPLE_BYTES] for x in encoder(path).encode(b["text"])], pa.binary())], names=["ids"])
@@ -253,8 +254,8 @@ def write(docs: DataFrame, folder: str, path: str | None = None) -> list[tuple]:
     with store.open_output_stream(f"{root}/{hashlib.sha256(dictionary).hexdigest()}.dict") as f:
         f.write(dictionary)
 
+    @worker("tokens")
     def task(batches):
-        enter("tokens")
         store, root = filesystem(folder)
         name, out, first, h = f"{root}/{uuid.uuid4().hex}.tids", None, None, None
         e = encoder(path)
@@ -280,6 +281,7 @@ def load(spark, folder: str, files: list[tuple]) -> DataFrame:
         todo.append((file, base, docs))
         base += ids
 
+    @worker("tokens")
     def task(batches):
         store, root = filesystem(folder)
         dictionary = None

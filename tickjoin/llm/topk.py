@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import enter, parts_for, small_batches, staged
+from .common import enter, parts_for, small_batches, staged, worker
 
 K = 20
 EVERY = 20
@@ -123,6 +123,7 @@ def tiles(vectors: DataFrame, rows: int) -> DataFrame:
         types = (pa.int64(), pa.int32(), pa.string(), pa.binary(), pa.binary())
         return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, types, strict=True)], names=[f.split()[0] for f in PACKED.split(", ")])
 
+    @worker("topk")
     def pack(batches):
         from pyspark import TaskContext
 
@@ -166,8 +167,8 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, group_bytes: int
     names = [*key, "width", "kind", "ids", "data"]
     met = left.select(*names).unionByName(right.select(*names)).repartition(groups * shards, "g", "h").sortWithinPartitions(*key)
 
+    @worker("topk")
     def multiply(batches):
-        enter("topk")
         now, held, tops = None, [], {}
 
         def lists():
@@ -203,6 +204,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, group_bytes: int
         lists = lists.withColumn("_to", F.floor(F.col("part") / FAN)).groupBy("tile", "_to").applyInArrow(lambda t: reduce(t.drop_columns(["_to"])), LISTS)
         parts = -(-parts // FAN)
 
+    @worker("topk")
     def flat(batches):
         for b in batches:
             for r in b.to_pylist():

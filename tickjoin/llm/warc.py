@@ -27,7 +27,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import filesystem, small_batches, work_dir
+from .common import filesystem, small_batches, work_dir, worker
 
 MIN_PAYLOAD = 100
 DATE = "2024-01-01T00:00:00Z"
@@ -156,6 +156,7 @@ def write(pages: DataFrame, folder: str, dictionary: bytes | None = None) -> lis
     if dictionary is None:
         dictionary = train(pages)
 
+    @worker("warc")
     def task(batches):
         import uuid
 
@@ -191,6 +192,7 @@ def load(spark, folder: str, files: list[tuple[str, int]], blocks: bool = True)
     """Rows of the records of these archives; each file's number of records is checked."""
     from pyspark.sql import types as T
 
+    @worker("warc")
     def task(batches):
         store, _ = filesystem(folder)
         for b in batches:
