@@ -78,7 +78,7 @@ def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     table gives no rows; further columns go, as this is the last stage.
     """
     small_batches(spark)
-    return bpe.query(docs)
+    return bpe.query(docs, bpe.LEAN)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
