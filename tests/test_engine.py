@@ -132,3 +132,51 @@ def test_late_reports_are_counted(spark):
     keep.take(f([(1, 0.0, 0.0, 10)]))
     got = keep.take(f([(1, 5.0, 0.0, 20), (2, 1.0, 1.0, 3)]), horizon=5)
     assert keep.dropped == 1 and got.collect()[0].x == 5.0
+
+
+def test_loop_runs_any_workload_and_releases(spark, sf):
+    """Static and moving methods agree on hotspots and on a road network; folders of past ticks go."""
+    from tickjoin import session
+    from tickjoin.workloads import gaussian, network
+
+    g, n = gaussian.build(spark, sf, 10), network.build(spark, sf, "sparse")
+    for w, opts in ((g, None), (n, {"space": (0.0, float(n.side), 0.0), "top_speed": 200.0})):
+        methods = [runner.Static("grid", keyed.uniform_grid), runner.Moving("moving_tree", "tree")] + ([runner.Moving("dual_tree", "dual", **opts)] if opts else [])
+        before = session.mark()
+        ledger, results = runner.run(w, methods, 3)
+        assert all(len(set(r.values())) == 1 for r in results) and results[-1]["grid"] > 0
+        assert {r[2] for r in ledger.rows} == {w.name} and all(r[5] > 0 for r in ledger.rows if r[4] == "update")
+        staged = session._written[before:]
+        assert staged.count("") > len(staged) // 2
+
+
+def test_stored_traces_run_as_workloads(spark, sf):
+    from tickjoin.session import shared_root
+    from tickjoin.sources import trace
+    from tickjoin.workloads import uniform
+
+    u = uniform.build(spark, sf)
+    objects, ups = [u.objects], []
+    for t in range(2):
+        o, up = u.step(objects[-1], t)
+        objects.append(o)
+        ups.append(up)
+    path = f"{shared_root(spark)}/replay"
+    trace.write(path, u.objects, [u.queries(o, 0.5, t) for t, o in enumerate(objects[:2])], ups, "overwrite")
+    methods = lambda: [runner.Static("grid", keyed.uniform_grid), runner.Moving("moving_tree", "tree")]
+    assert runner.run(runner.Replay(trace.Trace(spark, path)), methods(), 2)[1] == runner.run(u, methods(), 2)[1]
+
+
+def test_profile_counts_work(spark):
+    from tickjoin import metrics
+
+    with metrics.profile(spark) as p:
+        spark.range(200_000).repartition(4).selectExpr("sum(id)").collect()
+    assert p["stages"] >= 2 and p["shuffle_write_bytes"] > 0 and p["task_seconds"] > 0
+
+
+def test_leaves_follow_the_rows(spark):
+    from tickjoin.plans import partition
+
+    assert partition.leaves_for(spark.range(10)) == partition.LEAST_LEAVES
+    assert partition.leaves_for(spark.range(partition.ROWS_PER_LEAF * 40 + 1)) == 41

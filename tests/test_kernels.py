@@ -48,3 +48,17 @@ def test_counters():
     kernels.tree_probe(p, b, qbytes=1, counters=count)
     assert full["candidates"] <= single["candidates"]
     assert count["false_positives"] >= 0 and count["candidates"] >= len(kernels.brute(p, b)[0])
+
+
+def test_node_joins_differ_in_work_and_not_in_pairs():
+    """Nested, clipped and swept node joins: the same pairs, fewer tests of whole boxes where children are sorted or clipped."""
+    r = np.random.default_rng(5)
+    p = np.round(r.uniform(0, 1000, (3000, 2)))
+    c = np.round(r.uniform(0, 1000, (700, 2)))
+    b = np.column_stack([c[:, 0] - 15, c[:, 0] + 15, c[:, 1] - 15, c[:, 1] + 15])
+    want, work = sorted(zip(*map(list, kernels.brute(p, b)), strict=True)), {}
+    for join in ("nested", "clip", "sweep"):
+        count = {}
+        assert sorted(zip(*map(list, kernels.twin(p, b, node_join=join, counters=count)), strict=True)) == want
+        work[join] = count["box_tests"]
+    assert work["sweep"] < work["nested"] and work["clip"] < work["nested"]

@@ -284,7 +284,62 @@ g AS (SELECT id, {spot('hx')} + round(r * cos(t)) AS x, {spot('hy')} + round(r *
 
 for _h in (1, 10, 100):
     register(f"gaussian_h{_h}", _gauss_sql(_h))(lambda spark, sf, h=_h: (lambda g: metrics.neighbours(keyed.uniform_grid(g.objects, g.queries(), cell_side=400)))(gaussian.build(spark, sf, h)))
-register("gaussian_rings")(lambda spark, sf: gaussian.build(spark, sf, 10).updaters(24).groupBy("ring", "period", "speed").agg(F.count(F.lit(1)).alias("n")))
+_RINGS = f"""rg AS (SELECT o_orderkey AS id, u, (u >= 1)::INTEGER + (u >= 2)::INTEGER AS ring FROM (SELECT o_orderkey, sqrt(-2.0::DOUBLE * ln((1 + {sql('g1', 'o_orderkey')}) / 4294967297.0::DOUBLE)) AS u FROM orders)),
+rs AS (SELECT id, ring, [200, 100, 50][ring + 1]::INTEGER AS speed, [2, 4, 8][ring + 1]::INTEGER AS period, {sql('ph')} % [2, 4, 8][ring + 1] AS phase, {sql('in')} % 20 AS inserted FROM rg)"""
+register("gaussian_rings", f"WITH {_RINGS} SELECT ring, period, speed, count(*) AS n FROM rs WHERE inserted <= 24 AND (24 + phase) % period = 0 GROUP BY ALL")(lambda spark, sf: gaussian.build(spark, sf, 10).updaters(24).groupBy("ring", "period", "speed").agg(F.count(F.lit(1)).alias("n")))
+
+
+def _gauss_ticks(hot: int, n: int) -> str:
+    """CTEs: the Gaussian objects at tick n with rings, insertions and regular turns."""
+    base = _gauss_sql(hot).split("SELECT qid, count(*)")[0].rstrip().removeprefix("WITH ")
+    vel = lambda t: [f"round(speed * (1 + {sql(f'v{t}s')} % 10) / 10 * {f}(radians(({sql(f'v{t}d')} % 360)::DOUBLE)))" for f in ("cos", "sin")]
+    out = f"{base}, {_RINGS}, all0 AS (SELECT g.id, x, y, {vel(0)[0]} AS vx, {vel(0)[1]} AS vy, speed, period, phase, inserted FROM g JOIN rs USING (id))"
+    for t in range(n):
+        turn = f"inserted <= {t} AND ({t} + phase) % period = 0" if t else "false"
+        out += f""", turn{t} AS (SELECT id, x, y, CASE WHEN {turn} THEN {vel(t)[0]} ELSE vx END AS vx, CASE WHEN {turn} THEN {vel(t)[1]} ELSE vy END AS vy, speed, period, phase, inserted FROM all{t}),
+all{t + 1} AS (SELECT id, CASE WHEN inserted <= {t} THEN x + vx ELSE x END AS x, CASE WHEN inserted <= {t} THEN y + vy ELSE y END AS y, vx, vy, speed, period, phase, inserted FROM turn{t})"""
+    return f"WITH {out}, here AS (SELECT * FROM all{n} WHERE inserted <= {n}) "
+
+
+def _driven(w, kind: str, ticks: int, **opts) -> DataFrame:
+    """Result sizes of a moving method at the last of some ticks of a workload."""
+    open_, apply, join, _ = _MOVING[kind]
+    objects = w.objects
+    state = open_(objects.select("id", "x", "y", "vx", "vy"), 0, **opts)
+    for t in range(ticks):
+        objects, ups = w.step(objects, t)
+        state = apply(state, ups, t + 1)
+    return metrics.neighbours(join(state, w.queries(objects, 0.5, ticks), ticks))
+
+
+_GAUSS5 = _gauss_ticks(10, 5) + _PER % _pairs_sql("here", chosen_sql("q5", 0.5))
+register("gaussian_tick5_moving_tree", _GAUSS5)(lambda spark, sf: _driven(gaussian.build(spark, sf, 10), "moving_tree", 5))
+
+
+@register("gaussian_tick5_static", _GAUSS5)
+def _gauss5(spark, sf):
+    g = gaussian.build(spark, sf, 10)
+    objects = g.objects
+    for t in range(5):
+        objects, _ = g.step(objects, t)
+    return metrics.neighbours(keyed.uniform_grid(objects.select("id", "x", "y"), g.queries(objects, 0.5, 5), cell_side=400, salt=4))
+
+
+def _large_sql(preset: str, rate: float) -> str:
+    p = uniform.PRESETS[preset]
+    ids = "SELECT ((l_orderkey * 8 + l_linenumber) * 100000 + l_partkey) * 10000 + l_suppkey AS id FROM lineitem"
+    return f"""SELECT count(*) AS n, sum(qid % 1000003 * 31 + pid % 1000003)::BIGINT AS checksum FROM (WITH space AS (SELECT floor({p.side_factor} * sqrt(count(*)))::BIGINT AS side FROM lineitem),
+g AS (SELECT id, ({sql('x')} % side)::DOUBLE AS x, ({sql('y')} % side)::DOUBLE AS y FROM ({ids}), space) {_pairs_sql('g', chosen_sql('q0', rate), p.box / 2)})"""
+
+
+def _large(preset: str, rate: float, spark, sf) -> DataFrame:
+    u = uniform.build(spark, sf, preset)
+    pairs = keyed.uniform_grid(u.objects.select("id", "x", "y"), u.queries(u.objects, rate), density=u.n / u.side**2)
+    return pairs.agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("qid") % 1000003 * 31 + F.col("pid") % 1000003).alias("checksum"))
+
+
+for _p, _r in (("medium", 0.05), ("large", 0.01)):
+    register(f"uniform_{_p}", _large_sql(_p, _r))(partial(_large, _p, _r))
 register("gaussian_salted_h1", _gauss_sql(1))(lambda spark, sf: (lambda g: metrics.neighbours(keyed.uniform_grid(g.objects, g.queries(), cell_side=400, salt=8)))(gaussian.build(spark, sf, 1)))
 register("embeddings_hotspots", f"""WITH e AS (SELECT vec_id AS id, round(({sql('hx', 'label')} % 10000)::DOUBLE + embedding[1]::DOUBLE * 4000) AS x, round(({sql('hy', 'label')} % 10000)::DOUBLE + embedding[2]::DOUBLE * 4000) AS y FROM embeddings) {_pairs_sql('e', 'true')}""")(
     lambda spark, sf: (lambda e: keyed.uniform_grid(e, Rect(200, 200).over(e)))(staged(gaussian.embedding_hotspots(spark, sf), "hotspots")))
@@ -306,12 +361,40 @@ for _s, _rho in network.SHAPES.items():
     register(f"network_{_s}", _net_sql(_rho))(lambda spark, sf, s=_s: (lambda n: keyed.uniform_grid(n.objects, n.queries()))(network.build(spark, sf, s)))
 
 
-@register("network_tick3")
+def _net_ticks(rho: int, n: int) -> str:
+    """CTEs: riders of the network after n ticks, as r{n}."""
+    base = _net_sql(rho).split("SELECT q.id AS qid")[0].rstrip()
+    along = lambda k: f"CASE WHEN len > 0 THEN round(speed * (b.{k} - a.{k}) / len) ELSE 0 END AS v{k}"
+    out = f"""{base}, el AS (SELECT edge, src, dst, sqrt((b.x - a.x) * (b.x - a.x) + (b.y - a.y) * (b.y - a.y)) AS len FROM ed JOIN nd a ON a.node = src JOIN nd b ON b.node = dst),
+wy AS (SELECT node, list_sort(list({{'edge': edge, 'dst': dst}})) AS ways FROM (SELECT edge, src AS node, dst FROM ed UNION ALL SELECT edge, dst, src FROM ed) GROUP BY node),
+p0 AS (SELECT o.id, o.edge, el.src, el.dst, len, f * len AS went, (20 * (1 + {sql('v0s', 'o.id')} % 10))::DOUBLE AS speed, g.x, g.y FROM o JOIN el USING (edge) JOIN g USING (id)),
+r0 AS (SELECT p0.*, {along('x')}, {along('y')} FROM p0 JOIN nd a ON a.node = src JOIN nd b ON b.node = dst)"""
+    for t in range(1, n + 1):
+        out += f""", m{t} AS (SELECT * REPLACE (went + speed AS went, x + vx AS x, y + vy AS y) FROM r{t - 1}),
+t{t} AS (SELECT id, dst AS src, ways[{sql(f'n{t}')} % len(ways) + 1] AS way, (20 * (1 + {sql(f'v{t}s')} % 10))::DOUBLE AS speed FROM m{t} JOIN wy ON node = dst WHERE went >= m{t}.len),
+w{t} AS (SELECT t.id, t.way.edge AS edge, t.src, t.way.dst AS dst, el.len, 0.0::DOUBLE AS went, speed FROM t{t} t JOIN el ON el.edge = t.way.edge),
+r{t} AS (SELECT * FROM m{t} WHERE went < len UNION ALL SELECT w{t}.*, a.x, a.y, {along('x')}, {along('y')} FROM w{t} JOIN nd a ON a.node = src JOIN nd b ON b.node = dst)"""
+    return out + " "
+
+
+_NET3 = _net_ticks(network.SHAPES["sparse"], 3) + _PER % _pairs_sql("r3", chosen_sql("q3", 0.5), 632)
+
+
+@register("network_tick3", _NET3)
 def _net3(spark, sf):
     n = network.build(spark, sf, "sparse")
     for t in range(1, 4):
         n, _ = network.step(n, t)
-    return metrics.neighbours(keyed.uniform_grid(n.objects, n.queries(0.5, 3)))
+    return metrics.neighbours(keyed.uniform_grid(n.objects.select("id", "x", "y"), n.queries(None, 0.5, 3)))
+
+
+register("network_tick3_moving_tree", _NET3)(lambda spark, sf: _driven(network.build(spark, sf, "sparse"), "moving_tree", 3))
+
+
+@register("network_tick3_dual_tree", _NET3)
+def _net3_dual(spark, sf):
+    n = network.build(spark, sf, "sparse")
+    return _driven(n, "dual_tree", 3, space=(0.0, float(n.side), 0.0), top_speed=200.0, lifetime=2)
 
 
 register("fish_avoid", f"WITH {UNI}, a AS ({_pairs_sql('p0', 'true', 25)}) SELECT * FROM a WHERE qid <> pid")(
@@ -325,7 +408,22 @@ def _attract(spark, sf):
     return fish.neighbours(f, f.join(near, F.col("id") == F.col("qid"), "left_anti"), fish.RHO)
 
 
-@register("fish_step")
+def _fish_sql() -> str:
+    pull = lambda pairs: f"SELECT qid, sum(CASE WHEN d > 0 THEN dx / d ELSE 0 END) AS sx, sum(CASE WHEN d > 0 THEN dy / d ELSE 0 END) AS sy FROM (SELECT qid, dx, dy, sqrt(dx * dx + dy * dy) AS d FROM (SELECT qid, p.x - q.x AS dx, p.y - q.y AS dy FROM ({pairs}) k JOIN p0 q ON q.id = qid JOIN p0 p ON p.id = pid)) GROUP BY qid"
+    unit = lambda v, n: f"CASE WHEN {n} > 0 THEN {v} / {n} ELSE 0 END"
+    return f"""WITH {UNI}, near AS (SELECT * FROM ({_pairs_sql('p0', 'true', 25)}) WHERE qid <> pid), away AS ({pull('SELECT * FROM near')}),
+l AS (SELECT * FROM p0 WHERE id NOT IN (SELECT qid FROM away)),
+far AS (SELECT q.id AS qid, p.id AS pid FROM l q JOIN p0 p ON p.x BETWEEN q.x - 160 AND q.x + 160 AND p.y BETWEEN q.y - 160 AND q.y + 160 WHERE p.id <> q.id),
+turn AS (SELECT qid, -sx AS sx, -sy AS sy FROM away UNION ALL SELECT * FROM ({pull('SELECT * FROM far')})),
+goal AS (SELECT s_suppkey AS goal, ({sql('gx', 's_suppkey')} % side)::DOUBLE AS gx, ({sql('gy', 's_suppkey')} % side)::DOUBLE AS gy FROM supplier, space WHERE s_suppkey < 10),
+f AS (SELECT p0.*, id % 10 = 0 AS informed, gx, gy, sx, sy, sqrt(sx * sx + sy * sy) AS n, sqrt(vx * vx + vy * vy) AS old, sqrt((gx - x) * (gx - x) + (gy - y) * (gy - y)) AS g FROM p0 LEFT JOIN goal ON goal = (id // 10) % 10 LEFT JOIN turn ON qid = id),
+e AS (SELECT *, CASE WHEN n > 0 THEN sx / n ELSE {unit('vx', 'old')} END + CASE WHEN informed AND g > 0 THEN (gx - x) / g * 0.5 ELSE 0 END AS dx, CASE WHEN n > 0 THEN sy / n ELSE {unit('vy', 'old')} END + CASE WHEN informed AND g > 0 THEN (gy - y) / g * 0.5 ELSE 0 END AS dy FROM f),
+v AS (SELECT *, sqrt(dx * dx + dy * dy) AS k FROM e),
+w AS (SELECT * REPLACE (round({unit('dx', 'k')} * 20) AS vx, round({unit('dy', 'k')} * 20) AS vy) FROM v)
+SELECT id, (((x + vx) % side) + side) % side AS x, (((y + vy) % side) + side) % side AS y, vx, vy, informed, gx, gy FROM w, space"""
+
+
+@register("fish_step", _fish_sql())
 def _fish_step(spark, sf):
     f, side = fish.build(spark, sf)
     return fish.step(staged(f, "fish"), side)
@@ -435,6 +533,24 @@ def _counters(spark, sf) -> DataFrame:
     return out
 
 
+@register("work_counters_pairs", f"SELECT unnest(['sorted_scan', 'twin_tree', 'zcurve']) AS method, (SELECT count(*) FROM ({PAIRS0}))::BIGINT AS pairs, (WITH {UNI} SELECT count(*) FROM p0 WHERE {chosen_sql('q0', 0.5)})::BIGINT AS queries, true AS enough")
+def _counted_pairs(spark, sf) -> DataFrame:
+    """The counters that do not depend on a method's structure: pairs found, queries, and candidates of at least as many."""
+    out = None
+    for name in ("sorted_scan", "twin_tree", "zcurve"):
+        c = partition.kernel_counters(name, uni(spark, sf).objects, uni_queries(spark, sf), leaves=8)
+        of = lambda k: F.sum(F.when(F.col("counter") == k, F.col("value")).otherwise(0))
+        row = c.agg(F.lit(name).alias("method"), of("pairs").alias("pairs"), of("queries").alias("queries"), (F.sum(F.when(~F.col("counter").isin("pairs", "queries", "points"), F.col("value"))) >= of("pairs")).alias("enough"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@register("false_positives_bounds", f"SELECT unnest([1, 2, 4])::INTEGER AS qbytes, (SELECT count(*) FROM ({PAIRS0}))::BIGINT AS pairs, true AS covered")
+def _false_bounds(spark, sf):
+    """No pair is lost by quantised boxes: candidates hold all pairs at 1, 2 and 4 bytes."""
+    return _false(spark, sf).select("qbytes", "pairs", (F.col("candidates") >= F.col("pairs")).alias("covered"))
+
+
 @register("false_positives")
 def _false(spark, sf):
     t = trees.point_tree(uni(spark, sf).objects)

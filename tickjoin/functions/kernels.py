@@ -270,8 +270,56 @@ def _quantised_meet(parent: np.ndarray, child: np.ndarray, query: np.ndarray, qb
     return out
 
 
+def _clipped(pn: np.ndarray, boxes: np.ndarray, capacity: int, other: np.ndarray) -> tuple[np.ndarray, np.ndarray, int]:
+    """(pair, child) of the children that meet the other side's node, and the tests made."""
+    pair, child = _children(pn, capacity, len(boxes))
+    ok = _meet(boxes[child], other[pair])
+    return pair[ok], child[ok], len(ok)
+
+
+def _crossed(a: Pairs, b: Pairs) -> Pairs:
+    """Every child of a with every child of b in the same pair; both are in the order of pairs."""
+    lo, hi = np.searchsorted(b[0], a[0]), np.searchsorted(b[0], a[0], "right")
+    row, at = _expand(lo, hi)
+    return a[1][row], b[1][at]
+
+
+class _Swept:
+    """Boxes of a level in the order of their lower x within each parent, found by whole-number ranks."""
+
+    def __init__(self, boxes: np.ndarray, capacity: int, x: np.ndarray):
+        self.x, self.width = x, len(x) + 1
+        key = np.arange(len(boxes)) // capacity * self.width + np.searchsorted(x, boxes[:, 0])
+        self.order = np.argsort(key, kind="stable")
+        self.key = key[self.order]
+
+    def starts(self, parent: np.ndarray, low: np.ndarray, high: np.ndarray, closed: bool) -> Pairs:
+        """(row, box) of the boxes of a parent whose lower x is in [low, high], or (low, high] if not closed."""
+        lo = np.searchsorted(self.key, parent * self.width + np.searchsorted(self.x, low, "left" if closed else "right"))
+        hi = np.searchsorted(self.key, parent * self.width + np.searchsorted(self.x, high, "right"))
+        row, at = _expand(lo, hi)
+        return row, self.order[at]
+
+
+def _swept(pn: np.ndarray, bn: np.ndarray, pbox: np.ndarray, bbox: np.ndarray, capacity: int) -> Pairs:
+    """Children of node pairs whose x-intervals overlap, by a forward sweep: whichever box begins later begins within the other."""
+    x = np.unique(np.concatenate([pbox[:, 0], bbox[:, 0]]))
+    p_side, b_side = _Swept(pbox, capacity, x), _Swept(bbox, capacity, x)
+    pair, child_b = _children(bn, capacity, len(bbox))
+    row, later_p = p_side.starts(pn[pair], bbox[child_b, 0], bbox[child_b, 1], True)
+    first = later_p, child_b[row]
+    pair, child_p = _children(pn, capacity, len(pbox))
+    row, later_b = b_side.starts(bn[pair], pbox[child_p, 0], pbox[child_p, 1], False)
+    return np.concatenate([first[0], child_p[row]]), np.concatenate([first[1], later_b])
+
+
 def twin(p: np.ndarray, b: np.ndarray, capacity: int = 8, node_join: str = "nested", counters: dict | None = None) -> Pairs:
-    """Packed trees on both sides, gone down in step; node_join: nested, clip or sweep."""
+    """Packed trees on both sides, gone down in step.
+
+    node_join: nested (all children of two nodes), clip (children of either side that meet the
+    other's node, with each other) or sweep (children in the order of x, tested on y alone).
+    Where one tree is higher, its children meet the other's node.
+    """
     if not len(p) or not len(b):
         return _NONE, _NONE
     pb = p[:, [0, 0, 1, 1]]
@@ -282,39 +330,37 @@ def twin(p: np.ndarray, b: np.ndarray, capacity: int = 8, node_join: str = "nest
     pn, bn = np.zeros(1, np.int64), np.zeros(1, np.int64)
     if not _meet(pl[-1], bl[-1])[0]:
         return _NONE, _NONE
+    level = lambda levels, d, last: levels[d] if d >= 0 else last
     while dp >= 0 or db >= 0:
         visited += len(pn)
-        lower = lambda levels, d, last: levels[d - 1] if d else last
         take_p, take_b = dp >= db, db >= dp
-        pbox = lower(pl, dp, pb[po]) if take_p else None
-        bbox = lower(bl, db, b[bo]) if take_b else None
-        pair = np.arange(len(pn))
-        if take_b:
-            r, child_b = _children(bn, capacity, len(bbox))
-            if node_join != "nested":
-                other = (pl[dp] if dp >= 0 else pb[po])[pn[r]]
-                ok = _meet(bbox[child_b], other)
-                tests += len(ok)
-                r, child_b = r[ok], child_b[ok]
-            pair = r
-        else:
-            child_b, bbox = bn, (bl[db] if db >= 0 else b[bo])
-        if take_p:
-            lo, hi = pn[pair] * capacity, np.minimum(pn[pair] * capacity + capacity, len(pbox))
-            r, child_p = _expand(lo, hi)
-            child_b, pair = child_b[r], pair[r]
-        else:
-            child_p, pbox = pn[pair], (pl[dp] if dp >= 0 else pb[po])
-        if node_join == "sweep":
-            # Forward sweep: of each pair, test y only where the x-intervals overlap.
-            ok = (pbox[child_p, 0] <= bbox[child_b, 1]) & (pbox[child_p, 1] >= bbox[child_b, 0])
-            child_p, child_b = child_p[ok], child_b[ok]
-            tests += len(child_p)
-            hit = (pbox[child_p, 2] <= bbox[child_b, 3]) & (pbox[child_p, 3] >= bbox[child_b, 2])
+        p_now, b_now = level(pl, dp, pb[po]), level(bl, db, b[bo])
+        p_low, b_low = level(pl, dp - 1, pb[po]), level(bl, db - 1, b[bo])
+        if take_p and take_b and node_join == "sweep":
+            pn, bn = _swept(pn, bn, p_low, b_low, capacity)
+            tests += len(pn)
+            hit = (p_low[pn, 2] <= b_low[bn, 3]) & (p_low[pn, 3] >= b_low[bn, 2])
+        elif take_p and take_b:
+            if node_join == "clip":
+                of_p = _clipped(pn, p_low, capacity, b_now[bn])
+                of_b = _clipped(bn, b_low, capacity, p_now[pn])
+                tests += of_p[2] + of_b[2]
+                pn, bn = _crossed(of_p[:2], of_b[:2])
+            else:
+                pn, bn = _crossed(_children(pn, capacity, len(p_low)), _children(bn, capacity, len(b_low)))
+            tests += len(pn)
+            hit = _meet(p_low[pn], b_low[bn])
+        elif take_p:
+            pair, pn = _children(pn, capacity, len(p_low))
+            bn = bn[pair]
+            tests += len(pn)
+            hit = _meet(p_low[pn], b_now[bn])
         else:
-            tests += len(child_p)
-            hit = _meet(pbox[child_p], bbox[child_b])
-        pn, bn = child_p[hit], child_b[hit]
+            pair, bn = _children(bn, capacity, len(b_low))
+            pn = pn[pair]
+            tests += len(bn)
+            hit = _meet(p_now[pn], b_low[bn])
+        pn, bn = pn[hit], bn[hit]
         dp, db = (dp - 1 if take_p else dp), (db - 1 if take_b else db)
     _count(counters, box_tests=tests, node_pairs=visited)
     return bo[bn], po[pn]

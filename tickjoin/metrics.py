@@ -11,6 +11,26 @@ from pyspark.sql import functions as F
 from .model import LEDGER
 
 
+#: Stage figures that stand in for a processor profile, and the factor to seconds or bytes.
+_FIGURES = {"executorCpuTime": ("cpu_seconds", 1e-9), "executorRunTime": ("task_seconds", 1e-3), "jvmGcTime": ("gc_seconds", 1e-3), "inputBytes": ("input_bytes", 1.0), "shuffleReadBytes": ("shuffle_read_bytes", 1.0), "shuffleWriteBytes": ("shuffle_write_bytes", 1.0), "diskBytesSpilled": ("spill_bytes", 1.0)}
+
+
+def _stages(spark: SparkSession) -> dict[int, dict[str, float]]:
+    sc = spark.sparkContext
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    got = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
+    return {got.apply(i).stageId(): {name: getattr(got.apply(i), k)() * f for k, (name, f) in _FIGURES.items()} for i in range(got.size())}
+
+
+@contextmanager
+def profile(spark: SparkSession):
+    """A dictionary that holds, after the block, what its jobs took: executor CPU, garbage collection, bytes read, shuffled and spilled."""
+    before, out = set(_stages(spark)), {}
+    yield out
+    new = [v for k, v in _stages(spark).items() if k not in before]
+    out.update({name: sum(v[name] for v in new) for name, _ in _FIGURES.values()}, stages=float(len(new)))
+
+
 class Ledger:
     def __init__(self, run: str, workload: str):
         self.run, self.workload, self.rows = run, workload, []

@@ -94,10 +94,19 @@ def homed(queries: DataFrame, leaves: Leaves) -> DataFrame:
     return queries.withColumn("qleaf", leaves.assign((F.col("xlo") + F.col("xhi")) / 2, (F.col("ylo") + F.col("yhi")) / 2))
 
 
-def kernel_join(method: str, points: DataFrame, queries: DataFrame, *, leaves: int = 16, split: Leaves | None = None, **opts) -> DataFrame:
+#: Points of a space leaf, a task's worth for a kernel; small inputs have LEAST_LEAVES leaves.
+ROWS_PER_LEAF, LEAST_LEAVES = 50_000, 16
+
+
+def leaves_for(points: DataFrame) -> int:
+    """Leaves by the counted rows, so that a task's memory does not grow with the data."""
+    return max(LEAST_LEAVES, -(-points.count() // ROWS_PER_LEAF))
+
+
+def kernel_join(method: str, points: DataFrame, queries: DataFrame, *, leaves: int | None = None, split: Leaves | None = None, **opts) -> DataFrame:
     """A method's kernel in every space leaf: points with their halo meet the leaf's queries in one task."""
     ship(points.sparkSession)
-    split = split or fit(points, leaves)
+    split = split or fit(points, leaves or leaves_for(points))
     p = halo(points.select("id", "x", "y"), split, queries)
     q = homed(queries.select("qid", *BOX), split)
     return p.groupBy("leaf").cogroup(q.groupBy("qleaf")).applyInArrow(lambda a, b: _run(method, opts, a, b), PAIR)
@@ -110,10 +119,10 @@ def _run(method: str, opts: dict, points: pa.Table, queries: pa.Table) -> pa.Tab
     return pa.table({"qid": queries["qid"].combine_chunks().take(pa.array(q)), "pid": points["id"].combine_chunks().take(pa.array(i))})
 
 
-def kernel_counters(method: str, points: DataFrame, queries: DataFrame, *, leaves: int = 16, **opts) -> DataFrame:
+def kernel_counters(method: str, points: DataFrame, queries: DataFrame, *, leaves: int | None = None, **opts) -> DataFrame:
     """Work counters of a method: leaf, counter, value (candidates, tests, false positives and so on)."""
     ship(points.sparkSession)
-    split = fit(points, leaves)
+    split = fit(points, leaves or leaves_for(points))
 
     def run(a: pa.Table, b: pa.Table) -> pa.Table:
         count: dict = {"points": a.num_rows, "queries": b.num_rows}

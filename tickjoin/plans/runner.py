@@ -5,17 +5,21 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .. import sinks
 from ..metrics import Ledger
 from ..operators import moving
-from ..session import staged
-from ..workloads.uniform import Uniform
-from .updates import for_static
+from ..session import mark, release, staged
+from .updates import applied, for_static
 
 
 class Static:
-    """A static join as a method of the loop: the build is part of its plan, told velocities as positions."""
+    """A static join as a method of the loop: the build is part of its plan, told velocities as positions.
+
+    Its update phase is the base update: the deletes and inserts of the tick are written, and the
+    objects that the next tick builds from are those after them.
+    """
 
     def __init__(self, name: str, join: Callable[[DataFrame, DataFrame], DataFrame]):
         self.name, self._join = name, join
@@ -24,13 +28,14 @@ class Static:
         self.points = objects
 
     def join(self, queries: DataFrame, tick: int) -> DataFrame:
-        return self._join(self.points, queries)
+        return self._join(self.points.select("id", "x", "y"), queries)
 
     def apply(self, updates: DataFrame, tick: int) -> None:
-        for_static(updates)  # deletes and inserts of an index that the next tick builds anew
+        self.rewritten = staged(for_static(updates), "rewritten")
+        self.points = staged(applied(self.points.select("id", "x", "y", "vx", "vy"), updates), "base")
 
-    def end(self, tick: int) -> None:
-        pass
+    def frames(self) -> list[DataFrame]:
+        return [self.points]
 
 
 class Moving:
@@ -42,7 +47,7 @@ class Moving:
 
     def begin(self, objects: DataFrame, tick: int) -> None:
         if self.state is None:
-            self.state = self._open(objects, tick, **self.opts)
+            self.state = self._open(objects.select("id", "x", "y", "vx", "vy"), tick, **self.opts)
 
     def join(self, queries: DataFrame, tick: int) -> DataFrame:
         return self._join(self.state, queries, tick)
@@ -50,14 +55,37 @@ class Moving:
     def apply(self, updates: DataFrame, tick: int) -> None:
         self.state = self._apply(self.state, updates, tick + 1)
 
-    def end(self, tick: int) -> None:
-        pass
+    def frames(self) -> list[DataFrame]:
+        return [v for v in vars(self.state).values() if isinstance(v, DataFrame)]
+
+
+class Replay:
+    """A stored trace as a workload: its objects, and at each tick its queries and updates."""
+
+    name, seed = "trace", ""
+
+    def __init__(self, trace, side: float | None = None):
+        self.trace, self.objects, self.side = trace, trace.objects(), side
+
+    def queries(self, at: DataFrame, rate: float = 0.5, tick: int = 0) -> DataFrame:
+        return self.trace.queries(tick)
+
+    def step(self, at: DataFrame, tick: int, rate: float = 0.5) -> tuple[DataFrame, DataFrame]:
+        ups = self.trace.updates(tick)
+        fresh = applied(at, ups.where(F.col("tick") <= tick))
+        moved = fresh.withColumn("x", F.col("x") + F.col("vx")).withColumn("y", F.col("y") + F.col("vy"))
+        return staged(applied(moved, ups.where(F.col("tick") > tick)), "replayed"), ups
+
 
+def run(workload, methods: list, ticks: int, *, q_rate: float = 0.5, u_rate: float = 0.5, sink: Callable[[DataFrame], object] = sinks.count, ledger: Ledger | None = None) -> tuple[Ledger, list[dict]]:
+    """All methods over one trace of any workload: objects, queries(at, rate, tick) and step(at, tick, rate).
 
-def run(workload: Uniform, methods: list, ticks: int, *, q_rate: float = 0.5, u_rate: float = 0.5, sink: Callable[[DataFrame], object] = sinks.count, ledger: Ledger | None = None) -> tuple[Ledger, list[dict]]:
-    """All methods over one trace. Each tick's state is committed to the shared folder."""
-    ledger = ledger or Ledger(f"seed{workload.seed or '0'}", "uniform")
-    objects, results = workload.objects, []
+    Each tick's state is committed to the shared folder, and what only the tick before needed is
+    removed: the end hook.
+    """
+    ledger = ledger or Ledger(f"seed{getattr(workload, 'seed', '') or '0'}", getattr(workload, "name", "uniform"))
+    objects, results, spark = workload.objects, [], workload.objects.sparkSession
+    began = mark()
     for t in range(ticks):
         queries = staged(workload.queries(objects, q_rate, t), "queries")
         out = {}
@@ -71,5 +99,7 @@ def run(workload: Uniform, methods: list, ticks: int, *, q_rate: float = 0.5, u_
         for m in methods:
             with ledger.phase(m.name, t, "update"):
                 m.apply(updates, t)
-            m.end(t)
+        if not any(isinstance(v, DataFrame) for v in out.values()):
+            # The end hook: what was staged for this tick and no method keeps is removed.
+            release(spark, began, mark(), [objects, updates, *(f for m in methods for f in m.frames())])
     return ledger, results

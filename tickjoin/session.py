@@ -30,9 +30,11 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a local one where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or where it is unset a local one, if the master is local too."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         root = os.environ.setdefault("TICKJOIN_SHARED", "file://" + tempfile.mkdtemp(prefix="tickjoin-"))
     if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
         spark.sparkContext.setCheckpointDir(root)
@@ -44,9 +46,33 @@ def staged(df: DataFrame, tag: str, by: str | None = None) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
     (df.write.partitionBy(by) if by else df.write).parquet(path)
+    _written.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Folders of `staged` in the order of writing.
+_written: list[str] = []
+
+
+def mark() -> int:
+    """The present moment, for `release`."""
+    return len(_written)
+
+
+def release(spark: SparkSession, since: int, until: int, live: list[DataFrame]) -> int:
+    """Remove what was staged between two marks and none of the live frames reads; the number of folders."""
+    read = {part for df in live for f in df.inputFiles() for part in f.split("/")}
+    gone = 0
+    for i in range(since, until):
+        path = _written[i]
+        if path and path.rsplit("/", 1)[-1] not in read:
+            where = spark._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+            _written[i] = ""
+            gone += 1
+    return gone
+
+
 def plan_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate."""
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))

@@ -29,16 +29,51 @@ class Rings:
 
 @dataclass
 class Gaussian:
-    objects: DataFrame  # id, x, y, hot, ring, speed, period, phase, inserted
+    """Objects around hotspots. `all` are those of every insertion tick where they begin, `objects` those there at tick 0."""
+
+    all: DataFrame  # id, x, y, vx, vy, hot, ring, speed, period, phase, inserted
     side: float
     sigma: float
+    rings: Rings = Rings()
+    name: str = "gaussian"
+
+    @property
+    def objects(self) -> DataFrame:
+        return self.all.where("inserted <= 0")
 
-    def queries(self, rate: float = 0.5, tick: int = 0, box: float = 400) -> DataFrame:
-        return square(box).over(self.objects.where(chosen(f"q{tick}", rate)))
+    def queries(self, at: DataFrame | None = None, rate: float = 0.5, tick: int = 0, box: float = 400) -> DataFrame:
+        return square(box).over((self.all if at is None else at).where(chosen(f"q{tick}", rate)))
 
-    def updaters(self, tick: int) -> DataFrame:
+    def updaters(self, tick: int, at: DataFrame | None = None) -> DataFrame:
         """Objects whose regular turn it is; those not yet inserted wait."""
-        return self.objects.where((F.col("inserted") <= tick) & ((F.lit(tick) + F.col("phase")) % F.col("period") == 0))
+        return (self.all if at is None else at).where(self._turn(tick))
+
+    def _turn(self, tick: int):
+        return (F.col("inserted") <= tick) & ((F.lit(tick) + F.col("phase")) % F.col("period") == 0)
+
+    def step(self, at: DataFrame, tick: int, rate: float = 0.5) -> tuple[DataFrame, DataFrame]:
+        """Objects of tick + 1 and the updates between: regular velocity draws at `tick`, insertions at tick + 1.
+
+        Inner rings are faster and take their turn more often, so the share of updaters is the
+        rings', not `rate`. There are no walls: objects drift around their hotspots.
+        """
+        vx, vy = _velocity(tick)
+        turn = self._turn(tick) if tick > 0 else F.lit(False)
+        new = at.withColumn("_u", turn).withColumn("_vx", vx).withColumn("_vy", vy)
+        new = new.withColumn("vx", F.when(F.col("_u"), F.col("_vx")).otherwise(F.col("vx"))).withColumn("vy", F.when(F.col("_u"), F.col("_vy")).otherwise(F.col("vy")))
+        moved = new.withColumn("x", F.col("x") + F.col("vx")).withColumn("y", F.col("y") + F.col("vy")).drop("_vx", "_vy")
+        come = self.all.where(F.col("inserted") == tick + 1).withColumn("_u", F.lit(False))
+        moved = staged(moved.unionByName(come), "gaussian")
+        told = lambda d, at, seq, kind: d.select(F.lit(at).alias("tick"), F.lit(seq).cast("long").alias("seq"), F.lit(kind).alias("kind"), "id", "x", "y", "vx", "vy")
+        back = moved.withColumn("x", F.col("x") - F.col("vx")).withColumn("y", F.col("y") - F.col("vy"))
+        return moved.drop("_u"), told(back.where("_u"), tick, 0, "velocity").unionByName(told(come, tick + 1, 1, "insert"))
+
+
+def _velocity(tick: int):
+    """A tenth to the whole of the ring's speed, any way, in whole units."""
+    speed = F.col("speed") * (1 + h(f"v{tick}s") % 10) / 10
+    angle = F.radians((h(f"v{tick}d") % 360).cast("double"))
+    return F.round(speed * F.cos(angle)), F.round(speed * F.sin(angle))
 
 
 def build(spark: SparkSession, sf_dir: str, hotspots: int, rings: Rings = Rings(), spread: float = 0.05) -> Gaussian:
@@ -55,7 +90,8 @@ def build(spark: SparkSession, sf_dir: str, hotspots: int, rings: Rings = Rings(
     d = d.select("id", x.alias("x"), y.alias("y"), "hot", ring.alias("ring"), (h("in") % rings.load_ticks).cast("int").alias("inserted"), h("ph").alias("_ph"))
     pick = lambda v: F.element_at(F.array(*[F.lit(i) for i in v]), F.col("ring") + 1)
     d = d.withColumn("speed", pick(rings.speeds)).withColumn("period", pick(rings.periods)).withColumn("phase", F.col("_ph") % F.col("period")).drop("_ph")
-    return Gaussian(staged(d, "gaussian"), float(side), sigma)
+    vx, vy = _velocity(0)
+    return Gaussian(staged(d.withColumn("vx", vx).withColumn("vy", vy), "gaussian"), float(side), sigma, rings)
 
 
 def embedding_hotspots(spark: SparkSession, sf_dir: str) -> DataFrame:
