@@ -1,12 +1,14 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; one JSON line.
 
-Arguments name experiments of tickjoin.bench to run instead (python bench.py e12 e18), each printing its ledger.
+Arguments name experiments of tickjoin.bench to run instead (python bench.py e12 e18), each printing its
+ledger; `python bench.py cores` measures the speed-up over cores.
 """
 
 from __future__ import annotations
 
 import json
 import os
+import subprocess
 import sys
 import time
 
@@ -32,6 +34,17 @@ def session() -> SparkSession:
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     spark = session()
+    if sys.argv[1:] == ["cores"]:  # speed-up: this program again on 1, 2, 4, ... cores
+        spark.stop()
+        for n in (1, 2, 4, 8, 12):
+            if n <= (os.cpu_count() or 1):
+                subprocess.run([sys.executable, __file__, "speed_up"], env=os.environ | {"BENCH_CPUS": str(n)}, check=True)
+        return
+    if sys.argv[1:] == ["speed_up"]:
+        from tickjoin import bench
+
+        print(json.dumps({"cores": spark.sparkContext.defaultParallelism, "seconds": bench.speed_up(spark, sf_dir)}))
+        return
     if sys.argv[1:]:
         from tickjoin import bench
 

@@ -15,20 +15,31 @@ from .model import LEDGER
 _FIGURES = {"executorCpuTime": ("cpu_seconds", 1e-9), "executorRunTime": ("task_seconds", 1e-3), "jvmGcTime": ("gc_seconds", 1e-3), "inputBytes": ("input_bytes", 1.0), "shuffleReadBytes": ("shuffle_read_bytes", 1.0), "shuffleWriteBytes": ("shuffle_write_bytes", 1.0), "diskBytesSpilled": ("spill_bytes", 1.0)}
 
 
-def _stages(spark: SparkSession) -> dict[int, dict[str, float]]:
+def _stages(spark: SparkSession):
+    """Spark's record of stages, and the places in it from the newest stage on."""
     sc = spark.sparkContext
     sc._jsc.sc().listenerBus().waitUntilEmpty()
     got = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), None)
-    return {got.apply(i).stageId(): {name: getattr(got.apply(i), k)() * f for k, (name, f) in _FIGURES.items()} for i in range(got.size())}
+    n = got.size()
+    newest_first = n < 2 or got.apply(0).stageId() > got.apply(n - 1).stageId()
+    return got, range(n) if newest_first else range(n - 1, -1, -1)
 
 
 @contextmanager
 def profile(spark: SparkSession):
     """A dictionary that holds, after the block, what its jobs took: executor CPU, garbage collection, bytes read, shuffled and spilled."""
-    before, out = set(_stages(spark)), {}
+    got, places = _stages(spark)
+    last, out = max((got.apply(i).stageId() for i in places[:1]), default=-1), {}
     yield out
-    new = [v for k, v in _stages(spark).items() if k not in before]
-    out.update({name: sum(v[name] for v in new) for name, _ in _FIGURES.values()}, stages=float(len(new)))
+    got, places = _stages(spark)
+    out.update({name: 0.0 for name, _ in _FIGURES.values()}, stages=0.0)
+    for i in places:
+        stage = got.apply(i)
+        if stage.stageId() <= last:
+            break
+        out["stages"] += 1
+        for figure, (name, factor) in _FIGURES.items():
+            out[name] += getattr(stage, figure)() * factor
 
 
 class Ledger:
