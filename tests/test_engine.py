@@ -180,3 +180,13 @@ def test_leaves_follow_the_rows(spark):
 
     assert partition.leaves_for(spark.range(10)) == partition.LEAST_LEAVES
     assert partition.leaves_for(spark.range(partition.ROWS_PER_LEAF * 40 + 1)) == 41
+
+
+def test_trees_on_one_line(spark):
+    """All points share x, so every member falls into the last slab; the root keeps number 0."""
+    p = spark.range(1000).select("id", F.lit(5.0).alias("x"), F.col("id").cast("double").alias("y"))
+    q = square(10).over(p.where("id % 10 = 0"))
+    want = sorted(map(tuple, keyed.brute(p, q).collect()))
+    assert len(want) == 1095
+    for join in (trees.packed_tree, trees.quantised_tree, trees.twin_tree):
+        assert sorted(map(tuple, join(p, q, capacity=8, fanout=8).collect())) == want

@@ -8,6 +8,7 @@ sorted globally: slabs are ranges, numbers are windows within a slab.
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -45,8 +46,27 @@ def bucket(v: Column, bounds: list[float]) -> Column:
     return pick(0, len(bounds))
 
 
+def _levels(sizes: dict[int, int], capacity: int, fanout: int) -> tuple[list[int], int]:
+    """(nodes of each level, leaves first; the last level whose nodes lie within slabs) from the members of each slab."""
+    runs = {slab: -(-size // capacity) for slab, size in sizes.items()}
+    counts, inner = [sum(runs.values())], 0
+    while max(runs.values(), default=1) > 1:
+        runs = {slab: -(-run // fanout) for slab, run in runs.items()}
+        counts.append(sum(runs.values()))
+        inner += 1
+    slabs = set(runs)
+    while len(slabs) > 1:
+        slabs = {slab // fanout for slab in slabs}
+        counts.append(len(slabs))
+    return counts, inner
+
+
 def pack(boxes: DataFrame, key: str, capacity: int = 64, fanout: int = 64) -> Tree:
-    """Tree over boxes (key, box columns, others); members are ordered by box centre."""
+    """Tree over boxes (key, box columns, others); members are ordered by box centre.
+
+    A node's number on every level follows from its leaf's slab and run, and the height from the
+    sizes of the slabs, so all levels are one table made by one job. The root is number 0.
+    """
     n = boxes.count()
     leaves = max(1, -(-n // capacity))
     slabs = min(SLABS, max(1, round(leaves ** 0.5)))
@@ -55,22 +75,23 @@ def pack(boxes: DataFrame, key: str, capacity: int = 64, fanout: int = 64) -> Tr
     at = F.row_number().over(W.partitionBy("_slab").orderBy("_cy", key)) - 1
     members = mid.withColumn("_slab", bucket(F.col("_cx"), bounds).cast("long")).withColumn("_at", at)
     members = staged(members.withColumn("leaf", F.col("_slab") * _SLAB + F.floor(F.col("_at") / capacity)).drop("_cx", "_cy", "_at", "_slab"), "members")
+    sizes = dict(members.groupBy(F.floor(F.col("leaf") / _SLAB)).count().collect())  # a row a slab
+    counts, inner = _levels(sizes, capacity, fanout)
+    slab, run = F.floor(F.col("leaf") / _SLAB), F.col("leaf") % _SLAB
+
+    def number(level: int) -> Column:
+        if level == len(counts) - 1:
+            return F.lit(0).cast("long")
+        return (slab * _SLAB + F.floor(run / fanout**level) if level <= inner else F.floor(slab / fanout ** (level - inner)) * _SLAB).cast("long")
+
     box = [F.min("xlo").alias("xlo"), F.max("xhi").alias("xhi"), F.min("ylo").alias("ylo"), F.max("yhi").alias("yhi")]
-    level = members.groupBy(F.col("leaf").alias("node")).agg(*box, F.count(F.lit(1)).alias("n"))
-    nodes, counts = [], []
-    slab, run = F.floor(F.col("node") / _SLAB), F.col("node") % _SLAB
-    while True:
-        top = level.agg(F.max(slab), F.max(run), F.count(F.lit(1))).first()
-        if (top[2] or 0) <= 1:
-            nodes.append(staged(level.withColumn("parent", F.lit(None).cast("long")), "nodes"))
-            counts.append(top[2] or 0)
-            return Tree(members, nodes, counts)
-        # Nodes of a slab first; when every slab is one node, slabs.
-        parent = slab * _SLAB + F.floor(run / fanout) if top[1] else F.floor(slab / fanout) * _SLAB
-        done = staged(level.withColumn("parent", parent.cast("long")), "nodes")
-        nodes.append(done)
-        counts.append(top[2])
-        level = done.groupBy(F.col("parent").alias("node")).agg(*box, F.sum("n").alias("n"))
+    above = lambda level: number(level + 1) if level + 1 < len(counts) else F.lit(None).cast("long")
+    each = [F.struct(F.lit(k).alias("level"), number(k).alias("node"), above(k).alias("parent")) for k in range(len(counts))]
+    nodes = members.groupBy("leaf").agg(*box, F.count(F.lit(1)).alias("n")).select(F.explode(F.array(*each)).alias("at"), *BOX, "n")
+    nodes = staged(nodes.groupBy("at.level", "at.node", "at.parent").agg(*box, F.sum("n").alias("n")), "nodes", "level")
+    if len(counts) == 1:
+        members = members.withColumn("leaf", F.lit(0).cast("long"))
+    return Tree(members, [nodes.where(F.col("level") == k).select("node", *BOX, "n", "parent") for k in range(len(counts))], counts)
 
 
 def point_tree(points: DataFrame, capacity: int = 64, fanout: int = 64) -> Tree:
@@ -110,27 +131,50 @@ def _scaled(v: Column, lo: str, hi: str, top: int) -> Column:
     return F.when(span > 0, F.least(F.greatest((v - F.col(lo)) / span, F.lit(0.0)), F.lit(1.0)) * top).otherwise(F.lit(0.0))
 
 
-def quantised_candidates(tree: Tree, queries: DataFrame, qbytes: int = 2) -> DataFrame:
-    """Query-point candidates of the descent on boxes quantised within their parents; x and y come along."""
+def _codes(boxes: str, frame: str, top: int, column) -> list[Column]:
+    """A box on the scale of a frame, rounded outwards, in the order of BOX."""
+    return [getattr(F, r)(_scaled(column(boxes + c), frame + c[0] + "lo", frame + c[0] + "hi", top)) for c, r in zip(BOX, ("floor", "ceil") * 2, strict=True)]
+
+
+def quantise(tree: Tree, qbytes: int = 2) -> list[DataFrame]:
+    """Per level, leaves first: a row a node with its exact box and its children as codes within it.
+
+    Codes are written once. A child's exact box is found in its own row only; the members of a
+    leaf, which have no row of their own, keep their point beside the codes. A row holds at
+    most `capacity` or `fanout` children.
+    """
     top = (1 << (8 * qbytes)) - 1
     kind = {1: "short", 2: "int", 4: "long"}[qbytes]
-    levels = [(tree.nodes[k].select("node", "parent", *BOX), tree.counts[k]) for k in range(tree.height - 2, -1, -1)]
-    members = tree.members.select(F.col("pid").alias("node"), F.col("leaf").alias("parent"), *BOX)
+
+    def coded(level: int) -> DataFrame:
+        if level:
+            kids, more = tree.nodes[level - 1].select(F.col("node").alias("kid"), F.col("parent").alias("up"), *BOX), []
+        else:
+            kids, more = tree.members.select(F.col("pid").alias("kid"), F.col("leaf").alias("up"), *BOX, "x", "y"), ["x", "y"]
+        frame = small(_named(tree.nodes[level].select("node", *BOX), "f"), tree.counts[level])
+        kids = kids.join(frame, F.col("up") == F.col("fnode"))
+        code = [c.cast(kind).alias("c" + n) for c, n in zip(_codes("", "f", top, F.col), BOX, strict=True)]
+        row = F.struct("kid", *code, *more)
+        return staged(kids.groupBy(F.col("fnode").alias("node"), *["f" + c for c in BOX]).agg(F.collect_list(row).alias("kids")), "codes")
+
+    with ThreadPoolExecutor(tree.height) as levels:
+        return list(levels.map(coded, range(tree.height)))
+
+
+def quantised_candidates(tree: Tree, queries: DataFrame, qbytes: int = 2) -> DataFrame:
+    """Query-point candidates of the descent on boxes quantised within their parents; x and y come along.
+
+    One equi-join a level: a box meets a node's row, is put on the scale of the node's box, and
+    is compared with the codes of its children.
+    """
+    top = (1 << (8 * qbytes)) - 1
     front = queries.select("qid", *BOX).withColumn("at", _root(tree))
-    front = front.join(F.broadcast(_named(tree.nodes[-1].select(*BOX), "p")), _meets("", "p"))
-    parents = tree.nodes[-1]
-    for kids, count in [*levels, (members, None)]:
-        p = _named(parents.select("node", *BOX), "p")
-        k = _named(kids, "k").join(small(p, tree.counts[-1] if count is None and tree.height == 1 else 0), F.col("kparent") == F.col("pnode"))
-        code = [getattr(F, r)(_scaled(F.col("k" + c), "p" + c[0] + "lo", "p" + c[0] + "hi", top)).cast(kind).alias("c" + c) for c, r in (("xlo", "floor"), ("xhi", "ceil"), ("ylo", "floor"), ("yhi", "ceil"))]
-        # A node travels as its number and four small integers; its exact box only as the frame of the next level.
-        k = k.select("knode", "kparent", *code, *[F.col("k" + c).alias("n" + c) for c in BOX])
-        frame = [getattr(F, r)(_scaled(F.col(c), "p" + c[0] + "lo", "p" + c[0] + "hi", top)).cast("long").alias("f" + c) for c, r in (("xlo", "floor"), ("xhi", "ceil"), ("ylo", "floor"), ("yhi", "ceil"))]
-        asked = front.select("qid", *BOX, "at", *frame)
-        j = asked.join(small(k, count if count is not None else 1 << 60), (F.col("at") == F.col("kparent")) & _meets("f", "c"))
-        front = j.select("qid", *BOX, F.col("knode").alias("at"), *[F.col("n" + c).alias("p" + c) for c in BOX])
-        parents = kids
-    return front.select("qid", *BOX, F.col("at").alias("pid"), F.col("pxlo").alias("x"), F.col("pylo").alias("y"))
+    for level, rows in reversed(list(enumerate(quantise(tree, qbytes)))):
+        asked = front.join(small(rows, tree.counts[level] * 64), (F.col("at") == F.col("node")) & _meets("", "f"))
+        scaled = [c.cast("long").alias("q" + n) for c, n in zip(_codes("", "f", top, F.col), BOX, strict=True)]
+        front = asked.select("qid", *BOX, *scaled, F.inline("kids")).where(_meets("q", "c"))
+        front = front.select("qid", *BOX, F.col("kid").alias("at"), *([] if level else ["x", "y"]))
+    return front.withColumnRenamed("at", "pid")
 
 
 def quantised_tree(points: DataFrame, queries: DataFrame, *, capacity: int = 64, fanout: int = 64, qbytes: int = 2) -> DataFrame:
@@ -143,8 +187,10 @@ def twin_tree(points: DataFrame, queries: DataFrame, *, capacity: int = 64, fano
     node_join: `nested` tests all pairs of children of a meeting pair; `clip` first drops
     children that miss the other pair's node; `sweep` lets pairs through that overlap in x and tests y after.
     """
-    pt = point_tree(points, capacity, fanout)
-    qt = pack(queries.select("qid", *BOX), "qid", capacity, fanout)
+    with ThreadPoolExecutor(2) as both:  # the two trees do not need each other
+        of_points = both.submit(point_tree, points, capacity, fanout)
+        qt = pack(queries.select("qid", *BOX), "qid", capacity, fanout)
+        pt = of_points.result()
     front = _named(qt.nodes[-1].select("node", *BOX), "q").join(F.broadcast(_named(pt.nodes[-1].select("node", *BOX), "p")), _meets("q", "p"))
     dq, dp = qt.height - 1, pt.height - 1
     while dq > 0 or dp > 0:
