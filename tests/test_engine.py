@@ -10,6 +10,7 @@ from tickjoin.plans import partition, planner, runner, updates
 from tickjoin.streaming import ticks
 from tickjoin.workloads import uniform
 
+SF = "/root/testdata/sf0.001"
 TICK0 = (12475, 297124379)
 STATIC = [n for n in catalog.ORACLES if catalog.ORACLES[n] == catalog.PAIRS0]
 
@@ -190,3 +191,35 @@ def test_trees_on_one_line(spark):
     assert len(want) == 1095
     for join in (trees.packed_tree, trees.quantised_tree, trees.twin_tree):
         assert sorted(map(tuple, join(p, q, capacity=8, fanout=8).collect())) == want
+
+
+def test_dual_tree_runs(spark):
+    """Small batches write about their own rows; epochs turn, rows move, and the results stay exact."""
+    u = uniform.build(spark, SF)
+    objects = u.objects
+    s = moving.open_dual(objects, 0, lifetime=3, leaf=16, space=(0.0, u.side, 0.0), top_speed=200.0)
+    n, told = objects.count(), 0
+    for t in range(7):
+        objects, ups = u.step(objects, t, 0.01)
+        s = moving.apply_dual(s, ups, t + 1)
+        told += ups.count()
+        if (t + 1) // 3 < 2:
+            assert 0 < s.written <= told < n
+    assert {r.epoch for r in s.runs} <= {1, 2}
+    # What is live is each object once.
+    live = moving._all([moving._live(s, r).select("id") for r in s.runs])
+    assert live.count() == live.distinct().count() == n
+    q = u.queries(objects, 0.5, 7)
+    assert digest(moving.join_dual(s, q, 7)) == digest(keyed.uniform_grid(objects.select("id", "x", "y"), q))
+
+
+def test_dual_tree_deletes_and_inserts(spark):
+    rows = [(i, float(i), float(i), 0.0, 0.0) for i in range(10)]
+    s = moving.open_dual(spark.createDataFrame(rows, "id long, x double, y double, vx double, vy double"), 0, leaf=2, space=(0.0, 100.0, 0.0), top_speed=1.0)
+    batch = lambda rows: spark.createDataFrame(rows, "tick int, seq long, kind string, id long, x double, y double, vx double, vy double")
+    s = moving.apply_dual(s, batch([(1, 0, "delete", 3, None, None, None, None), (1, 1, "velocity", 4, 4.0, 4.0, 1.0, 0.0), (1, 2, "velocity", 99, 4.0, 4.0, 1.0, 0.0)]), 1)
+    s = moving.apply_dual(s, batch([(2, 0, "insert", 3, 50.0, 50.0, 0.0, 0.0), (2, 1, "velocity", 5, 5.0, 5.0, 0.0, 1.0), (2, 2, "delete", 6, None, None, None, None)]), 2)
+    s = moving.apply_dual(s, batch([]), 4)
+    box = spark.createDataFrame([(1, 0.0, 100.0, 0.0, 100.0), (2, 49.0, 51.0, 49.0, 51.0), (3, 7.0, 7.0, 4.0, 4.0)], "qid long, xlo double, xhi double, ylo double, yhi double")
+    got = sorted(map(tuple, moving.join_dual(s, box, 4).collect()))
+    assert got == [(1, i) for i in (0, 1, 2, 3, 4, 5, 7, 8, 9)] + [(2, 3), (3, 4)]

@@ -1,9 +1,10 @@
 """Moving index methods: a time-parameterised tree and a dual-space tree.
 
-Both keep a state table of objects with a reference position, velocity and reference tick,
-sharded by a hash of the id (points never migrate), and a leaf table with bounds that move.
-A timeslice query finds the leaves whose bounds at that tick meet its box, then refines on exact
-positions. Updates touch the changed objects and the bounds of their leaves only.
+Both keep a table of objects with a reference position and velocity, and a table of leaves with
+bounds that move. A timeslice query finds the leaves whose bounds at that tick meet its box, then
+refines on exact positions. The moving tree is sharded by a hash of the id (points never migrate) and
+writes its members anew with each batch, its leaf bounds where touched. The dual tree keeps runs that are
+written once, so a batch writes about its own rows.
 """
 
 from __future__ import annotations
@@ -17,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..model import BOX, inside
 from ..plans.updates import last_of_each
-from ..session import ship, staged
+from ..session import ship, small, staged
 from .keyed import boxes_meet, extent
 
 STATE = "id long, x double, y double, vx double, vy double, ref int, shard int, leaf long"
@@ -36,6 +37,9 @@ class MovingTree:
     tighten: bool
     split: str
 
+    def frames(self) -> list[DataFrame]:
+        return [self.members, self.leaves]
+
 
 def _bounds_of(x: np.ndarray, tick: int) -> list[float]:
     """Bounds at `tick` of rows (x, y, vx, vy, ref)."""
@@ -124,8 +128,14 @@ def _shard(n: int):
     return F.pmod(F.xxhash64("id"), F.lit(n)).cast("int").alias("shard")
 
 
-def open_tree(objects: DataFrame, tick: int = 0, *, shards: int = 8, capacity: int = 68, lifetime: int = 60, tighten: bool = True, split: str = "star") -> MovingTree:
+#: Objects of a shard, which one task holds; small inputs have LEAST_SHARDS shards.
+ROWS_PER_SHARD, LEAST_SHARDS = 50_000, 8
+
+
+def open_tree(objects: DataFrame, tick: int = 0, *, shards: int | None = None, capacity: int = 68, lifetime: int = 60, tighten: bool = True, split: str = "star") -> MovingTree:
+    """shards None: by the counted rows, so that a task's memory does not grow with the data."""
     ship(objects.sparkSession)
+    shards = shards or max(LEAST_SHARDS, -(-objects.count() // ROWS_PER_SHARD))
 
     def build(t: pa.Table) -> pa.Table:
         x = _matrix(t)
@@ -179,14 +189,15 @@ def apply_tree(s: MovingTree, updates: DataFrame, tick: int) -> MovingTree:
         ids, x, at = np.concatenate([ids, nid[enter]]), np.concatenate([x, nx]), np.concatenate([at, place])
         touched |= set(place.tolist())
         top = int(at.max(initial=-1)) + 1
-        todo = [k for k in touched if (at == k).sum() > capacity]
+        size = np.bincount(at, minlength=top)
+        todo = [k for k in touched if size[k] > capacity]
         while todo:
             k = todo.pop()
             rows = np.flatnonzero(at == k)
             out = rows[_cut(x[rows], tick, horizon, style)]
             at[out] = top
             touched.add(top)
-            todo += [j for j in (k, top) if (at == j).sum() > capacity]
+            todo += [j for j, held in ((k, len(rows) - len(out)), (top, len(out))) if held > capacity]
             top += 1
         t = _members(ids, x, shard, at)
         return t.append_column("touched", pa.array(np.isin(at, list(touched))))
@@ -237,78 +248,190 @@ def join_tree(s: MovingTree, queries: DataFrame, at_tick: int) -> DataFrame:
 # The dual-space tree ---------------------------------------------------------------------------
 
 
+@dataclass(frozen=True)
+class Run:
+    """Objects entered into the tree of one epoch up to a tick; written once with its leaf table and never changed."""
+
+    members: DataFrame  # id, rx, ry, vx, vy, level, key
+    leaves: DataFrame  # level, key, n, bounds of rx, ry, vx, vy
+    epoch: int
+    ver: int
+    n: int
+
+
+@dataclass(frozen=True)
+class Touched:
+    """Ids with the last tick that updated them; rows of older runs are void for them."""
+
+    ids: DataFrame  # id, at
+    newest: int
+    n: int
+
+
 @dataclass
 class DualTree:
-    members: DataFrame  # id, rx, ry, vx, vy, epoch, level, key
+    """Two epochs of runs, of which the sizes about double from the newest back, and the ids that void older rows.
+
+    A tick writes its own rows and, now and then, merges runs of like size, so a row is
+    rewritten a logarithmic number of times and a small batch costs little. `written` is the number of
+    rows that the last batch wrote.
+    """
+
+    runs: tuple[Run, ...]
+    touched: tuple[Touched, ...]
     tick: int
     lifetime: int
     leaf: int
-    depth: int
+    depth: int | None
     space: tuple[float, float, float]
     top_speed: float
+    written: int = 0
+
+    def frames(self) -> list[DataFrame]:
+        return [f for r in self.runs for f in (r.members, r.leaves)] + [t.ids for t in self.touched]
+
+
+#: Levels at most: four bits of a 63-bit key each.
+DEEPEST = 15
 
 
-def _code(s: DualTree, level: int):
-    """Cell number of the 4-D point on a level: each axis halved `level` times."""
+def _fine(s: DualTree, depth: int):
+    """Cell of the 4-D point on the deepest level, four bits a level, so that an upper cell is a prefix."""
     low, high, v = *s.space[:2], s.top_speed
-    n = 1 << level
-    axis = lambda c, a, b: F.least(F.greatest(F.floor((F.col(c) - a) * (n / (b - a))), F.lit(0)), F.lit(n - 1)).cast("long")
+    n = 1 << depth
     code = F.lit(0).cast("long")
-    for c, a, b in (("rx", low, high), ("ry", low, high), ("vx", -v, v), ("vy", -v, v)):
-        code = code * n + axis(c, a, b)
+    for k, (c, a, b) in enumerate((("rx", low, high), ("ry", low, high), ("vx", -v, v), ("vy", -v, v))):
+        axis = F.least(F.greatest(F.floor((F.col(c) - a) * (n / (b - a))), F.lit(0)), F.lit(n - 1)).cast("long")
+        for bit in range(depth):
+            code = code.bitwiseOR(F.shiftleft(F.shiftright(axis, bit).bitwiseAND(F.lit(1).cast("long")), 4 * bit + k))
     return code
 
 
-def _keyed(s: DualTree, members: DataFrame) -> DataFrame:
-    """Each member with the first level on which its cell holds at most `leaf` members (or the last)."""
-    base = staged(members.select("id", "rx", "ry", "vx", "vy", "epoch", *[_code(s, k).alias(f"c{k}") for k in range(s.depth + 1)]), "codes")
-    m, level = base, F.lit(s.depth)
-    for k in range(s.depth - 1, -1, -1):
-        counts = base.groupBy("epoch", f"c{k}").agg(F.count(F.lit(1)).alias(f"n{k}"))
-        m = m.join(counts, ["epoch", f"c{k}"])
-        level = F.when(F.col(f"n{k}") <= s.leaf, F.lit(k)).otherwise(level)
-    key = F.coalesce(*[F.when(level == k, F.col(f"c{k}")) for k in range(s.depth + 1)])
-    return m.select("id", "rx", "ry", "vx", "vy", "epoch", level.cast("int").alias("level"), key.alias("key"))
+def _run(s: DualTree, rows: DataFrame, epoch: int, ver: int, n: int) -> Run:
+    """Rows (id, rx, ry, vx, vy) as a run: each with the first level on which its cell holds at most `leaf` of them.
 
-
-def _at_reference(df: DataFrame, epoch, lifetime: int) -> DataFrame:
-    """Objects with a position at `ref`, as 4-D points at their epoch's reference tick."""
-    back = epoch * lifetime - F.col("ref")
-    return df.select("id", (F.col("x") + F.col("vx") * back).alias("rx"), (F.col("y") + F.col("vy") * back).alias("ry"), "vx", "vy", epoch.cast("long").alias("epoch"))
+    The deepest level follows from the number of rows; a cell overfull there stays whole. Cells
+    are counted once on the deepest level and added up; a cell is overfull on a level only if it is on all
+    levels above, so a leaf's level is the number of its overfull ancestors.
+    """
+    depth = s.depth or 1
+    if s.depth is None:
+        while depth < DEEPEST and 16 ** (depth - 1) * s.leaf < n:
+            depth += 1
+    cells = rows.groupBy(_fine(s, depth).alias("cell")).agg(F.count(F.lit(1)).alias("n"))  # one exchange, used by every level
+    level, leveled = F.lit(int(n > s.leaf)), cells
+    for k in range(1, depth):
+        up = F.shiftright("cell", 4 * (depth - k))
+        over = cells.groupBy(up.alias(f"o{k}")).agg(F.sum("n").alias("of")).where(F.col("of") > s.leaf).drop("of")
+        leveled = leveled.join(small(over, 16**k), up == F.col(f"o{k}"), "left")
+        level = level + F.col(f"o{k}").isNotNull().cast("int")
+    leveled = leveled.select("cell", level.alias("level")).select("cell", "level", F.expr(f"shiftright(cell, 4 * ({depth} - level))").alias("key"))
+    m = rows.withColumn("cell", _fine(s, depth)).join(leveled, "cell").select("id", "rx", "ry", "vx", "vy", "level", "key")
+    m = staged(m, "dual")
+    bounds = [f(c).alias(c + e) for c in ("rx", "ry", "vx", "vy") for f, e in ((F.min, "lo"), (F.max, "hi"))]
+    return Run(m, staged(m.groupBy("level", "key").agg(F.count(F.lit(1)).alias("n"), *bounds), "leaves"), epoch, ver, n)
+
+
+def _at_reference(df: DataFrame, tick: int) -> DataFrame:
+    """Objects with a position at `ref`, as 4-D points at an epoch's reference tick."""
+    back = F.lit(tick) - F.col("ref")
+    return df.select("id", *[(F.col(c) + F.col("v" + c) * back).alias("r" + c) for c in "xy"], "vx", "vy")
+
+
+def open_dual(objects: DataFrame, tick: int = 0, *, lifetime: int = 2, leaf: int = 64, depth: int | None = None, space: tuple[float, float, float], top_speed: float) -> DualTree:
+    """space: (low, high, margin) of positions at reference ticks; top_speed bounds each component; depth None: from the number of rows."""
+    s = DualTree((), (), tick, lifetime, leaf, depth, space, top_speed)
+    epoch = tick // lifetime
+    rows = _at_reference(objects.select("id", "x", "y", "vx", "vy", F.lit(tick).alias("ref")), epoch * lifetime)
+    n = objects.count()
+    return replace(s, runs=(_run(s, rows, epoch, tick, n),), written=n)
+
+
+def _voids(s: DualTree, ver: int) -> list[DataFrame]:
+    """Ids updated after a version, hinted where few."""
+    return [small(t.ids.where(F.col("at") > ver).select("id"), t.n) for t in s.touched if t.newest > ver]
+
+
+def _live(s: DualTree, run: Run) -> DataFrame:
+    """A run's rows that no later batch updated."""
+    m = run.members
+    for ids in _voids(s, run.ver):
+        m = m.join(ids, "id", "left_anti")
+    return m
+
+
+def _all(frames: list[DataFrame]) -> DataFrame:
+    out = frames[0]
+    for more in frames[1:]:
+        out = out.unionByName(more)
+    return out
 
 
-def open_dual(objects: DataFrame, tick: int = 0, *, lifetime: int = 2, leaf: int = 64, depth: int = 3, space: tuple[float, float, float], top_speed: float) -> DualTree:
-    """space: (low, high, margin) of positions at reference ticks; top_speed bounds each component."""
-    s = DualTree(objects, tick, lifetime, leaf, depth, space, top_speed)
-    m = _at_reference(objects.select("id", "x", "y", "vx", "vy", F.lit(tick).alias("ref")), F.lit(tick // lifetime), lifetime)
-    return replace(s, members=staged(_keyed(s, m), "dual", "epoch"))
+def _noted(s: DualTree, ids: DataFrame, tick: int, n: int) -> tuple[Touched, ...]:
+    """The touched ids with a written batch's, merged with those of like number before; what voids no run is dropped."""
+    oldest = min((r.ver for r in s.runs), default=tick)
+    kept, ids = [t for t in s.touched if t.newest > oldest], ids.select("id", F.lit(tick).alias("at"))
+    merged = []
+    while kept and kept[-1].n <= 2 * n:
+        merged.append(kept.pop())
+        n += merged[-1].n
+    if merged:
+        ids = staged(_all([ids, *[t.ids for t in merged]]).groupBy("id").agg(F.max("at").alias("at")), "touched")
+    return (*kept, Touched(ids, tick, n))
 
 
 def apply_dual(s: DualTree, updates: DataFrame, tick: int) -> DualTree:
     """Changed objects leave the tree they are in and enter that of the present epoch.
 
-    The tree two epochs back is emptied: objects in it that were not updated are entered into
-    the present one, at its reference tick.
+    Leaving is a note of the id, entering a new run; runs of the present epoch of at most
+    twice the rows gathered so far are merged into it. The tree two epochs back is emptied: objects in it
+    that were not updated enter the present one, at its reference tick.
     """
     now = tick // s.lifetime
-    u = last_of_each(updates)
-    stay = s.members.join(u.select("id"), "id", "left_anti")
-    known = u.where("kind <> 'delete'").join(s.members.select("id"), "id", "left_semi").unionByName(u.where("kind = 'insert'").join(s.members.select("id"), "id", "left_anti"))
-    fresh = _at_reference(known.select("id", "x", "y", "vx", "vy", F.col("tick").alias("ref")), F.lit(now), s.lifetime)
-    fit = stay.where(F.col("epoch") >= now - 1).select("id", "rx", "ry", "vx", "vy", "epoch")
-    late = stay.where(F.col("epoch") < now - 1)
-    moved = late.select("id", *[(F.col("r" + c) + F.col("v" + c) * ((F.lit(now) - F.col("epoch")) * s.lifetime)).alias("r" + c) for c in "xy"], "vx", "vy", F.lit(now).cast("long").alias("epoch"))
-    return replace(s, members=staged(_keyed(s, fit.unionByName(moved).unionByName(fresh)), "dual", "epoch"), tick=tick)
+    u = staged(last_of_each(updates).select("id", "kind", "x", "y", "vx", "vy", F.col("tick").alias("ref")), "batch")
+    n = u.count()
+    here = [_live(s, r).select("id") for r in s.runs]
+    known = u.where("kind = 'insert'")
+    if here:
+        known = known.unionByName(u.where("kind not in ('insert', 'delete')").join(_all(here), "id", "left_semi"))
+    if n:
+        s = replace(s, touched=_noted(s, u, tick, n))
+    parts = [_at_reference(known, now * s.lifetime)]
+    keep, total = [], n
+    for r in s.runs:
+        if r.epoch < now - 1:
+            later = (now - r.epoch) * s.lifetime
+            parts.append(_live(s, r).select("id", *[(F.col("r" + c) + F.col("v" + c) * later).alias("r" + c) for c in "xy"], "vx", "vy"))
+            total += r.n
+        else:
+            keep.append(r)
+    if not total:
+        return replace(s, tick=tick, written=0)
+    while keep and keep[-1].epoch == now and keep[-1].n <= 2 * total:
+        r = keep.pop()
+        parts.append(_live(s, r).select("id", "rx", "ry", "vx", "vy"))
+        total += r.n
+    rows = staged(_all(parts), "entered")
+    written = rows.count()
+    return replace(s, runs=(*keep, _run(s, rows, now, tick, written)), tick=tick, written=written)
 
 
 def join_dual(s: DualTree, queries: DataFrame, at_tick: int) -> DataFrame:
-    """Both trees are asked: leaves whose region at the tick meets a box, then exact positions."""
-    dt = F.lit(at_tick) - F.col("epoch") * s.lifetime
-    # Corners of the (velocity, position) plane at dt, which is negative before the reference tick.
-    back = dt < 0
-    low = lambda r, v: F.min(r) + F.when(F.first(back, True), F.max(v)).otherwise(F.min(v)) * F.first(dt, True)
-    high = lambda r, v: F.max(r) + F.when(F.first(back, True), F.min(v)).otherwise(F.max(v)) * F.first(dt, True)
-    leaves = s.members.groupBy("epoch", "level", "key").agg(low("rx", "vx").alias("axlo"), high("rx", "vx").alias("axhi"), low("ry", "vy").alias("aylo"), high("ry", "vy").alias("ayhi"))
-    hit = boxes_meet(leaves, queries.select("qid", *BOX), _cell_side(leaves, queries)).select("epoch", "level", "key", "qid", *BOX)
-    j = s.members.join(hit, ["epoch", "level", "key"])
-    return j.where(inside(F.col("rx") + F.col("vx") * dt, F.col("ry") + F.col("vy") * dt)).select("qid", F.col("id").alias("pid"))
+    """All runs of both trees are asked: leaves whose region at the tick meets a box, then exact positions, then void rows go."""
+    leaves, members = [], []
+    for i, r in enumerate(s.runs):
+        dt = at_tick - r.epoch * s.lifetime
+        # Corners of the (velocity, position) plane at dt, which is negative before the reference tick.
+        slow, fast = ("lo", "hi") if dt >= 0 else ("hi", "lo")
+        edge = lambda c, e, v, dt=dt: (F.col(f"r{c}{e}") + F.col(f"v{c}{v}") * dt).alias(f"a{c}{e}")
+        leaves.append(r.leaves.select(F.lit(i).alias("run"), "level", "key", edge("x", "lo", slow), edge("x", "hi", fast), edge("y", "lo", slow), edge("y", "hi", fast)))
+        members.append(r.members.select(F.lit(i).alias("run"), "level", "key", "id", *[(F.col("r" + c) + F.col("v" + c) * dt).alias(c) for c in "xy"]))
+    b = _all(leaves)
+    hit = boxes_meet(b, queries.select("qid", *BOX), _cell_side(b, queries)).select("run", "level", "key", "qid", *BOX)
+    found = _all(members).join(hit, ["run", "level", "key"]).where(inside()).select("qid", F.col("id").alias("pid"), "run")
+    if not s.touched:
+        return found.drop("run")
+    ver = F.element_at(F.array(*[F.lit(r.ver) for r in s.runs]), F.col("run") + 1)
+    for t in s.touched:
+        found = found.join(small(t.ids, t.n), (F.col("pid") == F.col("id")) & (F.col("at") > ver), "left_anti")
+    return found.drop("run")

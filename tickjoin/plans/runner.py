@@ -56,7 +56,7 @@ class Moving:
         self.state = self._apply(self.state, updates, tick + 1)
 
     def frames(self) -> list[DataFrame]:
-        return [v for v in vars(self.state).values() if isinstance(v, DataFrame)]
+        return self.state.frames()
 
 
 class Replay:
