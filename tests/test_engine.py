@@ -223,3 +223,16 @@ def test_dual_tree_deletes_and_inserts(spark):
     box = spark.createDataFrame([(1, 0.0, 100.0, 0.0, 100.0), (2, 49.0, 51.0, 49.0, 51.0), (3, 7.0, 7.0, 4.0, 4.0)], "qid long, xlo double, xhi double, ylo double, yhi double")
     got = sorted(map(tuple, moving.join_dual(s, box, 4).collect()))
     assert got == [(1, i) for i in (0, 1, 2, 3, 4, 5, 7, 8, 9)] + [(2, 3), (3, 4)]
+
+
+@pytest.mark.parametrize("opts", [{}, {"tighten": False, "split": "plain"}])
+def test_moving_tree_leaf_emptied_by_a_batch(spark, opts):
+    """The leaf of the greatest number loses all its members, by deletes and by moves."""
+    rows = [(i, float(i), 0.0, 0.0, 0.0) for i in range(6)]
+    s = moving.open_tree(spark.createDataFrame(rows, "id long, x double, y double, vx double, vy double"), 0, shards=1, capacity=2, **opts)
+    last = [r.id for r in s.members.where("leaf = 2").collect()]
+    assert len(last) == 2
+    batch = [(1, 0, "delete", last[0], None, None, None, None), (1, 1, "position", last[1], 0.0, 0.0, 0.0, 0.0)]
+    s = moving.apply_tree(s, spark.createDataFrame(batch, "tick int, seq long, kind string, id long, x double, y double, vx double, vy double"), 1)
+    box = spark.createDataFrame([(1, -1.0, 100.0, -1.0, 1.0)], "qid long, xlo double, xhi double, ylo double, yhi double")
+    assert sorted(r.pid for r in moving.join_tree(s, box, 1).collect()) == sorted(set(range(6)) - {last[0]})
