@@ -236,3 +236,13 @@ def test_moving_tree_leaf_emptied_by_a_batch(spark, opts):
     s = moving.apply_tree(s, spark.createDataFrame(batch, "tick int, seq long, kind string, id long, x double, y double, vx double, vy double"), 1)
     box = spark.createDataFrame([(1, -1.0, 100.0, -1.0, 1.0)], "qid long, xlo double, xhi double, ylo double, yhi double")
     assert sorted(r.pid for r in moving.join_tree(s, box, 1).collect()) == sorted(set(range(6)) - {last[0]})
+
+
+@pytest.mark.parametrize("name", ["gaussian_h1", "gaussian_h10", "gaussian_h100", "gaussian_salted_h1"])
+def test_gaussian_counts_all_objects(spark, sf, name):
+    """Points and queriers are the objects of all insertion ticks, as in SQL."""
+    from tickjoin.workloads import gaussian
+
+    g = gaussian.build(spark, sf, {"gaussian_h10": 10, "gaussian_h100": 100}.get(name, 1))
+    want = keyed.brute(g.all, g.queries()).groupBy("qid").count()
+    assert sorted(map(tuple, catalog.QUERIES[name](spark, sf).collect())) == sorted(map(tuple, want.collect()))
