@@ -246,3 +246,15 @@ def test_gaussian_counts_all_objects(spark, sf, name):
     g = gaussian.build(spark, sf, {"gaussian_h10": 10, "gaussian_h100": 100}.get(name, 1))
     want = keyed.brute(g.all, g.queries()).groupBy("qid").count()
     assert sorted(map(tuple, catalog.QUERIES[name](spark, sf).collect())) == sorted(map(tuple, want.collect()))
+
+
+@pytest.mark.parametrize("name", ["ledger_rollup", "ledger_summary", "grouping_sets_report"])
+def test_ledgers_read_the_events(spark, sf, name):
+    import duckdb
+
+    df = catalog.QUERIES[name](spark, sf)
+    assert any(f.endswith("/events.parquet") for f in df.inputFiles())
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{sf}/events.parquet'")
+    key = lambda r: tuple((v is not None, v) for v in r)
+    assert sorted(map(tuple, df.collect()), key=key) == sorted(con.execute(catalog.ORACLES[name]).fetchall(), key=key)
