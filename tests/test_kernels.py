@@ -62,3 +62,25 @@ def test_node_joins_differ_in_work_and_not_in_pairs():
         assert sorted(zip(*map(list, kernels.twin(p, b, node_join=join, counters=count)), strict=True)) == want
         work[join] = count["box_tests"]
     assert work["sweep"] < work["nested"] and work["clip"] < work["nested"]
+
+
+@pytest.mark.parametrize("name,opts", [(k, {}) for k in ("sorted_scan", "sweep_forward", "tile_merge", "uniform_grid", "zcurve")] + [("zcurve", {"max_parts": 1})])
+def test_candidates_come_in_blocks(name, opts, monkeypatch):
+    """No block holds more candidates than the bound, and pairs and counters do not depend on it."""
+    r = np.random.default_rng(7)
+    p, c = r.integers(0, 100, (400, 2)).astype(float), r.integers(0, 100, (90, 2)).astype(float)
+    b = np.column_stack([c[:, 0] - 9, c[:, 0] + 9, c[:, 1] - 9, c[:, 1] + 9])
+    whole, cut, held = {}, {}, []
+    want = pairs(kernels.KERNELS[name](p, b, counters=whole, **opts))
+    tested = kernels._tested
+
+    def watched(*a):
+        expand = kernels._expand
+        with monkeypatch.context() as m:
+            m.setattr(kernels, "_expand", lambda lo, hi: (out := expand(lo, hi), held.append(len(out[0])))[0])
+            return tested(*a)
+
+    monkeypatch.setattr(kernels, "_tested", watched)
+    monkeypatch.setattr(kernels, "BLOCK", 37)
+    assert pairs(kernels.KERNELS[name](p, b, counters=cut, **opts)) == want == pairs(kernels.brute(p, b))
+    assert cut == whole and max(held) <= 37 and sum(held) == cut["candidates"]
