@@ -258,3 +258,9 @@ def test_ledgers_read_the_events(spark, sf, name):
     con.execute(f"CREATE VIEW events AS SELECT * FROM '{sf}/events.parquet'")
     key = lambda r: tuple((v is not None, v) for v in r)
     assert sorted(map(tuple, df.collect()), key=key) == sorted(con.execute(catalog.ORACLES[name]).fetchall(), key=key)
+
+
+def test_counted_leaves_follow_the_rows():
+    """Eight as ever for small inputs; none beyond a task's worth for large ones."""
+    assert catalog._counted_leaves(1500) == catalog._counted_leaves(400_000) == 8
+    assert catalog._counted_leaves(9_000_000) * partition.ROWS_PER_LEAF >= 9_000_000
