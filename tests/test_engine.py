@@ -264,3 +264,18 @@ def test_counted_leaves_follow_the_rows():
     """Eight as ever for small inputs; none beyond a task's worth for large ones."""
     assert catalog._counted_leaves(1500) == catalog._counted_leaves(400_000) == 8
     assert catalog._counted_leaves(9_000_000) * partition.ROWS_PER_LEAF >= 9_000_000
+
+
+def test_spans_by_brute_force_and_a_small_join_condition(spark):
+    """Equal, opposite and zero velocities against every tick; the instants stay out of the join's condition."""
+    from tickjoin.operators import all_events
+
+    rows = [(i, float(i * 7 % 23), float(i * 5 % 19), float(i % 5 - 2), float(i % 3 - 1)) for i in range(40)]
+    p = spark.createDataFrame(rows, "id long, x double, y double, vx double, vy double")
+    df = all_events._spans(p, p.where("id % 2 = 0"), Rect(3.0, 2.0), 4, 9, 1)
+    got = {(r.qid, r.pid, t) for r in df.collect() for t in range(r.enter, r.leave + 1)}
+    at = lambda r, t: (r[1] + r[3] * (t - 4), r[2] + r[4] * (t - 4))
+    near = lambda q, r, t: abs(at(q, t)[0] - at(r, t)[0]) <= 3 and abs(at(q, t)[1] - at(r, t)[1]) <= 2
+    assert got == {(q[0], r[0], t) for q in rows if q[0] % 2 == 0 for r in rows for t in range(4, 10) if near(q, r, t)}
+    plan = df._jdf.queryExecution().optimizedPlan().toString()
+    assert not [line for line in plan.splitlines() if "Join " in line and "CEIL" in line.upper()]
