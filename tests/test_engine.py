@@ -279,3 +279,15 @@ def test_spans_by_brute_force_and_a_small_join_condition(spark):
     assert got == {(q[0], r[0], t) for q in rows if q[0] % 2 == 0 for r in rows for t in range(4, 10) if near(q, r, t)}
     plan = df._jdf.queryExecution().optimizedPlan().toString()
     assert not [line for line in plan.splitlines() if "Join " in line and "CEIL" in line.upper()]
+
+
+@pytest.mark.parametrize("kind", ["moving_tree", "dual_tree"])
+def test_ticks_release_superseded_state(spark, sf, kind):
+    """What a later tick replaced is removed before the join, and the trace holds each object once a tick."""
+    from tickjoin import session
+
+    catalog.uni_trace(spark, sf)
+    before = session.mark()
+    assert digest(catalog._moved(kind, spark, sf)) == (12930, 307191193)
+    written = session._written[before:]
+    assert written.count("") > len(written) // 2
