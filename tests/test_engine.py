@@ -291,3 +291,16 @@ def test_ticks_release_superseded_state(spark, sf, kind):
     assert digest(catalog._moved(kind, spark, sf)) == (12930, 307191193)
     written = session._written[before:]
     assert written.count("") > len(written) // 2
+
+
+def test_copies_meet_once_and_their_pairs_pack(spark, tmp_path):
+    copies = spark.range(40).crossJoin(points(spark, [(i, float(i % 7), i / 3) for i in range(60)]).withColumnRenamed("id", "base"))
+    p = copies.select((F.col("id") * 1000 + F.col("base")).alias("id"), "x", "y").unionByName(points(spark, [(None, 3.0, 9.0), (None, 3.0, 9.0), (7777777, None, 1.0), (7777778, float("nan"), 1.0)]))
+    box = Rect(1.0, 5.0)
+    got = keyed.grid_classes(p, box.over(p), wide=2.0, tall=10.0)
+    got.write.parquet(str(tmp_path / "pairs"))
+    n = got.count()
+    assert n > 200_000 and n == keyed.brute(p, box.over(p)).count()
+    assert digest(got.na.fill(-1)) == digest(keyed.brute(p, box.over(p)).na.fill(-1))
+    assert sum(f.stat().st_size for f in (tmp_path / "pairs").glob("*.parquet")) < 0.5 * n
+    assert keyed.classes(p.where("id is not null and x is not null and not isnan(x)"), "id", ("x", "y"), "pids").count() == 60
