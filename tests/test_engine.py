@@ -304,3 +304,13 @@ def test_copies_meet_once_and_their_pairs_pack(spark, tmp_path):
     assert digest(got.na.fill(-1)) == digest(keyed.brute(p, box.over(p)).na.fill(-1))
     assert sum(f.stat().st_size for f in (tmp_path / "pairs").glob("*.parquet")) < 0.5 * n
     assert keyed.classes(p.where("id is not null and x is not null and not isnan(x)"), "id", ("x", "y"), "pids").count() == 60
+
+
+def test_brute_makes_no_row_of_a_pair_that_fails(spark, sf):
+    u, q = catalog.uni(spark, sf), catalog.uni_queries(spark, sf)
+    found = keyed.brute(u.objects, q)
+    assert digest(found) == TICK0
+    assert "NestedLoop" not in (plan := found._jdf.queryExecution().executedPlan().toString()) and "Cartesian" not in plan
+    odd = spark.createDataFrame([(1, None, 1.0, 0.0, 1.0), (2, 0.0, float("nan"), 0.0, 1.0), (3, 0.1, 0.1, 0.0, 1.0)], "qid long, xlo double, xhi double, ylo double, yhi double")
+    some = points(spark, [(1, 0.1, 0.5), (None, 0.1, 1.0), (3, 0.1 + 1e-16, 0.5), (4, 0.10000001, 0.5)])
+    assert sorted((r.qid, r.pid or 0) for r in keyed.brute(some, odd).collect()) == [(2, 0), (2, 1), (2, 3), (2, 4), (3, 0), (3, 1)]
