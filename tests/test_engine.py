@@ -314,3 +314,24 @@ def test_brute_makes_no_row_of_a_pair_that_fails(spark, sf):
     odd = spark.createDataFrame([(1, None, 1.0, 0.0, 1.0), (2, 0.0, float("nan"), 0.0, 1.0), (3, 0.1, 0.1, 0.0, 1.0)], "qid long, xlo double, xhi double, ylo double, yhi double")
     some = points(spark, [(1, 0.1, 0.5), (None, 0.1, 1.0), (3, 0.1 + 1e-16, 0.5), (4, 0.10000001, 0.5)])
     assert sorted((r.qid, r.pid or 0) for r in keyed.brute(some, odd).collect()) == [(2, 0), (2, 1), (2, 3), (2, 4), (3, 0), (3, 1)]
+
+
+def test_candidates_of_single_quadrants_and_leaves_are_no_rows(spark):
+    """The plan must group parts in Arrow; boxes across the middle, points of one spot and empty sides included."""
+    p = spark.range(4000).select("id", ((F.col("id") * 37) % 1024).cast("double").alias("x"), ((F.col("id") * 91) % 1024).cast("double").alias("y"), ((F.col("id") % 7) - 3).cast("double").alias("vx"), ((F.col("id") % 5) - 2).cast("double").alias("vy"))
+    p = p.unionByName(spark.range(5000, 5400).select("id", *[F.lit(v).alias(c) for c, v in (("x", 512.0), ("y", 512.0), ("vx", 1.0), ("vy", 0.0))]))
+    q = square(40).over(p.where("id % 3 = 0"))
+    for n in (1 << 16, 300):
+        keyed.CURVE_POINTS, before = n, keyed.CURVE_POINTS
+        try:
+            single = keyed.zcurve(p, q, space=(0, 0, 1024.0), split="single")
+            assert "InArrow" in single._jdf.queryExecution().executedPlan().toString()
+            assert digest(single) == digest(keyed.brute(p, q))
+        finally:
+            keyed.CURVE_POINTS = before
+    late = p.withColumn("x", F.col("x") + 10 * F.col("vx")).withColumn("y", F.col("y") + 10 * F.col("vy"))
+    for join, tree in ((moving.join_tree, moving.open_tree(p, 0)), (moving.join_dual, moving.open_dual(p, 0, space=(0.0, 1024.0, 0.0), top_speed=5.0))):
+        found = join(tree, q, 10)
+        assert "InArrow" in found._jdf.queryExecution().executedPlan().toString()
+        assert digest(found) == digest(keyed.brute(late, q))
+        assert join(tree, q.where("false"), 10).count() == 0
