@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from tickjoin import catalog, sinks
 from tickjoin.model import PerRow, Rect, square
-from tickjoin.operators import keyed, moving, trees
+from tickjoin.operators import all_events, keyed, moving, trees
 from tickjoin.plans import partition, planner, runner, updates
 from tickjoin.streaming import ticks
 from tickjoin.workloads import uniform
@@ -335,3 +335,19 @@ def test_candidates_of_single_quadrants_and_leaves_are_no_rows(spark):
         assert "InArrow" in found._jdf.queryExecution().executedPlan().toString()
         assert digest(found) == digest(keyed.brute(late, q))
         assert join(tree, q.where("false"), 10).count() == 0
+
+
+def test_event_queue_counts_spans_that_are_never_stored(spark, sf):
+    """What the state stores is objects and updates, fewer rows than spans; the queue holds the events of all spans."""
+    from tickjoin import session
+
+    u, (_, ups) = catalog.uni(spark, sf), catalog.uni_trace(spark, sf)
+    before = session.mark()
+    s = all_events.open_events(u.objects, F.col("id") % 2 == 0, u.window)
+    for up in ups[:3]:
+        s = all_events.step_events(s, up.where("kind = 'velocity'"), up.where("kind = 'position'"))
+    written = sum(spark.read.parquet(p).count() for p in session._written[before:] if p)
+    assert written == 1500 + sum(up.count() for up in ups[:3])
+    queue = sorted(map(tuple, all_events.queued(s).collect()))
+    assert written * 10 < sum(n for _, _, n in queue)
+    assert queue == sorted(map(tuple, all_events.events(s).groupBy("fire_tick", "sign").count().collect()))

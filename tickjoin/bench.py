@@ -152,15 +152,21 @@ def _static_cost(log: _Log, w, name: str, join: Join, at: float, ticks: int, q_r
         log.time(name, at, lambda o=before, u=ups: (staged(updates.for_static(u), "rewritten"), staged(updates.applied(o, u), "base")), "update")
 
 
+def _generated(s: all_events.Events) -> all_events.Events:
+    """The spans from the state's tick on are made; nothing stores them, so each read makes its own."""
+    discard(all_events.spans(s, s.tick))
+    return s
+
+
 def _events_cost(log: _Log, u: uniform.Uniform, at: float, ticks: int, q_rate: float, u_rate: float, cycle: int = 20) -> None:
     """The event method: queriers fixed, all events of a cycle made at once, changed objects joined afresh."""
-    state = log.time("all_events", at, lambda: all_events.open_events(u.objects, chosen("q0", q_rate), u.window, 0, cycle=cycle), "build")
+    state = log.time("all_events", at, lambda: _generated(all_events.open_events(u.objects, chosen("q0", q_rate), u.window, 0, cycle=cycle)), "build")
     log.rows[-1][6]["queued"] = float(all_events.events(state).count())
     objects = u.objects
     for t in range(ticks):
         log.time("all_events", at, lambda s=state: discard(all_events.result(s)), "query")
         objects, ups = u.step(objects, t, u_rate)
-        state = log.time("all_events", at, lambda s=state, ups=ups: all_events.step_events(s, ups.where("kind = 'velocity'"), ups.where("kind = 'position'")), "update")
+        state = log.time("all_events", at, lambda s=state, ups=ups: _generated(all_events.step_events(s, ups.where("kind = 'velocity'"), ups.where("kind = 'position'"))), "update")
 
 
 def _lifetimes(name: str, method: str, lives: tuple[int, ...], spark, sf, preset: str, ticks: int, rate: float) -> DataFrame:
