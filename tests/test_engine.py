@@ -351,3 +351,73 @@ def test_event_queue_counts_spans_that_are_never_stored(spark, sf):
     queue = sorted(map(tuple, all_events.queued(s).collect()))
     assert written * 10 < sum(n for _, _, n in queue)
     assert queue == sorted(map(tuple, all_events.events(s).groupBy("fire_tick", "sign").count().collect()))
+
+
+EVENT_OBJECTS = [(i, float(i * 7 % 31), float(i * 5 % 29), float(i % 5 - 2), float(i % 3 - 1)) for i in range(60)] + [(60, None, 1.0, 1.0, 0.0), (61, 3.0, 4.0, None, None)]
+
+
+def _told(t):
+    """Updates of a step, as (fresh, late): turns, jumps, inserts, deletes, an unknown id, a null field."""
+    turns = [(t, 0, "velocity", i, None, None, float((i + t) % 4 - 2), float((i * t) % 3 - 1)) for i in range(t, 60, 3)] + [(t, 0, "velocity", 999, 1.0, 1.0, 1.0, 1.0)]
+    born = [(t, 1, "insert", 100 + t, 5.0, 6.0, 1.0, -1.0), (t, 2, "insert", 7, 9.0, 9.0, 0.0, 0.0)]
+    late = [(t + 1, 1, "position", i, float(i % 20), None, None, None) for i in range(t, 60, 11)] + [(t + 1, 2, "delete", 20 + t, None, None, None, None)] + ([(t + 1, 2, "insert", 21, 4.0, 4.0, 0.0, 1.0)] if t == 3 else [])
+    return turns + born, late
+
+
+def _event_states(spark, steps, cycle):
+    from tickjoin.model import UPDATE
+
+    rows = lambda r: spark.createDataFrame(r, UPDATE)
+    o = spark.createDataFrame(EVENT_OBJECTS, "id long, x double, y double, vx double, vy double")
+    out = [all_events.open_events(o, F.col("id") % 2 == 0, Rect(3.0, 2.0), 0, cycle=cycle)]
+    for t in range(steps):
+        out.append(all_events.step_events(out[-1], *map(rows, _told(t))))
+    return out
+
+
+def _event_pairs(steps):
+    """Pairs after each step, tick by tick."""
+    now = {r[0]: [*r[1:], r[0] % 2 == 0] for r in EVENT_OBJECTS}
+
+    def tell(ups):
+        last = {}
+        for u in sorted(ups, key=lambda u: u[:2]):
+            last[u[3]] = u
+        for i, u in last.items():
+            if u[2] == "delete":
+                now.pop(i, None)
+            elif i in now or u[2] == "insert":
+                old = now.get(i, [None] * 4 + [False])
+                now[i] = [*(b if a is None else a for a, b in zip(u[4:], old[:4], strict=True)), old[4]]
+
+    out = []
+    for t in range(steps + 1):
+        there = [(i, *v) for i, v in now.items() if v[0] is not None]
+        out.append({(q[0], p[0]) for q in there if q[5] for p in there if abs(q[1] - p[1]) <= 3 and abs(q[2] - p[2]) <= 2})
+        fresh, late = _told(t)
+        tell(fresh)
+        for v in now.values():
+            v[:2] = [c if c is None else c + (d or 0.0) for c, d in zip(v[:2], v[2:4], strict=True)]
+        tell(late)
+    return out
+
+
+@pytest.mark.parametrize("cycle", [3, 20])
+def test_all_events_result_over_cycles_inserts_and_deletes(spark, cycle):
+    """The result is read without a join or exchange of stored spans, at every tick the pairs of a plain loop."""
+    for s, want in zip(_event_states(spark, 5, cycle), _event_pairs(5), strict=True):
+        found = all_events.result(s)
+        assert sorted(map(tuple, found.collect())) == sorted(want)
+    assert "spans-" not in str([f for frame in s.frames() for f in frame.inputFiles()])
+
+
+
+def test_continuous_result_needs_no_exchange_of_pairs(spark):
+    """Events keep up each region's own pairs; cut and renewed pairs, turns across regions and deletes included."""
+    states, want = _event_states(spark, 5, 20), _event_pairs(5)
+    for t in (1, 3, 5):
+        assert sorted(map(tuple, all_events.continued(states[t], t).collect())) == sorted(want[t])
+    kept = sinks.ContinuousResult(all_events.result(states[4])).apply(all_events.deltas(states[5], 5))
+    assert sorted(map(tuple, kept.pairs.collect())) == sorted(want[5])
+    plan = all_events.continued(states[5], 5)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate" not in plan and "Join" not in plan
