@@ -411,6 +411,14 @@ def test_all_events_result_over_cycles_inserts_and_deletes(spark, cycle):
     assert "spans-" not in str([f for frame in s.frames() for f in frame.inputFiles()])
 
 
+def test_event_deltas_are_net(spark):
+    """Pairs cut and renewed at once leave no delta, whether within a region or across."""
+    states, want = _event_states(spark, 5, 20), _event_pairs(5)
+    for t in (1, 4, 5):
+        got = sorted(map(tuple, all_events.deltas(states[t], t).collect()))
+        assert got == sorted([(*p, 1) for p in want[t] - want[t - 1]] + [(*p, -1) for p in want[t - 1] - want[t]])
+        assert all_events.changes(states[t], t).count() < all_events.events(states[t]).where(F.col("fire_tick") == t).count() or t == 1
+
 
 def test_continuous_result_needs_no_exchange_of_pairs(spark):
     """Events keep up each region's own pairs; cut and renewed pairs, turns across regions and deletes included."""
