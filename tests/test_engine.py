@@ -429,3 +429,21 @@ def test_continuous_result_needs_no_exchange_of_pairs(spark):
     assert sorted(map(tuple, kept.pairs.collect())) == sorted(want[5])
     plan = all_events.continued(states[5], 5)._jdf.queryExecution().optimizedPlan().toString()
     assert "Aggregate" not in plan and "Join" not in plan
+
+
+def test_brute_tests_only_pairs_of_leaves_that_meet(spark, monkeypatch):
+    """Work follows the points and not their square; wide, odd and many equal rows lose nothing and come once."""
+    p = spark.range(6000).select("id", ((F.col("id") * 37) % 1024).cast("double").alias("x"), ((F.col("id") * 91) % 1009).cast("double").alias("y"))
+    p = p.unionByName(spark.range(6000, 6800).select("id", F.lit(512.0).alias("x"), F.lit(512.0).alias("y")))
+    odd = [(-1, float("-inf"), float("inf"), 500.0, float("nan")), (-2, None, 1.0, 0.0, 1.0), (-3, float("nan"), 9.0, 0.0, 9.0), (-4, 512.0, 512.0, 512.0, 512.0)]
+    q = square(20).over(p.where("id % 2 = 0 and id < 6000")).unionByName(spark.createDataFrame(odd, "qid long, xlo double, xhi double, ylo double, yhi double"))
+    monkeypatch.setattr(keyed, "LEAF_POINTS", 1 << 15)
+    monkeypatch.setattr(keyed, "TILE_POINTS", 1 << 20)
+    assert keyed.brute_tiles(p, q)[2] == 1
+    want = sorted(map(tuple, keyed.brute(p, q).collect()))
+    for name, most in (("LEAF_POINTS", 100), ("TILE_POINTS", 300), ("TILE_BOXES", 50)):
+        monkeypatch.setattr(keyed, name, most)
+    tiles, boxes, parts = keyed.brute_tiles(p, q)
+    tests = tiles.groupBy("part").count().join(boxes.groupBy("part").agg(F.count(F.lit(1)).alias("m")), "part").agg(F.sum(F.col("count") * F.col("m"))).first()[0]
+    assert parts >= 68 and tests < 6800 * 3000 / 20
+    assert sorted(map(tuple, keyed.brute(p, q).collect())) == want
